@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import mixing
+from . import mixing, simhash
 
 QUERIES = {
     "op1_mix_sources": mixing.op1,
+    "op6_simhash_near_dedup": simhash.op6,
 }
 
 ORACLES = {
