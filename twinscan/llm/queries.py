@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import mixing, simhash
+from . import mixing, quality, simhash
 
 QUERIES = {
     "op1_mix_sources": mixing.op1,
+    "op4_quality_classifier": quality.op4,
     "op6_simhash_near_dedup": simhash.op6,
 }
 
