@@ -1,15 +1,56 @@
-"""A corpus pipeline: quality classifier, SimHash near-dedup, mixing, BPE."""
+"""A corpus pipeline on ``documents``: quality classifier, SimHash near-dedup,
+mixing sources to target weights, BPE encoding and decoding.
+
+Each stage takes ``(spark, docs, sf_dir)`` and returns a DataFrame: all but the
+last one the columns of its ``docs``.  Every stage works on all rows that the
+one before it kept; null and empty texts, repeated rows, null ids, empty tables
+and extra columns are handled as each operator's docstring says.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-STAGES: list = []
+from twinscan.llm import mixing, quality, simhash, wordbpe
+from twinscan.llm.common import materialise, table
+
+
+def keep_good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier rejects (score below 0.3) go."""
+    return quality.keep_good(docs, quality.train(docs, table(spark, sf_dir, "labels")))
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each near-duplicate group stays, the one with the smallest id."""
+    return simhash.drop_near_duplicates(docs)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the mixture takes them; texts stay whole."""
+    return mixing.mixed_documents(docs)
+
+
+def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token counts and digests of the ids and of the text decoded from them."""
+    return wordbpe.encode(docs)
+
+
+STAGES = [
+    ("quality_classifier", keep_good_quality),
+    ("simhash_near_dedup", drop_near_copies),
+    ("mix_sources", mix_sources),
+    ("bpe_encode", encode_tokens),
+]
+
+#: Trees, SimHash and BPE are beyond SQL; tests/llm compares run() with brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
+    """All stages over ``documents``; each result is cut off from its plan in the shared folder."""
+    docs = table(spark, sf_dir, "documents")
+    for i, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
+        if i < len(STAGES) - 1:
+            docs = materialise(docs)
     return docs

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import mixing, quality, simhash
+from . import mixing, quality, simhash, tokencount, wordbpe
 
 QUERIES = {
     "op1_mix_sources": mixing.op1,
     "op4_quality_classifier": quality.op4,
+    "op5_token_counts": tokencount.op5,
     "op6_simhash_near_dedup": simhash.op6,
+    "op7_bpe": wordbpe.op7,
 }
 
 ORACLES = {
