@@ -8,11 +8,12 @@ that shares a band value with a template retrieves it, and the template's exact
 shingle containment in the whole document decides: at least 0.8.
 
 Band settings: a window and a template window of Jaccard similarity ``j`` share
-a band of ``r`` rows with probability ``1 - (1 - j^r)^b``.  The shortest
-templates in windows (five shingles in a window of eight) have j >= 5/8; with
-r = 1, b = 8 they are retrieved with probability 0.9996, longer ones more
-surely.  Templates of fewer shingles have a window of one shingle: with at least
-0.8 of at most four shingles all must occur, so the first one retrieves them.
+a band of ``r`` rows with probability ``1 - (1 - j^r)^b``.  Of a template of
+more than ``STRIDE`` shingles that occurs whole some window holds STRIDE + 1 = 9
+of at most 16, so j >= 9/16; with r = 1, b = 8 it is retrieved with probability
+0.9987, and longer ones have several such windows.  Shorter templates have
+windows of one shingle, each its own MinHash value: of n shingles at least
+ceil(0.8 n) must occur, so one of the first ``n - ceil(0.8 n) + 1`` does.
 
 Everything happens within the row of a document: nothing is shuffled.  Templates
 are literals of the plan; ``INDEX_LIMIT`` bounds them, larger sets are worked
@@ -34,7 +35,7 @@ from .common import table
 
 SHINGLE = 5
 CONTAINMENT = 0.8
-WINDOW, STRIDE = 8, 4
+WINDOW, STRIDE = 16, 8
 BANDS = 8
 #: Band values and shingles of the templates of one pass.
 INDEX_LIMIT = 50_000
@@ -94,12 +95,13 @@ def notice_table(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([(i, n, t) for i, (n, t) in enumerate(NOTICES)], "template_id int, license string, text string")
 
 
-def template_index(templates: DataFrame) -> list[dict]:
+def template_index(templates: DataFrame, containment: float = CONTAINMENT) -> list[dict]:
     """Shingles and retrieval keys of each template, on the driver: a set of templates is small."""
     s = F.col("s")
     rows = templates.select("template_id", "license", F.array_distinct(shingles(F.col("text"))).alias("s"))
     # a template's windows start at every shingle, so that one of them lines up with any window of a text
-    keys = F.when(F.size(s) <= STRIDE, F.slice(s, 1, 1)).otherwise(F.array_distinct(bands(s, 1)))
+    needed = F.ceil(F.lit(containment) * F.size(s)).cast("int")
+    keys = F.when(F.size(s) <= STRIDE, F.slice(s, F.lit(1), F.size(s) - needed + 1)).otherwise(F.array_distinct(bands(s, 1)))
     found = [r.asDict() for r in rows.select("template_id", "license", "s", keys.alias("keys")).orderBy("template_id").collect()]
     for r in found:
         if not r["s"]:
@@ -111,7 +113,7 @@ def template_index(templates: DataFrame) -> list[dict]:
 
 def scan_licenses(docs: DataFrame, templates: DataFrame | None = None, *, doc_id: str = "doc_id", text: str = "text", containment: float = CONTAINMENT) -> DataFrame:
     """``(doc_id, template_id, license, containment)``, one row per document and template found in it."""
-    index = template_index(notice_table(docs.sparkSession) if templates is None else templates)
+    index = template_index(notice_table(docs.sparkSession) if templates is None else templates, containment)
     passes: list[list[dict]] = [[]]
     for t in index:
         if sum(len(x["s"]) + len(x["keys"]) for x in passes[-1]) + len(t["s"]) + len(t["keys"]) > INDEX_LIMIT:
