@@ -132,8 +132,12 @@ def fit(x: np.ndarray, y: np.ndarray, *, trees: int = 80, depth: int = 4, rate:
     return Forest(np.stack(out_f), np.stack(out_c), np.stack(out_l), base)
 
 
+def matrix_of(texts: list[str | None]) -> np.ndarray:
+    return np.array([features(t) for t in texts], np.float64).reshape(len(texts), N_FEATURES)
+
+
 def matrix(texts: pa.Array) -> np.ndarray:
-    return np.array([features(t.as_py()) for t in texts], np.float64).reshape(len(texts), N_FEATURES)
+    return matrix_of([t.as_py() for t in texts])
 
 
 def held_out(doc_id):
