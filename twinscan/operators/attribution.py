@@ -11,10 +11,10 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import functions as F
 from pyspark.sql import Window as W
+from pyspark.sql import functions as F
 
 from ..functions.dictionary import Dictionary
 from ..functions.seams import borders, prefix_chain, seam_table
@@ -118,25 +118,34 @@ def spans(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataF
     rows = recipes.select("backup_id", "file_id", "seq", "start", "len", "fp").join(both, "fp").drop("fp")
     chains = [(len(k), borders(k), borders(k[::-1])) for k in dictionary.keywords]
 
-    def walk(pdf: pd.DataFrame) -> pd.DataFrame:
-        out = []
-        for kw, part in pdf.sort_values(["kw_id", "seq"]).groupby("kw_id"):
-            n, ahead, back = chains[kw]
-            live: set[int] = set()  # prefixes that end with the previous chunk
-            through: set[int] = set()  # those of them that came through a whole chunk
-            last = None
-            for r in part.itertuples():
-                if last is None or r.seq != last + 1:
+    def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows sorted by file, keyword and seq; the state goes on from batch to batch."""
+        group, last = None, -2
+        live: set[int] = set()  # prefixes that end with the previous chunk
+        through: set[int] = set()  # those that came through a whole chunk
+        for b in batches:
+            out = []
+            for backup, file, kw, seq, start, size, lpre, lsuf, at in zip(*(c.to_pylist() for c in b.columns)):
+                n, ahead, back = chains[kw]
+                if (backup, file, kw) != group or seq != last + 1:
                     live, through = set(), set()
-                suffixes = set(prefix_chain(back, r.lsuf))
-                out += [(r.backup_id, r.file_id, kw, r.start - p) for p in through if n - p in suffixes]
-                inside = set(r.at) if r.at is not None else set()
-                through = {p + r.len for p in live | through if p in inside}
-                live = set(prefix_chain(ahead, r.lpre))
-                last = r.seq
-        return pd.DataFrame(out, columns=["backup_id", "file_id", "kw_id", "offset"])
-
-    found = rows.groupBy("backup_id", "file_id").applyInPandas(walk, "backup_id long, file_id long, kw_id int, offset long")
+                group, last = (backup, file, kw), seq
+                if through and lsuf:
+                    suffixes = set(prefix_chain(back, lsuf))
+                    out += [(backup, file, kw, start - p) for p in through if n - p in suffixes]
+                # a prefix of p bytes at the border before this chunk started p bytes earlier
+                through = {p + size for p in live | through if p in at} if at else set()
+                live = set(prefix_chain(ahead, lpre))
+            cols = list(zip(*out)) or [(), (), (), ()]
+            types = (pa.int64(), pa.int64(), pa.int32(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], ["backup_id", "file_id", "kw_id", "offset"])
+
+    key = ["backup_id", "file_id", "kw_id"]
+    rows = rows.select(*key, "seq", "start", "len", "lpre", "lsuf", "at")
+    # only where a keyword runs through a whole chunk of the file there is anything to walk
+    rows = rows.join(rows.where("at is not null").select(*key).distinct(), key, "left_semi")
+    rows = rows.repartition(*key).sortWithinPartitions(*key, "seq")
+    found = rows.mapInArrow(walk, "backup_id long, file_id long, kw_id int, offset long")
     return found.withColumn("via", F.lit("span"))
 
 

@@ -10,11 +10,11 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def as_files(df: DataFrame, file_id: Column, data: Column, *, backup_id: int = 0, path: Column | None = None, kind: Column | None = None, owner: Column | None = None, mtime: Column | None = None, attrs: Column | None = None) -> DataFrame:
+def as_files(df: DataFrame, file_id: Column, data: Column, *, backup_id: int | Column = 0, path: Column | None = None, kind: Column | None = None, owner: Column | None = None, mtime: Column | None = None, attrs: Column | None = None) -> DataFrame:
     """Null data is an empty file."""
     text = lambda c: F.lit(None).cast("string") if c is None else c.cast("string")
     out = df.select(
-        F.lit(backup_id).cast("long").alias("backup_id"),
+        (F.lit(backup_id) if isinstance(backup_id, int) else backup_id).cast("long").alias("backup_id"),
         file_id.cast("long").alias("file_id"),
         text(path).alias("path"),
         text(kind).alias("kind"),
@@ -77,7 +77,7 @@ def merge_files(files: DataFrame, by: list[str], *, separator: bytes = b"", orde
     whole = files.groupBy(*by).agg(F.min("backup_id").alias("__b"), F.min("file_id").alias("__f"), F.sort_array(F.collect_list(piece)).alias("__r"))
     glue = F.lit(bytearray(separator))
     data = F.aggregate(F.slice("__r", F.lit(2), F.size("__r")), F.element_at("__r", 1)["__d"], lambda acc, x: F.concat(acc, glue, x["__d"]))
-    return as_files(whole, F.col("__f"), data).withColumn("backup_id", F.col("__b"))
+    return as_files(whole, F.col("__f"), data, backup_id=F.col("__b"))
 
 
 def snapshot_series(df: DataFrame, text_col: str, id_col: str, versions: int, period: int, mode: str = "insert") -> DataFrame:
@@ -89,7 +89,7 @@ def snapshot_series(df: DataFrame, text_col: str, id_col: str, versions: int, pe
     rebuild it.
     """
     g, d, text = F.col("backup_id"), F.col(id_col).cast("long"), F.coalesce(F.col(text_col), F.lit(""))
-    rows = df.withColumn("backup_id", F.explode(F.sequence(F.lit(0), F.lit(versions - 1))).cast("long"))
+    rows = df.withColumn("backup_id", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(versions - 1).cast("long"))))
     edits = F.floor((d + g) / period) - F.floor(d / period)
     tag = F.concat(F.lit(" [rev "), F.lpad(edits.cast("string"), 4, "0"), F.lit("] "))
     half = F.floor(F.length(text) / 2).cast("int")
@@ -101,8 +101,4 @@ def snapshot_series(df: DataFrame, text_col: str, id_col: str, versions: int, pe
 def series_files(df: DataFrame, text_col: str, id_col: str, versions: int, period: int, mode: str = "insert") -> DataFrame:
     """The series as files."""
     rows = snapshot_series(df, text_col, id_col, versions, period, mode)
-    out = rows.select(
-        "backup_id", "file_id", F.lit(None).cast("string").alias("path"), F.lit(None).cast("string").alias("kind"), F.lit(None).cast("string").alias("owner"),
-        F.lit(None).cast("timestamp").alias("mtime"), F.lit(None).cast("map<string,string>").alias("attrs"), F.encode("text", "UTF-8").alias("data"),
-    )
-    return out.withColumn("n_bytes", F.octet_length("data").cast("long"))
+    return as_files(rows, F.col("file_id"), F.encode("text", "UTF-8"), backup_id=F.col("backup_id"))
