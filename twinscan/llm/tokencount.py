@@ -2,7 +2,8 @@
 
 Tier one is a broadcast table of frequent pre-tokens with their lengths in
 tokens: what the tokenizer's own vocabulary says is frequent (merges are learnt
-by frequency), plus the most frequent pre-tokens of a bounded sample of rows.
+by frequency), plus the most frequent pre-tokens of a few hundred rows
+of bounded size.
 It only saves work; counts never depend on it.  Tier two is a cache in each
 worker: pre-tokens missing from tier one are encoded once by the tokenizers
 library and kept.  Documents are only mapped.
@@ -15,6 +16,7 @@ whole; an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import os
 import re
 from collections import Counter
 from collections.abc import Callable, Iterator
@@ -30,9 +32,9 @@ from .wordbpe import SETTLED, byte_letters, tokenizer_path
 # Fixed value: the pre-token pattern of the published byte-level BPE files.
 PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 LIMIT = 1024
-#: Rows and entries that tier one may take from the documents.
-SAMPLE_ROWS, SAMPLE_ENTRIES = 1_000, 20_000
-CACHE_ENTRIES = 200_000
+#: Rows, bytes of a row and entries that tier one may take from the documents.
+SAMPLE_ROWS, SAMPLE_BYTES, SAMPLE_ENTRIES = 500, 65_536, 20_000
+CACHE_ENTRIES = 100_000
 CACHE_LENGTH = 64
 
 
@@ -40,6 +42,8 @@ class Counting:
     """Counts tokens of texts; one per worker process."""
 
     def __init__(self, path: str, frequent: dict[str, int]):
+        # a task has one core; a pool of threads would only hold memory
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -61,8 +65,10 @@ class Counting:
                 ask.append(w)
         if ask:
             # each is one pre-token as it stands, so encoding it alone gives its share of the text
-            for w, e in zip(ask, self.library.encode_batch(ask, add_special_tokens=False)):
-                found[w] = len(e.ids)
+            for i in range(0, len(ask), 1000):
+                part = ask[i : i + 1000]
+                for w, e in zip(part, self.library.encode_batch(part, add_special_tokens=False)):
+                    found[w] = len(e.ids)
         for w, n in found.items():
             if len(w) <= CACHE_LENGTH and w not in self.cache:
                 if len(self.cache) >= CACHE_ENTRIES:
@@ -115,18 +121,12 @@ def frequent_tier(docs: DataFrame, path: str, text: str = "text", rows: int = SA
     """Tier one: the vocabulary, and the most frequent other pre-tokens of ``rows`` rows."""
     tier = vocabulary_tier(path)
 
-    def tally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pattern, seen = regex.compile(PRE_TOKEN), Counter()
-        for b in batches:
-            for t in b.column(0):
-                seen.update(w for w in pattern.findall(t.as_py() or "") if len(w) <= CACHE_LENGTH)
-        top = seen.most_common(SAMPLE_ENTRIES)
-        yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in top], pa.string()), pa.array([n for _, n in top], pa.int64())], ["w", "n"])
-
-    got = docs.select(F.col(text).cast("string").alias("t")).limit(rows).mapInArrow(tally, "w string, n long")
-    got = got.groupBy("w").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "w").limit(SAMPLE_ENTRIES).collect()
+    pattern, seen = regex.compile(PRE_TOKEN), Counter()
+    body = F.col(text).cast("string")
+    for r in docs.where(F.octet_length(body) <= SAMPLE_BYTES).select(body.alias("t")).take(rows):
+        seen.update(w for w in pattern.findall(r["t"]) if len(w) <= CACHE_LENGTH)
     counting = Counting(path, tier)
-    return tier | counting.missing({r["w"] for r in got if r["n"] > 1 and r["w"] not in tier})
+    return tier | counting.missing({w for w, n in seen.most_common(SAMPLE_ENTRIES) if n > 1 and w not in tier})
 
 
 _LOADED: dict[str, Counting] = {}
