@@ -1 +1 @@
-
+"""Incremental search and standing alerts on streams."""
