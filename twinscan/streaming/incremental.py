@@ -83,11 +83,12 @@ CARRY = "tail binary, position long"
 FOUND = "key string, kw_id int, offset long"
 
 
-def stateful_matches(pieces: DataFrame, dictionary: Dictionary, timeout_ms: int = 3_600_000) -> DataFrame:
+def stateful_matches(pieces: DataFrame, dictionary: Dictionary, timeout_ms: int | None = None) -> DataFrame:
     """``(key, kw_id, offset)`` of a stream of ``(key string, seq long, data binary)`` pieces.
 
     The state of a key is the end of its last piece, ``n - 1`` bytes, which is
-    put in front of the next one; it goes after an hour without a piece.
+    put in front of the next one; with ``timeout_ms`` it goes after that time
+    without a piece (such a query runs on, so it can't be one of available data only).
     """
     import pandas as pd
     from pyspark.sql.streaming.state import GroupStateTimeout
@@ -112,7 +113,8 @@ def stateful_matches(pieces: DataFrame, dictionary: Dictionary, timeout_ms: int
             position += len(data)
             tail = whole[-reach:] if reach else b""
         state.update((tail, position))
-        state.setTimeoutDuration(timeout_ms)
+        if timeout_ms:
+            state.setTimeoutDuration(timeout_ms)
         yield pd.DataFrame(out, columns=["key", "kw_id", "offset"])
 
-    return pieces.groupBy("key").applyInPandasWithState(step, FOUND, CARRY, "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return pieces.groupBy("key").applyInPandasWithState(step, FOUND, CARRY, "append", GroupStateTimeout.ProcessingTimeTimeout if timeout_ms else GroupStateTimeout.NoTimeout)
