@@ -286,3 +286,17 @@ def test_sql_face(spark):
     assert sorted((r.file_id, x.kw_id, x.offset) for r in found for x in r.m) == sorted((f, k, o) for f, d in enumerate(datas) for k, w in enumerate(words.keywords) for o in occurrences(d, w))
     maps = sql.keyword_bitmaps(two_pass_search(store, words)).select("file_id", F.bitmap_count("keywords").alias("n")).collect()
     assert {r.file_id: r.n for r in maps} == {f: len({k for i, k, _ in want if i == f}) for f in {r[0] for r in want}}
+
+
+def test_shuffled_and_broadcast_records_agree(spark, sf_dir, monkeypatch):
+    """Records beyond the broadcast bound are shuffled; the matches stay the same."""
+    from twinscan.operators import scan
+    from twinscan.plans import queries as q
+
+    words = Dictionary.of(*q.WORDS)
+    store = q.document_store(spark, sf_dir, 256).kept()
+    near = two_pass_search(store, words, spanning=True)
+    assert "BroadcastHashJoin" in near._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(scan, "BROADCAST_BYTES", 0)
+    far = two_pass_search(store, words, spanning=True)
+    assert rows_of(near) == rows_of(far)

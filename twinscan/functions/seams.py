@@ -10,6 +10,7 @@ are read off border tables, so that a keyword costs its non-empty cells only.
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from .dictionary import Dictionary
@@ -51,7 +52,16 @@ def cells(word: bytes) -> dict[tuple[int, int], list[int]]:
     return {c: sorted(o) for c, o in found.items()}
 
 
+def seam_rows(dictionary: Dictionary) -> list[tuple[int, int, int, list[int]]]:
+    return [(k, i, j, o) for k, w in enumerate(dictionary.keywords) for (i, j), o in sorted(cells(w).items())]
+
+
+def as_table(spark: SparkSession, rows: list[tuple[int, int, int, list[int]]]) -> DataFrame:
+    columns = list(zip(*rows)) or [(), (), (), ()]
+    types = (pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int32()))
+    return spark.createDataFrame(pa.table([pa.array(c, t) for c, t in zip(columns, types)], ["kw_id", "lpre", "lsuf", "offs"]), "kw_id int, lpre int, lsuf int, offs array<int>")
+
+
 def seam_table(spark: SparkSession, dictionary: Dictionary) -> DataFrame:
     """``(kw_id, lpre, lsuf, offs array<int>)``, non-empty cells only."""
-    rows = [(k, i, j, o) for k, w in enumerate(dictionary.keywords) for (i, j), o in sorted(cells(w).items())]
-    return spark.createDataFrame(rows, "kw_id int, lpre int, lsuf int, offs array<int>")
+    return as_table(spark, seam_rows(dictionary))

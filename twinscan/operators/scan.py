@@ -29,6 +29,8 @@ from ..plans.lineage import materialise
 
 RAW = "fp binary, kw_id int, lpre int, lsuf int, offs array<int>"
 ENGINES = ("automaton", "lockstep", "find", "auto")
+#: Records of at most this many bytes are broadcast to the recipes; beyond it both sides are shuffled.
+BROADCAST_BYTES = 32 << 20
 
 
 @dataclass
@@ -38,6 +40,12 @@ class Records:
     edge_hits: DataFrame
     infix: DataFrame | None = None
     tiny: int = 1
+    #: The records were counted and are few enough for a broadcast.
+    small: bool = False
+
+    def side(self, df: DataFrame) -> DataFrame:
+        """A record set as the smaller side of a join."""
+        return F.broadcast(df) if self.small else df
 
 
 def choose(engine: str, dictionary: Dictionary) -> str:
@@ -124,10 +132,19 @@ def route(raw: DataFrame, dictionary: Dictionary, tiny: int = 1) -> Records:
     return Records(hits, regular.where(F.size("offs") > 1).select("fp", "kw_id", "offs"), n.where(edge).select("fp", "kw_id", "lpre", "lsuf"), None, tiny)
 
 
+def is_small(raw: DataFrame) -> bool:
+    """Whether records that are written out take at most ``BROADCAST_BYTES`` in memory."""
+    row = raw.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("offs")), F.lit(0)).alias("offs")).first()
+    return row.n * 96 + row.offs * 4 <= BROADCAST_BYTES  # 96: fingerprint, fields and hash entry of a row
+
+
 def scan_pass(chunks: DataFrame, dictionary: Dictionary, *, engine: str = "auto", tiny: int = 1, spanning: bool = False, keep: bool = True) -> Records:
-    """Scan and route; the raw records are written out between the passes unless ``keep`` is false."""
+    """Scan and route; the raw records are written out and counted between the passes unless ``keep`` is false."""
     raw = scan(chunks.select("fp", "data"), dictionary, engine)
-    records = route(materialise(raw) if keep else raw, dictionary, tiny)
+    if keep:
+        raw = materialise(raw)
+    records = route(raw, dictionary, tiny)
+    records.small = keep and is_small(raw)
     if spanning:
         found = infixes(chunks, dictionary)
         records.infix = materialise(found) if keep else found
