@@ -3,6 +3,7 @@
 import pytest
 
 from tests.oracle import same
+from twinscan.plans import experiments  # noqa: F401
 from twinscan.plans.queries import ORACLES, QUERIES
 
 

@@ -17,7 +17,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.dictionary import Dictionary
-from ..functions.seams import borders, prefix_chain, seam_table
+from ..functions.seams import as_table, borders, cells, prefix_chain, seam_rows
 from ..sources.store import DedupStore
 from .scan import Records
 
@@ -37,10 +37,9 @@ def select_recipes(store: DedupStore, where: Column | str | None = None, labels:
 
 
 def _seams(store: DedupStore, dictionary: Dictionary) -> DataFrame:
-    table = seam_table(store.recipes.sparkSession, dictionary)
-    table = table.join(dictionary.table(table.sparkSession).select("kw_id", "n"), "kw_id")
-    size = sum(2 * len(k) for k in dictionary.keywords)  # non-empty cells of words without borders
-    return F.broadcast(table) if size <= SEAM_ROWS else table
+    rows = seam_rows(dictionary)
+    table = as_table(store.recipes.sparkSession, rows)
+    return F.broadcast(table) if len(rows) <= SEAM_ROWS else table
 
 
 def _matches(df: DataFrame, offset: Column, via: str) -> DataFrame:
@@ -48,13 +47,13 @@ def _matches(df: DataFrame, offset: Column, via: str) -> DataFrame:
 
 
 def with_hits(recipes: DataFrame, records: Records) -> DataFrame:
-    return recipes.join(records.chunk_hits, "fp")
+    return recipes.join(records.side(records.chunk_hits), "fp")
 
 
 def exact(hits: DataFrame, records: Records) -> DataFrame:
     one = hits.where("n_exact = 1")
     many = hits.where("n_exact > 1").select("backup_id", "file_id", "start", "fp", "kw_id")
-    many = many.join(records.hit_lists, ["fp", "kw_id"]).withColumn("off", F.explode("offs"))
+    many = many.join(records.side(records.hit_lists), ["fp", "kw_id"]).withColumn("off", F.explode("offs"))
     return _matches(one, F.col("start") + F.col("first_off"), "exact").unionByName(_matches(many, F.col("start") + F.col("off"), "exact"))
 
 
@@ -67,7 +66,7 @@ def seam_attempts(hits: DataFrame, records: Records) -> DataFrame:
     """Adjacent (prefix, suffix) pairs of regular records: ``(backup_id, file_id, kw_id, start, lpre, lsuf)``."""
     now = hits.where("lsuf > 0 and prev_fp is not null").select("backup_id", "file_id", "start", "kw_id", "lsuf", F.col("prev_fp").alias("fp"))
     before = records.chunk_hits.where("lpre > 0").select("fp", "kw_id", "lpre")
-    return now.join(before, ["fp", "kw_id"])
+    return now.join(records.side(before), ["fp", "kw_id"])
 
 
 def seams_by_window(hits: DataFrame) -> DataFrame:
@@ -81,9 +80,9 @@ def seams_by_window(hits: DataFrame) -> DataFrame:
 def seams_by_pairs(recipes: DataFrame, records: Records, seams: DataFrame) -> DataFrame:
     """Each distinct pair of neighbours is evaluated once, then joined back to the recipes."""
     pairs = recipes.where("prev_fp is not null").select("prev_fp", "fp").distinct()
-    now = pairs.join(records.chunk_hits.where("lsuf > 0").select("fp", "kw_id", "lsuf"), "fp")
+    now = pairs.join(records.side(records.chunk_hits.where("lsuf > 0").select("fp", "kw_id", "lsuf")), "fp")
     before = records.chunk_hits.where("lpre > 0").select(F.col("fp").alias("prev_fp"), "kw_id", "lpre")
-    found = now.join(before, ["prev_fp", "kw_id"]).join(seams, ["kw_id", "lpre", "lsuf"])
+    found = now.join(records.side(before), ["prev_fp", "kw_id"]).join(seams, ["kw_id", "lpre", "lsuf"])
     found = found.select("prev_fp", "fp", "kw_id", "lpre", F.explode("offs").alias("o"))
     rows = recipes.select("backup_id", "file_id", "start", "prev_fp", "fp").join(found, ["prev_fp", "fp"])
     return _matches(rows, F.col("start") - F.col("lpre") + F.col("o"), "seam")
@@ -101,10 +100,39 @@ def edge_attempts(hits: DataFrame, records: Records, dictionary: Dictionary, sid
 def edges(hits: DataFrame, records: Records, dictionary: Dictionary, seams: DataFrame, side: str) -> DataFrame:
     have = "lpre" if side == "left" else "lsuf"
     store = records.edge_hits.where(F.col(have) > 0).select("fp", "kw_id", have)
-    pairs = edge_attempts(hits, records, dictionary, side).join(store, ["fp", "kw_id"])
+    pairs = edge_attempts(hits, records, dictionary, side).join(records.side(store), ["fp", "kw_id"])
     return _at_seam(pairs, seams, "edge", F.col("start"))
 
 
+def seams_by_fold(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataFrame:
+    """Seam and edge matches by one ordered walk over the partials of each file and keyword.
+
+    Edge records take part from the start, so the edge store isn't looked up;
+    all partials are sorted instead, which pays where few chunks have any.
+    """
+    parts = records.chunk_hits.where("lpre > 0 or lsuf > 0").select("fp", "kw_id", "lpre", "lsuf", F.lit(False).alias("edge"))
+    parts = parts.unionByName(records.edge_hits.select("fp", "kw_id", "lpre", "lsuf", F.lit(True).alias("edge")))
+    tables = [cells(k) for k in dictionary.keywords]
+
+    def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last = None  # file, keyword, seq, lpre and kind of the row before
+        for b in batches:
+            out = []
+            for backup, file, kw, seq, start, lpre, lsuf, edge in zip(*(c.to_pylist() for c in b.columns)):
+                if last and lsuf and last[:4] == (backup, file, kw, seq - 1):
+                    via = "edge" if edge or last[5] else "seam"
+                    out += [(backup, file, kw, start - last[4] + o, via) for o in tables[kw].get((last[4], lsuf), ())]
+                last = (backup, file, kw, seq, lpre, edge)
+            cols = list(zip(*out)) or [()] * 5
+            types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.string())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], COLUMNS)
+
+    key = ["backup_id", "file_id", "kw_id"]
+    rows = recipes.select("backup_id", "file_id", "seq", "start", "fp").join(records.side(parts), "fp")
+    rows = rows.select(*key, "seq", "start", "lpre", "lsuf", "edge").repartition(*key).sortWithinPartitions(*key, "seq")
+    return rows.mapInArrow(walk, "backup_id long, file_id long, kw_id int, offset long, via string")
+
+
 def spans(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataFrame:
     """Matches over three or more chunks: an ordered walk over the relevant recipe rows of a file.
 
@@ -153,7 +181,8 @@ def attribute(store: DedupStore, records: Records, dictionary: Dictionary, *, re
     """All matches: ``(backup_id, file_id, kw_id, offset, via)``.
 
     ``strategy`` of the seams: ``join`` on the neighbour's fingerprint, ``window``
-    over hit rows, ``pairs`` of distinct neighbours.
+    over hit rows, ``pairs`` of distinct neighbours, ``fold`` of a file's partials
+    in order (edges too).
     """
     recipes = store.recipes if recipes is None else recipes
     hits, table = with_hits(recipes, records), _seams(store, dictionary)
@@ -163,10 +192,12 @@ def attribute(store: DedupStore, records: Records, dictionary: Dictionary, *, re
         seam = _at_seam(seams_by_window(hits), table, "seam", F.col("start"))
     elif strategy == "pairs":
         seam = seams_by_pairs(recipes, records, table)
+    elif strategy == "fold":
+        seam = seams_by_fold(recipes, records, dictionary)
     else:
-        raise ValueError("strategy is join, window or pairs")
+        raise ValueError("strategy is join, window, pairs or fold")
     out = exact(hits, records).unionByName(seam)
-    if records.tiny:
+    if records.tiny and strategy != "fold":
         for side in ("left", "right"):
             out = out.unionByName(edges(hits, records, dictionary, table, side))
     return out.unionByName(spans(recipes, records, dictionary)) if spanning else out

@@ -43,7 +43,7 @@ def ranked_words(counts: DataFrame, letters: DataFrame, least: int, most: int, s
 def build_tiers(counts: DataFrame, letters: DataFrame, size: int, least: int, most: int, shortest: int = 4) -> dict[str, Dictionary]:
     """Up to ``size`` words of each tier: the low tier from its lower end, the high one from its upper."""
     rows = ranked_words(counts, letters, least, most, shortest)
-    order = {"low": (F.col("partials"), F.col("word")), "med": (F.xxhash64("word"), F.col("word")), "high": (F.desc("partials"), F.col("word"))}
+    order = {"low": (F.col("partials"), F.col("word")), "med": (F.md5("word"), F.col("word")), "high": (F.desc("partials"), F.col("word"))}
     out = {}
     for tier in TIERS:
         words = [r.word for r in rows.where(F.col("tier") == tier).orderBy(*order[tier]).limit(size).collect()]

@@ -65,8 +65,14 @@ def shown(matches: DataFrame, dictionary: Dictionary, *extra: str) -> DataFrame:
 
 DOCS = "f AS (SELECT doc_id AS file_id, text FROM documents)"
 PAGES = "f AS (SELECT page_id AS file_id, html AS text FROM pages)"
-SERIES = """f AS (SELECT g AS backup_id, doc_id AS file_id, CASE WHEN e > 0 THEN substr(text, 1, length(text) // 2) || ' [rev ' || lpad(CAST(e AS VARCHAR), 4, '0') || '] ' || substr(text, length(text) // 2 + 1) ELSE text END AS text
-  FROM (SELECT g, doc_id, text, (doc_id + g) // 8 - doc_id // 8 AS e FROM documents, range(4) t(g)))"""
+
+
+def sql_series(versions: int, period: int = 8) -> str:
+    return f"""f AS (SELECT g AS backup_id, doc_id AS file_id, CASE WHEN e > 0 THEN substr(text, 1, length(text) // 2) || ' [rev ' || lpad(CAST(e AS VARCHAR), 4, '0') || '] ' || substr(text, length(text) // 2 + 1) ELSE text END AS text
+  FROM (SELECT g, doc_id, text, (doc_id + g) // {period} - doc_id // {period} AS e FROM documents, range({versions}) t(g)))"""
+
+
+SERIES = sql_series(4)
 
 
 def sql_text(s: str) -> str:
@@ -91,17 +97,20 @@ def sql_matches(files: str = DOCS, words=WORDS, extra: str = "") -> str:
     return sql_found(files, sql_words(words), extra) + f'SELECT {extra + ", " if extra else ""}file_id, kw, "offset" FROM m'
 
 
-def sql_chunks(size: int, files: str = DOCS, extra: str = "") -> str:
-    """CTEs up to ``c(extra, file_id, seq, data, fp, len)``."""
+def chunk_ctes(size: int, extra: str = "") -> str:
+    """CTEs from ``f`` up to ``c(extra, file_id, seq, data, fp, len)``."""
     own = f"{extra}, " if extra else ""
-    return f"""WITH {files},
-b AS (SELECT {own}file_id, encode(text) AS d, strlen(text) AS n FROM f),
+    return f"""b AS (SELECT {own}file_id, encode(text) AS d, strlen(text) AS n FROM f),
 i AS (SELECT {own}file_id, d, n, unnest(range(0, (n + {size - 1}) // {size})) AS seq FROM b),
 s AS (SELECT {own}file_id, seq, d[seq * {size} + 1 : least((seq + 1) * {size}, n)] AS data, least({size}, n - seq * {size}) AS len FROM i),
 c AS (SELECT *, sha1(data) AS fp FROM s)
 """
 
 
+def sql_chunks(size: int, files: str = DOCS, extra: str = "") -> str:
+    return f"WITH {files},\n{chunk_ctes(size, extra)}"
+
+
 def sql_records(word: str, size: int, tiny: int = 1) -> str:
     """CTEs up to ``r(fp, lpre, lsuf, offs, edge)`` for an ASCII keyword over distinct chunks."""
     n = len(word)
@@ -244,6 +253,7 @@ _multi("search_multi_find", engine="find")
 _multi("search_multi_lockstep", engine="lockstep")
 _multi("search_strategy_window", strategy="window")
 _multi("search_strategy_pairs", strategy="pairs")
+_multi("search_strategy_fold", strategy="fold")
 _multi("search_without_edge_store", tiny=0)
 _multi("search_wider_edge_store", tiny=2)
 _multi("search_spanning_option", spanning=True)
