@@ -202,17 +202,17 @@ def timed(make: Callable[[], DataFrame], runs: int = 1) -> dict[str, float]:
     return {"mean": float(s.mean()), "std": float(s.std(ddof=0)), "runs": runs}
 
 
-def phase_breakdown(store: DedupStore, dictionary: Dictionary, engine: str = "auto") -> dict[str, float]:
-    """Seconds of reading, of scanning on top of it, of attribution, and of the recipe walk."""
+def phase_breakdown(store: DedupStore, dictionary: Dictionary, engine: str = "auto", runs: int = 1) -> dict[str, float]:
+    """Seconds of reading, of scanning on top of it, of attribution, and of the recipe walk: means of some runs."""
     from .baselines import recipe_walk_search
     from .scan import scan_pass
 
     engine = choose(engine, dictionary)
-    read = timed(lambda: store.chunks.select("fp", F.xxhash64("data")))["mean"]
-    whole = timed(lambda: scan(store.chunks, dictionary, engine))["mean"]
+    read = timed(lambda: store.chunks.select("fp", F.xxhash64("data")), runs)["mean"]
+    whole = timed(lambda: scan(store.chunks, dictionary, engine), runs)["mean"]
     records = scan_pass(store.chunks, dictionary, engine=engine)
-    logical = timed(lambda: attribution.attribute(store, records, dictionary))["mean"]
-    walk = timed(lambda: recipe_walk_search(store, dictionary, engine=engine))["mean"]
+    logical = timed(lambda: attribution.attribute(store, records, dictionary), runs)["mean"]
+    walk = timed(lambda: recipe_walk_search(store, dictionary, engine=engine), runs)["mean"]
     return {"read": read, "search": max(0.0, whole - read), "physical": whole, "logical": logical, "two_pass": whole + logical, "walk": walk, "speedup": walk / (whole + logical)}
 
 
