@@ -429,6 +429,40 @@ def test_nearest(spark):
     assert anisotropic.nearest(df.where("vec_id = 140"), F.col("vec_id") % 20 == 0).count() == 0
 
 
+def near_copies(n, dim, groups, closeness, seed=3):
+    """Vectors of which a third lie close around few centres, and the mean cosine to those."""
+    rng = np.random.default_rng(seed)
+    unit = lambda v: v / np.linalg.norm(v, axis=-1, keepdims=True)
+    x, c = unit(rng.normal(size=(n, dim))), unit(rng.normal(size=(groups, dim)))
+    of = rng.integers(groups, size=n // 3)
+    x[::3][: n // 3] = unit(c[of] + closeness * rng.normal(size=(n // 3, dim)) / np.sqrt(dim))
+    return x
+
+
+def recall(got, x, asked, k=20):
+    """Share of the true neighbours found, and the least number of rows of a query."""
+    hits, least = 0, k
+    ids = np.arange(len(x))
+    for q in asked:
+        other = ids[ids != q]
+        best = other[np.lexsort((other, -(x[other] @ x[q])))[:k]]
+        mine = got.vec_id[got.query_id == q]
+        hits += len(set(best) & set(mine))
+        least = min(least, len(mine))
+    return hits / (k * len(asked)), least
+
+
+@pytest.mark.parametrize("closeness", [0.3, 0.1, 0.02])
+def test_nearest_of_near_copies(spark, closeness):
+    """Many near copies share a code: none that belongs to the result is cut before the exact comparison."""
+    import pyspark.sql.functions as F
+
+    x = near_copies(4500, 32, 2, closeness)
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(x.tolist())], "vec_id long, embedding array<double>")
+    got = anisotropic.nearest(df, F.col("vec_id") % 45 == 0).toPandas()
+    assert recall(got, x, range(0, 4500, 45)) == (1.0, 20)
+
+
 # --- the pipeline
 
 

@@ -5,7 +5,9 @@ centres, four bits.  Centres and codes minimise an anisotropic loss in which the
 part of the residual that is parallel to the vector weighs ``eta`` times the
 rest, since it is that part which moves large inner products.  Scanning a block
 of vectors for a query adds up entries of small tables (two codes, so one byte,
-at a time); the best of each block are reranked exactly on the original vectors.
+at a time).  The best of each block are reranked exactly on the original vectors,
+and so is every other vector that the error of its code does not rule out: within
+a block no neighbour is lost, however many vectors share a code.
 
 The index is spread over cells of a coarse quantiser; how many cells a query
 probes is calibrated on the sample so that ``recall`` is met: few on clustered
@@ -39,6 +41,7 @@ SAMPLE = 6_000
 PARALLEL = 0.2
 #: Vectors of a block and queries of a group that one unit of work compares.
 BLOCK, QUERIES = 8192, 2048
+#: Vectors of a block reranked first; their exact scores bound what else is reranked.
 SHORTLIST = 160
 RECALL = 0.97
 MAX_CELLS = 1024
@@ -106,6 +109,11 @@ class Quantiser:
     def pack(self, code: np.ndarray) -> np.ndarray:
         return (code[:, ::2] | code[:, 1::2] << 4).astype(np.uint8)
 
+    def decode(self, packed: np.ndarray) -> np.ndarray:
+        """What packed codes stand for, [n, dim]."""
+        code = np.stack([packed & 15, packed >> 4], 2).reshape(len(packed), self.parts)
+        return self.books[np.arange(self.parts), code].reshape(len(packed), -1)[:, : self.dim]
+
     def tables(self, q: np.ndarray) -> np.ndarray:
         """[queries, bytes, 256]: inner products with what a byte's two codes stand for."""
         dots = np.einsum("qsd,skd->qsk", self._split(q), self.books)
@@ -121,30 +129,57 @@ class Quantiser:
         return out
 
 
+def dots(q: np.ndarray, x: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Inner products of the pairs (i, j), all summed in one way, so that equal vectors have equal scores."""
+    out = np.empty(len(i))
+    step = max(1, (1 << 22) // q.shape[1])
+    for s in range(0, len(i), step):
+        out[s : s + step] = np.einsum("nd,nd->n", q[i[s : s + step]], x[j[s : s + step]])
+    return out
+
+
 def search_block(quantiser: Quantiser, q: np.ndarray, q_id: np.ndarray, x: np.ndarray, x_id: np.ndarray, packed: np.ndarray, k: int, shortlist: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(row of the query, row of the vector, score): each query's best of a block, by id where scores tie.
 
-    ``x_id`` ascends.  The scan's scores choose the shortlist, exact ones the result.
+    ``x_id`` ascends.  The ``shortlist`` best of the scan give a score that the k-th
+    best reaches at least.  With ``y`` what a vector's code stands for, ``x = along * y + w``
+    and ``w`` at right angles to ``y``; so the scan's score bounds the exact one, and
+    all whose bound reaches that score are compared exactly.
     """
     at, to, score = [], [], []
-    short = min(shortlist, len(x))
-    later = np.arange(len(x) - 1, -1, -1)  # of equal scores the smaller id comes first
+    short = min(max(shortlist, k), len(x))
+    y = quantiser.decode(packed)
+    y2 = (y**2).sum(1)
+    along = (x * y).sum(1) / np.maximum(y2, 1e-300)
+    y_norm, x_norm = np.sqrt(y2), np.linalg.norm(x, axis=1)
+    off = np.linalg.norm(x - along[:, None] * y, axis=1)
     for s in range(0, len(q), 64):
         part, ids = q[s : s + 64], q_id[s : s + 64]
+        own = ids[:, None] == x_id[None]
         rough = quantiser.scan(part, packed).astype(np.float64)
-        scale = 2.0**30 / max(1e-30, np.abs(rough).max())
-        key = (rough * scale).astype(np.int64) * len(x) + later
-        key[ids[:, None] == x_id[None]] = np.iinfo(np.int64).min
-        best = np.argpartition(key, len(x) - short, axis=1)[:, len(x) - short :]
-        best.sort(axis=1)
-        exact = np.einsum("qd,qrd->qr", part, x[best])
-        exact[x_id[best] == ids[:, None]] = -np.inf
-        order = np.argsort(-exact, axis=1, kind="stable")[:, :k]
-        found = np.take_along_axis(exact, order, 1)
-        i, j = np.nonzero(found > -np.inf)
-        at.append(i + s)
-        to.append(np.take_along_axis(best, order, 1)[i, j])
-        score.append(found[i, j])
+        rows, q_norm = np.arange(len(part)), np.linalg.norm(part, axis=1)[:, None]
+        first = np.argpartition(np.where(own, -np.inf, rough), len(x) - short, axis=1)[:, len(x) - short :]
+        sure = dots(part, x, np.repeat(rows, short), first.ravel()).reshape(first.shape)
+        sure[np.take_along_axis(own, first, 1)] = -np.inf
+        least = np.partition(sure, short - k, axis=1)[:, short - k, None] if short >= k else np.full((len(part), 1), -np.inf)
+        slip = 2e-7 * (quantiser.parts + 8) * q_norm * y_norm  # rounding of the scan, single precision
+        wide = np.sqrt(np.maximum(0, q_norm**2 - (np.maximum(0, np.abs(rough) - slip) / np.maximum(y_norm, 1e-300)) ** 2))
+        bound = along * rough + np.abs(along) * slip + off * wide + 1e-9 * q_norm * x_norm
+        keep = ~(bound < least) & ~own
+        some = np.flatnonzero(keep.any(0))
+        keep = keep[:, some]
+        exact = np.where(keep, part @ x[some].T, -np.inf)
+        if len(some) > k:
+            kth = np.partition(exact, len(some) - k, axis=1)[:, len(some) - k, None]
+            keep = exact >= kth - 1e-9 * q_norm * x_norm[some]  # the rest is surely below
+        i, j = np.nonzero(keep & (exact > -np.inf))
+        found = dots(part, x, i, some[j])
+        order = np.lexsort((j, -found, i))
+        i, j, found = i[order], some[j[order]], found[order]
+        best = np.arange(len(i)) - np.searchsorted(i, i) < k
+        at.append(i[best] + s)
+        to.append(j[best])
+        score.append(found[best])
     return np.concatenate(at), np.concatenate(to), np.concatenate(score)
 
 
