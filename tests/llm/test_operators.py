@@ -463,6 +463,20 @@ def test_nearest_of_near_copies(spark, closeness):
     assert recall(got, x, range(0, 4500, 45)) == (1.0, 20)
 
 
+def test_nearest_over_tiny_cells(spark):
+    """A far cluster of fewer than k vectors has a cell of its own: its queries go on until k others are met."""
+    import pyspark.sql.functions as F
+
+    rng = np.random.default_rng(11)
+    centres = rng.normal(size=(10, 16)) * 5
+    sizes = [200] * 9 + [5]
+    x = np.concatenate([c + 0.2 * rng.normal(size=(n, 16)) for c, n in zip(centres, sizes)])
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(x.tolist())], "vec_id long, embedding array<double>")
+    got = anisotropic.nearest(df.unionAll(df.where("vec_id = 1800")), F.col("vec_id") % 5 == 0, block=180).toPandas()
+    share, least = recall(got, x, range(0, len(x), 5))
+    assert least == 20 and share >= 0.9
+
+
 # --- the pipeline
 
 

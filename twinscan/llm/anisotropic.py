@@ -11,7 +11,8 @@ a block no neighbour is lost, however many vectors share a code.
 
 The index is spread over cells of a coarse quantiser; how many cells a query
 probes is calibrated on the sample so that ``recall`` is met: few on clustered
-data, all of them on data without structure.  Cells and query groups are dealt
+data, all of them on data without structure.  A query goes on to further cells
+until those it has probed hold ``k`` other vectors.  Cells and query groups are dealt
 out in units of bounded size, so neither a hot cell nor many queries meet in one
 task.  Codebooks, cells and calibration come from a bounded sample; every row is
 indexed.
@@ -249,14 +250,21 @@ def nearest(rows: DataFrame, is_query, *, k: int = 20, vec_id: str = "vec_id", v
 
     indexed = materialise(rows.mapInArrow(index, "vec_id long, cell int, code binary, vector binary"))
 
+    held = np.zeros(len(centres), np.int64)
+    for r in indexed.groupBy("cell").count().collect():  # at most MAX_CELLS rows
+        held[r["cell"]] = r["count"]
+
     def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _, centres = model.value
         for b in batches:
             x = np.frombuffer(b"".join(b.column(1).to_pylist()), float).reshape(-1, dim)
-            to = np.argsort(-(x @ centres.T), axis=1, kind="stable")[:, :probes].astype(np.int32)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(to.tolist(), pa.list_(pa.int32())), b.column(1)], ["vec_id", "cells", "vector"])
+            order = np.argsort(-(x @ centres.T), axis=1, kind="stable").astype(np.int32)
+            # rows of the query's own id, wherever they are, are not among its neighbours
+            few = held[order].cumsum(1) < k + b.column(2).to_numpy(zero_copy_only=False)[:, None]
+            to = [row[:n] for row, n in zip(order.tolist(), np.maximum(probes, few.sum(1) + 1).tolist())]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(to, pa.list_(pa.int32())), b.column(1)], ["vec_id", "cells", "vector"])
 
-    asked = indexed.where(is_query).select("vec_id", "vector").dropDuplicates(["vec_id"])
+    asked = indexed.where(is_query).groupBy("vec_id").agg(F.first("vector").alias("vector"), F.count("*").alias("copies"))
     asked = asked.mapInArrow(route, "vec_id long, cells array<int>, vector binary")
     asked = asked.select("vec_id", "vector", F.explode("cells").alias("cell"))
     asked = materialise(asked)
