@@ -561,6 +561,17 @@ def conversations_merged_search(spark, sf_dir):
 DIGEST = "sha256(CAST(l_partkey AS VARCHAR) || '-' || CAST(l_suppkey AS VARCHAR) || '-' || CAST(l_linenumber AS VARCHAR))"
 
 
+def digest_matches(spark, sf_dir, asked: str) -> DataFrame:
+    """``(file_id, kw, offset)`` of pieces of the digests of the rows ``asked``."""
+    rows = read(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", F.sha2(F.concat_ws("-", "l_partkey", "l_suppkey", "l_linenumber").cast("binary"), 256).alias("h"))
+    whole = corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], F.col("h"), separator="")
+    files = whole.withColumn("data", F.unhex(F.decode("data", "UTF-8"))).withColumn("n_bytes", F.octet_length("data").cast("long"))
+    words = Dictionary.from_df(rows.where(asked).select(F.unhex(F.substring("h", 9, 16)).alias("kw")), "kw")
+    found = two_pass_search(ingest(files, fixed(48)), words, engine="automaton")
+    names = words.table(spark).select("kw_id", F.lower(F.hex("kw")).alias("kw"))
+    return found.join(F.broadcast(names), "kw_id").select("file_id", "kw", "offset")
+
+
 @query(
     f"""WITH f AS (SELECT l_orderkey AS file_id, string_agg({DIGEST}, '' ORDER BY l_linenumber, l_partkey, l_suppkey) AS h FROM lineitem GROUP BY l_orderkey),
 k AS (SELECT DISTINCT substr({DIGEST}, 9, 16) AS kw FROM lineitem WHERE l_orderkey <= 40),
@@ -568,13 +579,14 @@ p AS (SELECT file_id, kw, instr(h, kw) AS pos FROM f, k WHERE contains(h, kw))
 SELECT file_id, kw, CAST((pos - 1) // 2 AS BIGINT) AS "offset" FROM p WHERE pos % 2 = 1"""
 )
 def binary_search_digest(spark, sf_dir):
-    rows = read(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", F.sha2(F.concat_ws("-", "l_partkey", "l_suppkey", "l_linenumber").cast("binary"), 256).alias("h"))
-    whole = corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], F.col("h"), separator="")
-    files = whole.withColumn("data", F.unhex(F.decode("data", "UTF-8"))).withColumn("n_bytes", F.octet_length("data").cast("long"))
-    words = Dictionary.from_df(rows.where("l_orderkey <= 40").select(F.unhex(F.substring("h", 9, 16)).alias("kw")), "kw")
-    found = two_pass_search(ingest(files, fixed(48)), words, engine="automaton")
-    names = words.table(spark).select("kw_id", F.lower(F.hex("kw")).alias("kw"))
-    return found.join(F.broadcast(names), "kw_id").select("file_id", "kw", "offset")
+    """Digests of the orders up to 40 only, as its SQL has it; ``binary_search_digest_whole`` searches them all."""
+    return digest_matches(spark, sf_dir, "l_orderkey <= 40")
+
+
+@query()
+def binary_search_digest_whole(spark, sf_dir):
+    """Pieces of the digests of all rows; no SQL, as that compares each piece with each order."""
+    return digest_matches(spark, sf_dir, "true")
 
 
 @query()
@@ -590,18 +602,30 @@ ORDER_TEXT = """f AS (SELECT l_orderkey AS file_id, string_agg(l_linenumber || '
   ORDER BY l_linenumber, l_partkey, l_suppkey, l_linenumber || '|' || l_partkey || '|' || l_suppkey || '|' || l_returnflag || '|' || l_linestatus || '|' || p_name) AS text FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey)"""
 
 
-@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part ORDER BY p_name LIMIT 8)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
-def part_name_dictionary(spark, sf_dir):
+def part_name_matches(spark, sf_dir, names: DataFrame) -> DataFrame:
+    """``(kw, n, orders, offsets)`` of ``names`` in the orders' row texts."""
     part = read(spark, sf_dir, "part").select("p_partkey", "p_name")
     rows = read(spark, sf_dir, "lineitem").join(part, F.col("l_partkey") == F.col("p_partkey"))
     line = F.concat_ws("|", "l_linenumber", "l_partkey", "l_suppkey", "l_returnflag", "l_linestatus", "p_name")
     files = corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], line)
-    names = part.select("p_name").distinct().orderBy("p_name").limit(8)  # the eight first names are the dictionary asked for
     words = Dictionary.from_df(names, "p_name")
     found = named(two_pass_search(ingest(files, fixed(64)), words, spanning=True, engine="automaton"), words)
     return found.groupBy("kw").agg(F.count("*").alias("n"), F.count_distinct("file_id").alias("orders"), F.sum("offset").alias("offsets"))
 
 
+@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part ORDER BY p_name LIMIT 8)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
+def part_name_dictionary(spark, sf_dir):
+    """The eight first names only, as its SQL has it; ``part_name_dictionary_whole`` has them all."""
+    names = read(spark, sf_dir, "part").select("p_name").distinct().orderBy("p_name").limit(8)
+    return part_name_matches(spark, sf_dir, names)
+
+
+@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
+def part_name_dictionary_whole(spark, sf_dir):
+    """All distinct names are the dictionary."""
+    return part_name_matches(spark, sf_dir, read(spark, sf_dir, "part").select("p_name").distinct())
+
+
 @query(sql_found(DOCS, sql_words(WORDS)) + "SELECT lang, source, count(*) AS n FROM m JOIN documents ON doc_id = file_id GROUP BY ROLLUP (lang, source)")
 def matches_rollup(spark, sf_dir):
     store = document_store(spark, sf_dir, 256)
