@@ -48,3 +48,15 @@ def test_binary_slices_by_force(spark, sf_dir):
     for row in e.by_slice_lengths(files, (16, 256), 128).collect():
         words = Dictionary.from_df(tiers.byte_slices(files, row.bytes), "kw")
         assert row.results == baselines.file_scan_search(files, words, "automaton").agg(F.count("*")).first()[0] >= row.keywords
+
+
+def test_edge_accesses_of_the_entire_dictionary(spark, sf_dir, monkeypatch):
+    """Words after the 64th are counted too; the tier of the smallest tables is shorter, so this one is longer."""
+    counts = tiers.word_counts(q.read(spark, sf_dir, "documents"), "text").where("length(word) >= 4")
+    words = Dictionary.of(*(r.word for r in counts.orderBy(F.desc("n"), "word").limit(100).collect()))
+    store = q.document_store(spark, sf_dir, 1024).kept()
+    monkeypatch.setattr(e, "dictionaries", lambda *_: (store, {"med": words}))
+    got = {r.keywords: r for r in q.QUERIES["experiment_edge_accesses_whole"](spark, sf_dir).collect()}
+    few = {r.keywords: r for r in q.QUERIES["experiment_edge_accesses"](spark, sf_dir).collect()}
+    assert len(words) > 64 and set(got) == {1, 128} and got[1] == few[1]
+    assert got[128].records > few[64].records

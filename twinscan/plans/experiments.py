@@ -243,6 +243,21 @@ def experiment_edge_accesses(spark, sf_dir):
     return edge_accesses(store, kinds["med"])
 
 
+@q.query(q.ORACLES["experiment_edge_accesses"].replace("(1::BIGINT), (64)", f"(1::BIGINT), ({max(WORD_COUNTS)})"))
+def experiment_edge_accesses_whole(spark, sf_dir):
+    """One word and the entire dictionary; ``experiment_edge_accesses`` takes the first 64 words, as its SQL has it."""
+    store, kinds = dictionaries(spark, sf_dir)
+    return edge_accesses(store, kinds["med"], (1, max(WORD_COUNTS)))
+
+
+@q.query()
+def experiment_edge_accesses_binary(spark, sf_dir):
+    """One and all of the 64-byte slices of packed vectors; no SQL for packed floats."""
+    files = corpus.from_vectors(q.read(spark, sf_dir, "embeddings"), "vec_id", "embedding")
+    words = Dictionary.from_df(materialise(tiers.byte_slices(files, 64)), "kw")
+    return edge_accesses(ingest(files, q.fixed(1024)).kept(), words, (1, len(words)))
+
+
 def _sql_layout(name: str, files: str, key: str = "file_id") -> str:
     found = q.sql_found(files, q.sql_words(("que", "estion"))) + f", {q.chunk_ctes(256)}, u AS (SELECT fp, any_value(len) AS len FROM c GROUP BY fp)"
     return f"""SELECT '{name}' AS layout, * FROM ({found} SELECT (SELECT count(DISTINCT {key}) FROM c) AS files, (SELECT count(*) FROM c) AS refs, (SELECT CAST(sum(len) AS BIGINT) FROM c) AS logical,
