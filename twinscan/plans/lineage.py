@@ -3,32 +3,77 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+#: Rows up to which a running total may be one window in one task.
+ONE_TASK = 50_000
 
-def materialise(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint in the folder that ``spark.checkpoint.dir`` names (a temporary one where unset)."""
-    sc = df.sparkSession.sparkContext
+
+def shared_folder(spark: SparkSession) -> str:
+    """The shared folder that ``spark.checkpoint.dir`` names.
+
+    Only a local session may do without that setting: a temporary folder of a
+    cluster's driver can't be seen by its executors, so there it is an error.
+    """
+    sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="twinscan-"))
+        folder = sc.getConf().get("spark.checkpoint.dir")
+        if not folder:
+            if not (sc.master == "local" or sc.master.startswith("local[")):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+            folder = tempfile.mkdtemp(prefix="twinscan-")
+        sc.setCheckpointDir(folder)
+    return sc._jsc.sc().getCheckpointDir().get()
+
+
+def materialise(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
-def running_total(df: DataFrame, order: list[str], value: str, name: str) -> DataFrame:
-    """Add ``name``: the sum of ``value`` over all rows before, in ``order`` (which must be total).
+def staged(df: DataFrame) -> DataFrame:
+    """A table written once to the shared folder as Parquet: later readers take the columns they need."""
+    path = f"{shared_folder(df.sparkSession)}/staged-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def forget(spark: SparkSession) -> None:
+    """Delete what this session has checkpointed and staged; DataFrames built on it can't be read any more."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(shared_folder(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def running_totals(df: DataFrame, order: list[str | Column], sums: dict[str, str | Column], one_task: int = 0) -> DataFrame:
+    """Add for each ``name: value`` the sum of ``value`` over all rows before, in ``order`` (which must be total).
 
     Rows are range-partitioned and summed per partition; the sums before each
-    partition come from one row per partition.
+    partition come from one row per partition.  A table of at most ``one_task``
+    rows is summed in one task instead.
     """
+    values = {n: (F.col(v) if isinstance(v, str) else v) for n, v in sums.items()}
+    zero = lambda c: F.coalesce(c, F.lit(0))
+    if one_task and df.limit(one_task + 1).count() <= one_task:
+        run = W.orderBy(*order).rowsBetween(W.unboundedPreceding, -1)
+        return df.select("*", *(zero(F.sum(v).over(run)).alias(n) for n, v in values.items()))
     ranged = df.repartitionByRange(*order).sortWithinPartitions(*order)
     number = F.monotonically_increasing_id()
     ranged = materialise(ranged.withColumn("__part", F.shiftright(number, 33)).withColumn("__row", number))
-    sums = ranged.groupBy("__part").agg(F.sum(value).alias("__sum"))
-    before = F.coalesce(F.sum("__sum").over(W.orderBy("__part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    sums = sums.select("__part", before.alias("__before"))
-    run = F.coalesce(F.sum(value).over(W.partitionBy("__part").orderBy("__row").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    out = ranged.withColumn("__run", run).join(F.broadcast(sums), "__part")
-    return out.withColumn(name, (F.col("__run") + F.col("__before")).cast("long")).drop("__part", "__row", "__run", "__before")
+    parts = ranged.groupBy("__part").agg(*(F.sum(v).alias(f"__sum_{n}") for n, v in values.items()))
+    ahead = W.orderBy("__part").rowsBetween(W.unboundedPreceding, -1)  # one row per partition
+    parts = parts.select("__part", *(zero(F.sum(f"__sum_{n}").over(ahead)).alias(f"__sum_{n}") for n in values))
+    run = W.partitionBy("__part").orderBy("__row").rowsBetween(W.unboundedPreceding, -1)
+    out = ranged.select("*", *(zero(F.sum(v).over(run)).alias(n) for n, v in values.items())).join(F.broadcast(parts), "__part")
+    for n in values:
+        out = out.withColumn(n, F.col(n) + F.col(f"__sum_{n}"))
+    return out.drop("__part", "__row", *(f"__sum_{n}" for n in values))
+
+
+def running_total(df: DataFrame, order: list[str], value: str, name: str) -> DataFrame:
+    """``running_totals`` of one whole number."""
+    return running_totals(df, order, {name: value}).withColumn(name, F.col(name).cast("long"))
