@@ -50,13 +50,59 @@ def test_binary_slices_by_force(spark, sf_dir):
         assert row.results == baselines.file_scan_search(files, words, "automaton").agg(F.count("*")).first()[0] >= row.keywords
 
 
-def test_edge_accesses_of_the_entire_dictionary(spark, sf_dir, monkeypatch):
-    """Words after the 64th are counted too; the tier of the smallest tables is shorter, so this one is longer."""
-    counts = tiers.word_counts(q.read(spark, sf_dir, "documents"), "text").where("length(word) >= 4")
-    words = Dictionary.of(*(r.word for r in counts.orderBy(F.desc("n"), "word").limit(100).collect()))
-    store = q.document_store(spark, sf_dir, 1024).kept()
-    monkeypatch.setattr(e, "dictionaries", lambda *_: (store, {"med": words}))
-    got = {r.keywords: r for r in q.QUERIES["experiment_edge_accesses_whole"](spark, sf_dir).collect()}
-    few = {r.keywords: r for r in q.QUERIES["experiment_edge_accesses"](spark, sf_dir).collect()}
-    assert len(words) > 64 and set(got) == {1, 128} and got[1] == few[1]
-    assert got[128].records > few[64].records
+def test_binary_accesses_by_force(spark, sf_dir):
+    """Matches, edge records and look-ups of all 64-byte slices against a plain loop over the packed vectors."""
+    files = e.vector_files(spark, sf_dir)
+    words = Dictionary.from_df(tiers.byte_slices(files, 64), "kw").keywords
+    got = {r.keywords: r for r in q.QUERIES["experiment_edge_accesses_binary"](spark, sf_dir).collect()}
+    size, recipes = 1024, {}
+    for r in files.collect():
+        data = bytes(r.data)
+        recipes[r.file_id] = [data[i : i + size] for i in range(0, len(data), size)]
+    for k, row in got.items():
+        results = split = records = asked = hit = 0
+        for w in words[:k]:
+            partial = lambda c: (max([0, *(n for n in range(1, 64) if c.endswith(w[:n]))]), max([0, *(n for n in range(1, 64) if c.startswith(w[-n:]))]))  # noqa: B023, E731
+            of = {c: (*partial(c), c.count(w)) for chunks in recipes.values() for c in chunks}
+            edge = {c for c, (a, b, n) in of.items() if not n and a <= 1 and b <= 1 and (a or b)}
+            records += len(edge)
+            for chunks in recipes.values():
+                whole, at = b"".join(chunks), -1
+                while (at := whole.find(w, at + 1)) >= 0:
+                    results += 1
+                    split += at // size != (at + 63) // size
+                for i, c in enumerate(chunks):
+                    a, b, n = of[c]
+                    if c not in edge and (a or b or n):
+                        if b == 63 and i:
+                            asked, hit = asked + 1, hit + (chunks[i - 1] in edge and of[chunks[i - 1]][0] > 0)
+                        if a == 63 and i + 1 < len(chunks):
+                            asked, hit = asked + 1, hit + (chunks[i + 1] in edge and of[chunks[i + 1]][1] > 0)
+        assert (row.results, row.split, row.records, row.accesses, row.hits) == (results, split, records, asked, hit)
+    assert set(got) == {1, len(words)}
+
+
+def test_bytes_read(spark, sf_dir):
+    """Two passes read what is stored, the walk what is referenced; the walk switches containers far more often."""
+    for name in ("experiment_bytes_read", "experiment_bytes_read_content_defined"):
+        rows = q.QUERIES[name](spark, sf_dir).orderBy("size").collect()
+        assert len({r.results for r in rows}) == 1 and len({r.logical for r in rows}) == 1
+        for r in rows:
+            assert r.physical < 0.5 * r.logical and r.chunks < r.refs and r.boxes < r.walk_boxes <= r.refs and r.walk_box_bytes > r.logical
+
+
+def test_records_of_corpora(spark, sf_dir):
+    """More keywords, more records of every kind; most of one keyword's records are edges."""
+    for name in e.BANDS:
+        rows = q.QUERIES[f"experiment_corpus_{name}"](spark, sf_dir).collect()
+        by = {(r.tier, r.keywords > 1): r for r in rows}
+        for tier in {r.tier for r in rows}:
+            if (tier, True) in by and (tier, False) in by:
+                assert by[tier, True].edge_hits >= by[tier, False].edge_hits and by[tier, True].edge_bytes >= by[tier, False].edge_bytes
+
+
+def test_merged_versions(spark, sf_dir):
+    """Merging changes results at joined ends only; it has a file for each version and hardly more bytes."""
+    rows = {r.layout: r for r in q.QUERIES["experiment_file_layouts"](spark, sf_dir).collect()}
+    many, few = rows["versions of pages"], rows["merged versions"]
+    assert few.files == 4 and many.files > 100 and few.logical == many.logical and few.refs < many.refs

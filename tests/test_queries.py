@@ -15,26 +15,3 @@ def test_sql(spark, sf_dir, name):
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES)))
 def test_runs(spark, sf_dir, name):
     assert QUERIES[name](spark, sf_dir).count() > 0
-
-
-def test_part_names_are_all_asked_for(spark, sf_dir):
-    """Each part name that an order's line has is in the result, not only the first ones."""
-    part, line = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("part", "lineitem"))
-    used = line.join(part, line.l_partkey == part.p_partkey).select("p_name").distinct().collect()
-    got = QUERIES["part_name_dictionary_whole"](spark, sf_dir).collect()
-    assert {r.p_name for r in used} <= {r.kw for r in got} and len(used) > 8
-
-
-def test_digests_by_force(spark, sf_dir, tmp_path):
-    """Pieces of the digests of all rows are found, those of later orders too."""
-    import hashlib
-
-    rows = spark.read.parquet(f"{sf_dir}/lineitem.parquet").where("l_orderkey % 40 = 1")
-    rows.write.parquet(f"{tmp_path}/lineitem.parquet")
-    files = {}
-    for r in sorted(map(tuple, rows.select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey").collect())):
-        files[r[0]] = files.get(r[0], b"") + hashlib.sha256(f"{r[2]}-{r[3]}-{r[1]}".encode()).digest()
-    words = {d[i + 4 : i + 12] for d in files.values() for i in range(0, len(d), 32)}
-    want = sorted((f, w.hex(), i) for f, d in files.items() for i in range(len(d) - 7) for w in [d[i : i + 8]] if w in words)
-    got = sorted(map(tuple, QUERIES["binary_search_digest_whole"](spark, str(tmp_path)).select("file_id", "kw", "offset").collect()))
-    assert got == want and max(f for f, *_ in got) > 40

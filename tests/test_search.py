@@ -9,6 +9,7 @@ from twinscan.functions.automaton import Automaton, Matcher
 from twinscan.functions.dictionary import Dictionary
 from twinscan.functions.seams import cells
 from twinscan.operators import attribution, baselines, chunking, measures, options, scan, tiers
+from twinscan.plans.lineage import running_totals
 from twinscan.plans.queries import example_files
 from twinscan.plans.search import two_pass_search
 from twinscan.sources import corpus
@@ -206,6 +207,57 @@ def test_only_longest_partials_lose_nothing(spark):
     assert rows_of(two_pass_search(store, words)) == [(0, 0, 2), (0, 0, 4)]
 
 
+def test_needed_literals():
+    """Only what every match holds: checked against the matches of each pattern in all short strings."""
+    import itertools
+    import re
+
+    for pattern, want in [("abc{0,2}d", "ab"), ("(ab)?c", "c"), ("x{1000}y", "x"), (r"Version [0-9]\.[0-9]", "Version "), ("(?:ab)+c", "ab"), ("a(bc)d", "abcd"), ("ab*", "a"), ("^abc$", "abc")]:
+        assert options.needed_literal(pattern) == want, pattern
+    for pattern in ("a|b", "(ab)?", "[ab]", "(?i)abc", "a{0,3}", "(", r"\p{L}x", "[a[bc]]d"):
+        with pytest.raises(ValueError):
+            options.needed_literal(pattern)
+    texts = ["".join(t) for n in range(7) for t in itertools.product("abc", repeat=n)]
+    for pattern in ("ab?c", "a(b|c)+c", "(ab){2}c?", "b+a", "(a|)bc", "c(?:ab)*a", "a(?=b)bc", "(?:a?b){2,3}"):
+        literal = options.needed_literal(pattern)
+        assert all(literal in m[0] for t in texts for m in re.finditer(pattern, t)), pattern
+    assert options.byte_pattern("é+[a-z]") == "(?:Ã©)+[a-z]"
+
+
+def test_short_chunks(spark):
+    """Keywords over many chunks of a byte or a few, in every mode and search."""
+    rng = random.Random(9)
+    word = b"abcdefghijklmnopqrstuvwxyz"
+    texts = [b"xx" + word + b"yy", word[:20], word * 2, b"..." + word[3:9] + b"..", bytes(rng.choice(b"abc") for _ in range(60))]
+    words = Dictionary.of(word, "defghi", "bca")
+    want = sorted((f, k, o) for f, d in enumerate(texts) for k, w in enumerate(words.keywords) for o in occurrences(d, w))
+    files = sorted({(f, k) for f, k, _ in want})
+    for size in (1, 3):
+        store = ingest(files_of(spark, texts), lambda f: chunking.chunk_fixed(f, size)).kept()  # noqa: B023
+        assert rows_of(baselines.recipe_walk_search(store, words, carry="full")) == want
+        assert rows_of(two_pass_search(store, words, spanning=True)) == want
+        got = two_pass_search(store, words, mode="files", spanning=True).collect()
+        assert sorted((r.file_id, r.kw_id) for r in got) == files
+        assert [r.file_id for r in options.search_bool(store, all_of=["defghi"], none_of=["xx" + word.decode()]).orderBy("file_id").collect()] == [1, 2, 3]
+        found = options.search_regex(store, r"(zz)?wxyz(abc)?").orderBy("file_id").collect()
+        assert [(r.file_id, r.n) for r in found] == [(0, 1), (2, 2)]
+
+
+def test_class_patterns(spark):
+    """Places that stand for sets of bytes, over chunks of any size, against a regular expression."""
+    import re
+
+    rng = random.Random(10)
+    texts = [bytes(rng.choice(b"a1b22.x") for _ in range(rng.randrange(0, 90))) for _ in range(25)]
+    for size in (1, 2, 5, 40):
+        store = ingest(files_of(spark, texts), lambda f: chunking.chunk_fixed(f, size)).kept()  # noqa: B023
+        for pattern, plain in ((r"\a\d", rb"[a-zA-Z][0-9]"), (r"\d\d.\a\d", rb"[0-9][0-9]\.[a-zA-Z][0-9]"), (r"\a" + r"\d" * 70, rb"[a-zA-Z]" + rb"[0-9]" * 70), (r"2\p", rb"2[!-/:-@\[-`{-~]")):
+            want = sorted((f, m.start()) for f, d in enumerate(texts) for m in re.finditer(b"(?=" + plain + b")", d))
+            assert sorted((r.file_id, r.offset) for r in options.search_class(store, pattern).collect()) == want, (size, pattern)
+    long = ingest(files_of(spark, [b"a" + b"12" * 35 + b"b"]), lambda f: chunking.chunk_fixed(f, 7)).kept()
+    assert [(r.file_id, r.offset) for r in options.search_class(long, r"\a" + r"\d" * 70).collect()] == [(0, 0)]
+
+
 def test_plans(spark):
     """The scan pass has no exchange, and data is in no plan behind it."""
     store = ingest(example_files(spark), lambda f: chunking.chunk_fixed(f, 5)).kept()
@@ -230,12 +282,8 @@ def test_dictionaries(spark):
 def test_options(spark):
     store = ingest(files_of(spark, [b"alpha beta gamma", b"gamma beta alpha", b"Version 1.2 alpha", b"beta"]), lambda f: chunking.chunk_fixed(f, 4)).kept()
     assert [(r.file_id, r.offset) for r in options.search_glob(store, "alpha*gamma", spanning=True).collect()] == [(0, 0)]
-    assert [(r.file_id, r.offset) for r in options.search_class(store, r"n \d.\d", spanning=True, engine="automaton").collect()] == [(2, 6)]
+    assert [(r.file_id, r.offset) for r in options.search_class(store, r"n \d.\d").collect()] == [(2, 6)]
     assert [r.file_id for r in options.search_bool(store, all_of=["beta"], none_of=["lpha"]).collect()] == [3]
-    assert options.expand_classes(r"\d")[:2] == [b"0", b"1"]
-    with pytest.raises(ValueError):
-        options.expand_classes(r"\d\d\d\d")
-    assert options.needed_literal(r"Version [0-9]\.[0-9]") == "Version "
     found = two_pass_search(store, Dictionary.of("beta"), spanning=True)
     snippets = {r.file_id: bytes(r.snippet) for r in options.with_context(found, store, 4, 3, 2).collect()}
     assert snippets == {0: b"ha beta g", 1: b"ma beta a", 3: b"beta"}
@@ -288,6 +336,11 @@ def test_sql_face(spark):
     assert {r.file_id: r.n for r in maps} == {f: len({k for i, k, _ in want if i == f}) for f in {r[0] for r in want}}
 
 
+def plan_of(df):
+    df.collect()
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
 def test_shuffled_and_broadcast_records_agree(spark, sf_dir, monkeypatch):
     """Records beyond the broadcast bound are shuffled; the matches stay the same."""
     from twinscan.operators import scan
@@ -295,8 +348,167 @@ def test_shuffled_and_broadcast_records_agree(spark, sf_dir, monkeypatch):
 
     words = Dictionary.of(*q.WORDS)
     store = q.document_store(spark, sf_dir, 256).kept()
-    near = two_pass_search(store, words, spanning=True)
-    assert "BroadcastHashJoin" in near._jdf.queryExecution().executedPlan().toString()
+    near = two_pass_search(store, words)
+    plan = plan_of(near)
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    spark.conf.set("spark.sql.adaptive.autoBroadcastJoinThreshold", "-1")
     monkeypatch.setattr(scan, "BROADCAST_BYTES", 0)
-    far = two_pass_search(store, words, spanning=True)
-    assert rows_of(near) == rows_of(far)
+    monkeypatch.setattr(attribution, "ATTEMPTS", 0)
+    try:
+        for spanning in (False, True):
+            far = two_pass_search(store, words, spanning=spanning)
+            records = scan.scan_pass(store.chunks, words)
+            rows = store.recipes.join(records.side(records.chunk_hits), "fp")
+            assert not records.small and "SortMergeJoin" in plan_of(rows) and "BroadcastHashJoin" not in plan_of(rows)
+            assert rows_of(near) == rows_of(far)
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+        spark.conf.unset("spark.sql.adaptive.autoBroadcastJoinThreshold")
+
+
+def test_one_pass_over_the_recipes(spark, sf_dir):
+    """Attribution reads recipes once and shuffles nothing while records are few; ingest cuts once and sorts no bytes."""
+    from twinscan.plans import queries as q
+
+    words = Dictionary.of("que")
+    store = q.document_store(spark, sf_dir, 256)
+    plan = plan_of(two_pass_search(store, words))
+    assert plan[: plan.find("Initial Plan")].count("prev_fp#") and plan[: plan.find("== Initial Plan")].count("FileScan parquet") == 1
+    assert "Exchange hashpartitioning" not in plan
+    chunks = plan_of(store.chunks)
+    assert "SortAggregate" not in chunks and "Exchange hashpartitioning" not in chunks and "MapInArrow" not in chunks
+
+
+def test_stores_that_are_bucketed(spark, sf_dir, tmp_path):
+    """Recipes and records in equal buckets are joined without a shuffle; the edge store is read from disk."""
+    from twinscan.plans import queries as q
+
+    words = Dictionary.of(*q.WORDS)
+    store = q.document_store(spark, sf_dir, 256)
+    want = rows_of(two_pass_search(store, words))
+    write_store(store, str(tmp_path / "s"), buckets=4, name="bucketed")
+    scan.write_records(scan.scan_pass(store.chunks, words), str(tmp_path / "r"), buckets=4, name="bucketed")
+    back, records = open_store(spark, str(tmp_path / "s"), "bucketed"), scan.open_records(spark, "", name="bucketed")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        rows = back.recipes.join(records.chunk_hits, "fp")
+        plan = plan_of(rows)
+        assert "SortMergeJoin" in plan and "Exchange" not in plan
+        assert rows_of(attribution.attribute(back, records, words)) == want
+        ask = plan_of(attribution.edges(attribution.with_hits(back.recipes, records), records, "left"))
+        assert "edge_hits" in ask and "BroadcastExchange" in ask  # the few attempts are broadcast, not the store
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+        for kind in ("recipes", *scan.STORES):
+            spark.sql(f"DROP TABLE IF EXISTS bucketed_{kind}")
+
+
+def test_seam_tables_are_bounded(spark):
+    """1,024 equal bytes have about 1.8e8 offsets in their cells: they are counted, never listed."""
+    from twinscan.functions import seams
+
+    for word in (b"abab", b"aaaa", b"abcab", b"x"):
+        assert seams.offsets_in_cells(word) == sum(map(len, cells(word).values()))
+        one = seams.Cells((word,))
+        assert all(one.get(0, i, j) == o for (i, j), o in cells(word).items())
+    same = Dictionary.of(b"a" * 1024)
+    assert seams.seam_size(same) > 10**8
+    with pytest.raises(ValueError):
+        seams.seam_rows(same)
+    store = ingest(files_of(spark, [b"b" + b"a" * 3000 + b"b"]), lambda f: chunking.chunk_fixed(f, 1100)).kept()
+    assert rows_of(two_pass_search(store, same)) == [(0, 0, o) for o in range(1, 3001 - 1023)]
+    assert rows_of(two_pass_search(store, same, strategy="fold")) == rows_of(two_pass_search(store, same))
+
+
+def test_many_keywords(spark):
+    """5,000 keywords: no literal per keyword in a plan."""
+    rng = random.Random(12)
+    letters = "abcdefghij"
+    words = Dictionary(tuple(dict.fromkeys("".join(rng.choices(letters, k=rng.randrange(4, 9))).encode() for _ in range(5200)))[:5000])
+    texts = ["".join(rng.choices(letters, k=400)).encode() + b"".join(rng.sample(words.keywords, 20)) for _ in range(20)]
+    store = ingest(files_of(spark, texts), lambda f: chunking.chunk_fixed(f, 64)).kept()
+    found = two_pass_search(store, words)
+    want = sorted((f, k, o) for f, d in enumerate(texts) for k, w in enumerate(words.keywords) if w in d for o in occurrences(d, w))
+    assert rows_of(found) == want
+    assert len(found._jdf.queryExecution().optimizedPlan().toString()) < 100_000
+
+
+def test_a_large_file(spark):
+    """200 MB in one file: hashed and cut a segment at a time, and found again."""
+    line = F.sha2(F.col("id").cast("string"), 512)
+    data = F.encode(F.concat(F.repeat(F.concat(line, F.lit("\n")), 1_600_000), F.lit("needle here")), "UTF-8")
+    files = corpus.as_files(spark.range(1), F.col("id"), data)
+    store = ingest(files, lambda f: chunking.chunk_content_defined(f, 8192))
+    stats = measures.dedup_stats(store).first()
+    assert stats.logical == 1_600_000 * 129 + 11 and stats.ratio < 0.05
+    assert rows_of(two_pass_search(store, Dictionary.of("\nneedle h"))) == [(0, 0, 1_600_000 * 129 - 1)]
+
+
+def test_segments_change_no_cut(spark, monkeypatch):
+    rng = random.Random(13)
+    data = bytes(rng.randrange(256) for _ in range(30_000))
+    whole = chunking.segments(data, lambda code: (chunking.gear(code) < 1 << 23).nonzero()[0], 31).tolist()
+    monkeypatch.setattr(chunking, "SEGMENT", 997)
+    assert chunking.segments(data, lambda code: (chunking.gear(code) < 1 << 23).nonzero()[0], 31).tolist() == whole and len(whole) > 20
+
+
+def test_batches_of_bytes():
+    import pyarrow as pa
+
+    from twinscan.functions.batches import by_bytes
+
+    rows = [b"x" * n for n in (5, 0, 7, 30, 2, 2, 2, 11)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(8)), pa.array(rows)], ["i", "d"])
+    parts = list(by_bytes([batch.slice(1), batch.slice(0, 0)], 1, 10))
+    assert [b.column(1).to_pylist() for b in parts] == [rows[1:3], rows[3:4], rows[4:7], rows[7:]]
+
+
+def test_sinks(spark, tmp_path):
+    from twinscan.sources import sinks
+
+    rows = spark.createDataFrame([(0, 1, 'a "quoted", word', 5, "exact"), (1, 2, "line\nend", 7, "seam")], "backup_id long, file_id long, kw string, offset long, via string")
+    for fmt in ("parquet", "orc", "json"):
+        sinks.write_matches(rows, str(tmp_path / fmt), fmt)
+        assert sorted(map(tuple, sinks.read_matches(spark, str(tmp_path / fmt), fmt).select(*rows.columns).collect())) == sorted(map(tuple, rows.collect()))
+    sinks.write_matches(rows, None, "noop")
+    with pytest.raises(ValueError):
+        sinks.write_matches(rows, str(tmp_path / "x"), "docx")
+
+
+def test_overhead_is_measured_without_input(spark, sf_dir):
+    from twinscan.plans import queries as q
+
+    got = measures.processing_overhead(q.document_store(spark, sf_dir, 1024), Dictionary.of("thatin", "que"), samples=2, size=100_000, runs=3)
+    assert got["plain"] > 0 and got["with_partials"] > 0 and got["mb"] > 0.19
+
+
+def test_shared_folder(spark):
+    """Outside a local session a checkpoint folder has to be named; what a session wrote can be deleted."""
+    from twinscan.plans import lineage
+
+    class Far:
+        class sparkContext:  # noqa: N801
+            master = "spark://host:7077"
+
+            class _jsc:  # noqa: N801
+                @staticmethod
+                def sc():
+                    return type("C", (), {"getCheckpointDir": staticmethod(lambda: type("D", (), {"isEmpty": staticmethod(lambda: True)}))})
+
+            @staticmethod
+            def getConf():
+                return {}
+
+    with pytest.raises(RuntimeError):
+        lineage.shared_folder(Far)
+    assert lineage.staged(spark.range(3)).count() == 3
+
+
+def test_running_totals(spark):
+    rows = spark.createDataFrame([(i * 7 % 101, i % 5) for i in range(101)], "k long, v long")
+    want = sorted(map(tuple, running_totals(rows, ["k"], {"a": "v", "n": F.lit(1)}, 1000).collect()))
+    got = sorted(map(tuple, running_totals(rows, ["k"], {"a": "v", "n": F.lit(1)}).collect()))
+    assert got == want and [r[3] for r in got] == list(range(101))

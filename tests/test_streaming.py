@@ -18,7 +18,7 @@ def test_incremental_scan(spark, tmp_path):
     run()
     store.chunks.select("fp", "data").write.mode("append").parquet(chunks)  # half of them again
     run()
-    records = incremental.stream_records(spark, out, words)
+    records = incremental.stream_records(spark, out)
     want = sorted((f, k, o) for f, d in enumerate(datas) for k, w in enumerate(words.keywords) for o in occurrences(d, w))
     assert rows_of(incremental.attribute_new(store, records, words, store.recipes)) == want
 

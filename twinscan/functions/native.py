@@ -47,11 +47,11 @@ def ladder(data: Column, word: bytes, at_end: bool) -> Column:
 
 
 def records(data: Column, dictionary: Dictionary) -> Column:
-    """``array<struct<kw_id, lpre, lsuf, offs>>`` of the non-empty records."""
+    """``array<struct<kw_id, n, lpre, lsuf, offs>>`` of the non-empty records."""
     if sum(2 * len(k) for k in dictionary.keywords) > MAX_COMPARISONS:
         raise ValueError("too many comparisons for the find engine; take the automaton")
     each = [
-        F.struct(F.lit(i).alias("kw_id"), ladder(data, k, True).alias("lpre"), ladder(data, k, False).alias("lsuf"), offsets(data, k).alias("offs"))
+        F.struct(F.lit(i).alias("kw_id"), F.lit(len(k)).alias("n"), ladder(data, k, True).alias("lpre"), ladder(data, k, False).alias("lsuf"), offsets(data, k).alias("offs"))
         for i, k in enumerate(dictionary.keywords)
     ]
     return F.filter(F.array(*each), lambda r: (r["lpre"] > 0) | (r["lsuf"] > 0) | (F.size(r["offs"]) > 0))

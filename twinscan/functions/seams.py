@@ -6,15 +6,24 @@ occurrence at offset o uses the last ``i - o`` bytes of the prefix, which must b
 a prefix of the keyword, so a border of the first i bytes or all of them; the
 rest must be a suffix of length ``n - i + o`` at the start of the j bytes.  Both
 are read off border tables, so that a keyword costs its non-empty cells only.
+
+A keyword of one repeated byte has about n^3 / 6 offsets in its cells.  They are
+counted first, in linear time; beyond ``SEAM_OFFSETS`` no table is made, and the
+cells that neighbouring chunks ask for are computed one by one.
 """
 
 from __future__ import annotations
 
+from collections import OrderedDict
+
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from .dictionary import Dictionary
 
+#: Offsets that a table may hold; it is on the driver and broadcast.
+SEAM_OFFSETS = 1 << 20
+
 
 def borders(word: bytes) -> list[int]:
     """borders(w)[i]: the longest proper border of the first i bytes."""
@@ -52,7 +61,58 @@ def cells(word: bytes) -> dict[tuple[int, int], list[int]]:
     return {c: sorted(o) for c, o in found.items()}
 
 
+def offsets_in_cells(word: bytes) -> int:
+    """How many offsets the cells of a keyword hold, without listing them."""
+    n = len(word)
+    ahead, back = borders(word), borders(word[::-1])
+    longer = [1] * n  # suffixes that begin with one of a length
+    for j in range(n - 1, 0, -1):
+        longer[back[j]] += longer[j]
+    ending = [0] * n  # offsets over the prefixes that end with one of a length
+    for i in range(1, n):
+        ending[i] = longer[n - i] + ending[ahead[i]]
+    return sum(ending)
+
+
+def seam_size(dictionary: Dictionary, stop: int = SEAM_OFFSETS) -> int:
+    """Offsets in all cells of a dictionary; counting ends beyond ``stop``."""
+    total = 0
+    for word in dictionary.keywords:
+        total += offsets_in_cells(word)
+        if total > stop:
+            break
+    return total
+
+
+class Cells:
+    """Single cells on demand; border tables of the keywords used last are kept."""
+
+    KEPT = 1024
+
+    def __init__(self, keywords: tuple[bytes, ...]):
+        self.keywords = keywords
+        self.chains: OrderedDict[int, tuple[list[int], list[int]]] = OrderedDict()
+
+    def borders(self, kw: int) -> tuple[list[int], list[int]]:
+        if kw in self.chains:
+            self.chains.move_to_end(kw)
+        else:
+            word = self.keywords[kw]
+            self.chains[kw] = (borders(word), borders(word[::-1]))
+            if len(self.chains) > self.KEPT:
+                self.chains.popitem(last=False)
+        return self.chains[kw]
+
+    def get(self, kw: int, i: int, j: int) -> list[int]:
+        ahead, back = self.borders(kw)
+        n = len(self.keywords[kw])
+        suffixes = set(prefix_chain(back, j))
+        return sorted(i - a for a in prefix_chain(ahead, i) if n - a in suffixes)
+
+
 def seam_rows(dictionary: Dictionary) -> list[tuple[int, int, int, list[int]]]:
+    if seam_size(dictionary) > SEAM_OFFSETS:
+        raise ValueError(f"the cells hold more than {SEAM_OFFSETS} offsets; a search computes them as they are asked for")
     return [(k, i, j, o) for k, w in enumerate(dictionary.keywords) for (i, j), o in sorted(cells(w).items())]
 
 

@@ -1,15 +1,20 @@
 """The attribution pass: from records and recipes to ``matches``, without the data.
 
-Four disjoint branches.  Exact hits lie within a chunk.  Seams join a suffix at
-the start of chunk i with a regular record of chunk i - 1.  Edges are the rare
-rows with a partial of at least ``n - tiny`` bytes whose other side can only be
-in the edge store; they are filtered before that join.  A (chunk, keyword) is in
-chunk_hits or in edge_hits, never in both, so no anti join is needed.
+Recipes are joined once with the records of their own chunk and once with the
+prefixes of the chunk before.  What a row can give is then an array of attempts:
+its exact hits; a seam, where a suffix meets a regular record of chunk i - 1; an
+edge, where a partial of at least ``n - tiny`` bytes lacks what only the edge
+store can have.  A (chunk, keyword) is in chunk_hits or in edge_hits, never in
+both, so no anti join is needed and the attempts are disjoint.
+
+Records that were counted and are few are broadcast, and everything is one pass
+over the recipes.  Others are shuffled by fingerprint; rows with hits are then
+written out once, and the edge store is asked for the few that attempt an edge.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -17,13 +22,15 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.dictionary import Dictionary
-from ..functions.seams import as_table, borders, cells, prefix_chain, seam_rows
+from ..functions.seams import SEAM_OFFSETS, Cells, as_table, prefix_chain, seam_rows, seam_size
+from ..plans.lineage import materialise
 from ..sources.store import DedupStore
 from .scan import Records
 
-#: Rows of a seam table that are broadcast; larger ones are shuffled.
-SEAM_ROWS = 200_000
+#: Attempted edges that are broadcast to the edge store; more are shuffled.
+ATTEMPTS = 200_000
 COLUMNS = ["backup_id", "file_id", "kw_id", "offset", "via"]
+FILE = ["backup_id", "file_id"]
 
 
 def select_recipes(store: DedupStore, where: Column | str | None = None, labels: DataFrame | None = None) -> DataFrame:
@@ -33,40 +40,73 @@ def select_recipes(store: DedupStore, where: Column | str | None = None, labels:
     files = store.files if where is None else store.files.where(where)
     if labels is not None:
         files = files.join(labels.select("file_id"), "file_id", "left_semi")
-    return store.recipes.join(files.select("backup_id", "file_id"), ["backup_id", "file_id"], "left_semi")
+    return store.recipes.join(files.select(*FILE), FILE, "left_semi")
 
 
-def _seams(store: DedupStore, dictionary: Dictionary) -> DataFrame:
-    rows = seam_rows(dictionary)
-    table = as_table(store.recipes.sparkSession, rows)
-    return F.broadcast(table) if len(rows) <= SEAM_ROWS else table
-
-
-def _matches(df: DataFrame, offset: Column, via: str) -> DataFrame:
-    return df.select("backup_id", "file_id", "kw_id", offset.cast("long").alias("offset"), F.lit(via).alias("via"))
+def _matches(df: DataFrame, offset: Column, via: Column | str) -> DataFrame:
+    via = F.lit(via) if isinstance(via, str) else via
+    return df.select(*FILE, "kw_id", offset.cast("long").alias("offset"), via.alias("via"))
 
 
 def with_hits(recipes: DataFrame, records: Records) -> DataFrame:
     return recipes.join(records.side(records.chunk_hits), "fp")
 
 
-def exact(hits: DataFrame, records: Records) -> DataFrame:
-    one = hits.where("n_exact = 1")
-    many = hits.where("n_exact > 1").select("backup_id", "file_id", "start", "fp", "kw_id")
-    many = many.join(records.side(records.hit_lists), ["fp", "kw_id"]).withColumn("off", F.explode("offs"))
-    return _matches(one, F.col("start") + F.col("first_off"), "exact").unionByName(_matches(many, F.col("start") + F.col("off"), "exact"))
+def regular_records(records: Records, lists: str = "inline") -> DataFrame:
+    """``(fp, kw_id, n, lpre, lsuf, offs)``; ``separate`` puts the offsets together from the location lists."""
+    if lists not in ("inline", "separate"):
+        raise ValueError("lists is inline or separate")
+    if lists == "inline" and records.regular is not None:
+        return records.regular
+    rows = records.chunk_hits.join(records.side(records.hit_lists), ["fp", "kw_id"], "left")
+    offs = F.when(F.col("n_exact") > 1, F.col("offs")).when(F.col("n_exact") == 1, F.array("first_off")).otherwise(F.array().cast("array<int>"))
+    return rows.select("fp", "kw_id", "n", "lpre", "lsuf", offs.alias("offs"))
+
+
+def exact(recipes: DataFrame, records: Records, lists: str = "inline") -> DataFrame:
+    own = regular_records(records, lists).where(F.size("offs") > 0).select("fp", "kw_id", "offs")
+    rows = recipes.select(*FILE, "start", "fp").join(records.side(own), "fp")
+    return _matches(rows.withColumn("o", F.explode("offs")), F.col("start") + F.col("o"), "exact")
+
+
+def with_cells(pairs: DataFrame, dictionary: Dictionary) -> DataFrame:
+    """``pairs(..., kw_id, lpre, lsuf, offs)`` with the offsets of the seam cells where ``offs`` is null.
+
+    The table of all cells is broadcast if it holds few offsets, which are counted
+    before it is made; otherwise each cell that is asked for is computed.
+    """
+    if seam_size(dictionary) <= SEAM_OFFSETS:
+        table = as_table(pairs.sparkSession, seam_rows(dictionary)).withColumnRenamed("offs", "cell")
+        found = pairs.join(F.broadcast(table), ["kw_id", "lpre", "lsuf"], "left")
+        return found.withColumn("offs", F.coalesce("offs", "cell")).drop("cell")
+
+    def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cells = Cells(dictionary.keywords)
+        for b in batches:
+            for s in range(0, b.num_rows, 4096):
+                part = b.slice(s, 4096)
+                kw, i, j, offs = (part.column(c).to_pylist() for c in ("kw_id", "lpre", "lsuf", "offs"))
+                made = [cells.get(*cell) if o is None else o for *cell, o in zip(kw, i, j, offs)]
+                at = part.schema.get_field_index("offs")
+                yield part.set_column(at, part.schema.field(at), pa.array(made, pa.list_(pa.int32())))
+
+    return pairs.mapInArrow(fill, pairs.schema)
 
 
-def _at_seam(pairs: DataFrame, seams: DataFrame, via: str, start: Column) -> DataFrame:
-    found = pairs.join(seams, ["kw_id", "lpre", "lsuf"]).withColumn("o", F.explode("offs"))
-    return _matches(found, start - F.col("lpre") + F.col("o"), via)
+def _found(pairs: DataFrame, dictionary: Dictionary) -> DataFrame:
+    """Matches of ``pairs(backup_id, file_id, kw_id, base, lpre, lsuf, offs, via)``."""
+    return _matches(with_cells(pairs, dictionary).withColumn("o", F.explode("offs")), F.col("base") + F.col("o"), F.col("via"))
 
 
 def seam_attempts(hits: DataFrame, records: Records) -> DataFrame:
-    """Adjacent (prefix, suffix) pairs of regular records: ``(backup_id, file_id, kw_id, start, lpre, lsuf)``."""
-    now = hits.where("lsuf > 0 and prev_fp is not null").select("backup_id", "file_id", "start", "kw_id", "lsuf", F.col("prev_fp").alias("fp"))
+    """Adjacent (prefix, suffix) pairs of regular records: ``(backup_id, file_id, kw_id, base, lpre, lsuf)``."""
+    now = hits.where("lsuf > 0 and prev_fp is not null").select(*FILE, "start", "kw_id", "lsuf", F.col("prev_fp").alias("fp"))
     before = records.chunk_hits.where("lpre > 0").select("fp", "kw_id", "lpre")
-    return now.join(records.side(before), ["fp", "kw_id"])
+    return now.join(records.side(before), ["fp", "kw_id"]).withColumn("base", F.col("start") - F.col("lpre"))
+
+
+def _pairs(df: DataFrame, via: str) -> DataFrame:
+    return df.select(*FILE, "kw_id", "base", "lpre", "lsuf", F.lit(None).cast("array<int>").alias("offs"), F.lit(via).alias("via"))
 
 
 def seams_by_window(hits: DataFrame) -> DataFrame:
@@ -74,34 +114,43 @@ def seams_by_window(hits: DataFrame) -> DataFrame:
     own = W.partitionBy("backup_id", "file_id", "kw_id").orderBy("seq")
     rows = hits.withColumn("before", F.lag("seq").over(own)).withColumn("p", F.lag("lpre").over(own))
     rows = rows.where("before = seq - 1 and p > 0 and lsuf > 0")
-    return rows.select("fp", "kw_id", "backup_id", "file_id", "start", "lsuf", F.col("p").alias("lpre"))
+    return rows.select(*FILE, "kw_id", (F.col("start") - F.col("p")).alias("base"), F.col("p").alias("lpre"), "lsuf")
 
 
-def seams_by_pairs(recipes: DataFrame, records: Records, seams: DataFrame) -> DataFrame:
+def seams_by_pairs(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataFrame:
     """Each distinct pair of neighbours is evaluated once, then joined back to the recipes."""
     pairs = recipes.where("prev_fp is not null").select("prev_fp", "fp").distinct()
     now = pairs.join(records.side(records.chunk_hits.where("lsuf > 0").select("fp", "kw_id", "lsuf")), "fp")
     before = records.chunk_hits.where("lpre > 0").select(F.col("fp").alias("prev_fp"), "kw_id", "lpre")
-    found = now.join(records.side(before), ["prev_fp", "kw_id"]).join(seams, ["kw_id", "lpre", "lsuf"])
-    found = found.select("prev_fp", "fp", "kw_id", "lpre", F.explode("offs").alias("o"))
-    rows = recipes.select("backup_id", "file_id", "start", "prev_fp", "fp").join(found, ["prev_fp", "fp"])
+    found = now.join(records.side(before), ["prev_fp", "kw_id"]).withColumn("offs", F.lit(None).cast("array<int>"))
+    found = with_cells(found, dictionary).select("prev_fp", "fp", "kw_id", "lpre", F.explode("offs").alias("o"))
+    rows = recipes.select(*FILE, "start", "prev_fp", "fp").join(found, ["prev_fp", "fp"])
     return _matches(rows, F.col("start") - F.col("lpre") + F.col("o"), "seam")
 
 
-def edge_attempts(hits: DataFrame, records: Records, dictionary: Dictionary, side: str) -> DataFrame:
-    """Rows that consult the edge store, before the join: ``fp`` is the neighbour's."""
-    n = F.get(F.array(*(F.lit(len(k)) for k in dictionary.keywords)), F.col("kw_id"))
+def _may_edge(side: str, tiny: int) -> Column:
+    own, other = ("lsuf", "prev_fp") if side == "left" else ("lpre", "next_fp")
+    return (F.col(own) >= F.col("n") - tiny) & (F.col(own) > 0) & F.col(other).isNotNull() & (F.col("n") > 2 * tiny)
+
+
+def edge_attempts(hits: DataFrame, records: Records, side: str) -> DataFrame:
+    """Rows that consult the edge store, before the join: ``fp`` is the neighbour's, ``border`` where they meet."""
     own, other = ("lsuf", "prev_fp") if side == "left" else ("lpre", "next_fp")
-    rows = hits.where((F.col(own) >= n - records.tiny) & F.col(own).isNotNull() & F.col(other).isNotNull() & (n > 2 * records.tiny))
-    start = F.col("start") if side == "left" else F.col("start") + F.col("len")
-    return rows.select("backup_id", "file_id", start.alias("start"), "kw_id", own, F.col(other).alias("fp"))
+    border = F.col("start") if side == "left" else F.col("start") + F.col("len")
+    return hits.where(_may_edge(side, records.tiny)).select(*FILE, border.alias("border"), "kw_id", own, F.col(other).alias("fp"))
 
 
-def edges(hits: DataFrame, records: Records, dictionary: Dictionary, seams: DataFrame, side: str) -> DataFrame:
+def edges(hits: DataFrame, records: Records, side: str) -> DataFrame:
+    """Pairs that an edge record completes."""
     have = "lpre" if side == "left" else "lsuf"
     store = records.edge_hits.where(F.col(have) > 0).select("fp", "kw_id", have)
-    pairs = edge_attempts(hits, records, dictionary, side).join(records.side(store), ["fp", "kw_id"])
-    return _at_seam(pairs, seams, "edge", F.col("start"))
+    tried = edge_attempts(hits, records, side)
+    if records.small:
+        met = tried.join(F.broadcast(store), ["fp", "kw_id"])
+    else:
+        tried = materialise(tried)
+        met = store.join(F.broadcast(tried) if tried.count() <= ATTEMPTS else tried, ["fp", "kw_id"])
+    return _pairs(met.withColumn("base", F.col("border") - F.col("lpre")), "edge")
 
 
 def seams_by_fold(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataFrame:
@@ -112,16 +161,16 @@ def seams_by_fold(recipes: DataFrame, records: Records, dictionary: Dictionary)
     """
     parts = records.chunk_hits.where("lpre > 0 or lsuf > 0").select("fp", "kw_id", "lpre", "lsuf", F.lit(False).alias("edge"))
     parts = parts.unionByName(records.edge_hits.select("fp", "kw_id", "lpre", "lsuf", F.lit(True).alias("edge")))
-    tables = [cells(k) for k in dictionary.keywords]
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = Cells(dictionary.keywords)
         last = None  # file, keyword, seq, lpre and kind of the row before
         for b in batches:
             out = []
             for backup, file, kw, seq, start, lpre, lsuf, edge in zip(*(c.to_pylist() for c in b.columns)):
                 if last and lsuf and last[:4] == (backup, file, kw, seq - 1):
                     via = "edge" if edge or last[5] else "seam"
-                    out += [(backup, file, kw, start - last[4] + o, via) for o in tables[kw].get((last[4], lsuf), ())]
+                    out += [(backup, file, kw, start - last[4] + o, via) for o in (table.get(kw, last[4], lsuf) if last[4] else ())]
                 last = (backup, file, kw, seq, lpre, edge)
             cols = list(zip(*out)) or [()] * 5
             types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.string())
@@ -133,18 +182,15 @@ def seams_by_fold(recipes: DataFrame, records: Records, dictionary: Dictionary)
     return rows.mapInArrow(walk, "backup_id long, file_id long, kw_id int, offset long, via string")
 
 
-def spans(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataFrame:
-    """Matches over three or more chunks: an ordered walk over the relevant recipe rows of a file.
+def walk_spans(rows: DataFrame, of: Callable[[int], tuple[int, Callable, Callable]]) -> DataFrame:
+    """Matches over three or more chunks, by an ordered walk over ``rows(backup_id, file_id, kw_id, seq, start, len, lpre, lsuf, at)``.
 
-    The state is the set of keyword prefixes that end at the last chunk's end and
-    have run through whole chunks since.
+    ``of(kw_id)`` gives a keyword's length and what turns ``lpre`` and ``lsuf`` into
+    sets of lengths; ``at`` are the prefix lengths a whole chunk goes on from.  The
+    state is the set of prefixes that end at the last chunk's end and have run
+    through whole chunks since.  Only files where a keyword runs through a chunk
+    are walked.
     """
-    if records.infix is None:
-        raise ValueError("run the scan pass with spanning=True")
-    hits = records.chunk_hits.select("fp", "kw_id", "lpre", "lsuf").unionByName(records.edge_hits)
-    both = hits.join(records.infix, ["fp", "kw_id"], "full").na.fill(0, ["lpre", "lsuf"])
-    rows = recipes.select("backup_id", "file_id", "seq", "start", "len", "fp").join(both, "fp").drop("fp")
-    chains = [(len(k), borders(k), borders(k[::-1])) for k in dictionary.keywords]
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows sorted by file, keyword and seq; the state goes on from batch to batch."""
@@ -154,30 +200,94 @@ def spans(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataF
         for b in batches:
             out = []
             for backup, file, kw, seq, start, size, lpre, lsuf, at in zip(*(c.to_pylist() for c in b.columns)):
-                n, ahead, back = chains[kw]
+                n, prefixes, suffixes = of(kw)
                 if (backup, file, kw) != group or seq != last + 1:
                     live, through = set(), set()
                 group, last = (backup, file, kw), seq
                 if through and lsuf:
-                    suffixes = set(prefix_chain(back, lsuf))
-                    out += [(backup, file, kw, start - p) for p in through if n - p in suffixes]
+                    ends = suffixes(lsuf)
+                    out += [(backup, file, kw, start - p) for p in through if n - p in ends]
                 # a prefix of p bytes at the border before this chunk started p bytes earlier
                 through = {p + size for p in live | through if p in at} if at else set()
-                live = set(prefix_chain(ahead, lpre))
+                live = prefixes(lpre) if lpre else set()
             cols = list(zip(*out)) or [(), (), (), ()]
             types = (pa.int64(), pa.int64(), pa.int32(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], ["backup_id", "file_id", "kw_id", "offset"])
 
     key = ["backup_id", "file_id", "kw_id"]
     rows = rows.select(*key, "seq", "start", "len", "lpre", "lsuf", "at")
-    # only where a keyword runs through a whole chunk of the file there is anything to walk
-    rows = rows.join(rows.where("at is not null").select(*key).distinct(), key, "left_semi")
+    rows = rows.join(rows.where("size(at) > 0").select(*key).distinct(), key, "left_semi")
     rows = rows.repartition(*key).sortWithinPartitions(*key, "seq")
-    found = rows.mapInArrow(walk, "backup_id long, file_id long, kw_id int, offset long")
-    return found.withColumn("via", F.lit("span"))
+    return rows.mapInArrow(walk, "backup_id long, file_id long, kw_id int, offset long")
+
+
+def spans(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataFrame:
+    """Matches over three or more chunks."""
+    if records.infix is None:
+        raise ValueError("run the scan pass with spanning=True")
+    hits = records.chunk_hits.select("fp", "kw_id", "lpre", "lsuf").unionByName(records.edge_hits)
+    both = hits.join(records.infix, ["fp", "kw_id"], "full").na.fill(0, ["lpre", "lsuf"])
+    rows = recipes.select("backup_id", "file_id", "seq", "start", "len", "fp").join(both, "fp")
+    cells = Cells(dictionary.keywords)
+
+    def of(kw: int) -> tuple[int, Callable, Callable]:
+        ahead, back = cells.borders(kw)
+        return len(dictionary.keywords[kw]), lambda i: set(prefix_chain(ahead, i)), lambda j: set(prefix_chain(back, j))
+
+    return walk_spans(rows, of).withColumn("via", F.lit("span"))
+
+
+def _beside(rows: DataFrame, records: DataFrame, key: str, test: Column, value: str, name: str) -> DataFrame:
+    """Left-join ``value`` of a neighbour's record as ``name`` where ``test`` holds; other rows keep their own key, so none is hot."""
+    other = records.select(F.col("fp").alias("__fp"), F.col("kw_id").alias("__kw"), F.col(value).alias(name))
+    ask = F.coalesce(test, F.lit(False))
+    rows = rows.withColumn("__ask", ask).withColumn("__key", F.when(ask, F.col(key)).otherwise(F.col("fp")))
+    on = (F.col("__key") == F.col("__fp")) & (F.col("kw_id") == F.col("__kw")) & F.col("__ask")
+    return rows.join(other, on, "left").drop("__fp", "__kw", "__ask", "__key")
+
+
+def _attempts(rows: DataFrame) -> DataFrame:
+    """One row per attempt: ``(backup_id, file_id, kw_id, base, lpre, lsuf, offs, via)``."""
+    none, zero = F.lit(None).cast("array<int>"), F.lit(0)
+
+    def one(test: Column, via: str, base: Column, lpre: Column, lsuf: Column, offs: Column = none) -> Column:
+        return F.when(test, F.struct(base.alias("base"), lpre.cast("int").alias("lpre"), lsuf.cast("int").alias("lsuf"), offs.alias("offs"), F.lit(via).alias("via")))
+
+    c = F.col
+    tries = [one(F.size("offs") > 0, "exact", c("start"), zero, zero, c("offs")), one(c("ahead").isNotNull(), "seam", c("start") - c("ahead"), c("ahead"), c("lsuf"))]
+    if "edge_ahead" in rows.columns:
+        tries.append(one(c("edge_ahead").isNotNull(), "edge", c("start") - c("edge_ahead"), c("edge_ahead"), c("lsuf")))
+        tries.append(one(c("edge_behind").isNotNull(), "edge", c("start") + c("len") - c("lpre"), c("lpre"), c("edge_behind")))
+    return rows.select(*FILE, "kw_id", F.explode(F.array_compact(F.array(*tries))).alias("t")).select(*FILE, "kw_id", "t.*")
+
+
+def attempts(recipes: DataFrame, records: Records, own: DataFrame) -> DataFrame:
+    """All that recipe rows may give with the regular records ``own`` and the edge store."""
+    rows = recipes.select(*FILE, "start", "len", "fp", "prev_fp", "next_fp").join(records.side(own), "fp")
+    before = records.side(records.chunk_hits.where("lpre > 0"))
+    rows = _beside(rows, before, "prev_fp", (F.col("lsuf") > 0) & F.col("prev_fp").isNotNull(), "lpre", "ahead")
+    if not records.tiny:
+        return _attempts(rows)
+    if records.small:
+        for side, key, have, name in (("left", "prev_fp", "lpre", "edge_ahead"), ("right", "next_fp", "lsuf", "edge_behind")):
+            rows = _beside(rows, F.broadcast(records.edge_hits.where(F.col(have) > 0)), key, _may_edge(side, records.tiny), have, name)
+        return _attempts(rows)
+    rows = materialise(rows)
+    return _attempts(rows).unionByName(edges(rows, records, "left")).unionByName(edges(rows, records, "right"))
+
+
+def files_only(recipes: DataFrame, records: Records, dictionary: Dictionary, *, spanning: bool = False) -> DataFrame:
+    """``(backup_id, file_id, kw_id)``, repeated, of the files that hold a keyword.
+
+    An exact hit is enough for a row, so neither offsets nor location lists are read.
+    """
+    inside = F.when(F.col("n_exact") > 0, F.array(F.lit(0))).otherwise(F.array().cast("array<int>"))
+    own = records.chunk_hits.select("fp", "kw_id", "n", "lpre", "lsuf", inside.alias("offs"))
+    out = with_cells(attempts(recipes, records, own), dictionary).where(F.size("offs") > 0).select(*FILE, "kw_id")
+    return out.unionByName(spans(recipes, records, dictionary).select(*FILE, "kw_id")) if spanning else out
 
 
-def attribute(store: DedupStore, records: Records, dictionary: Dictionary, *, recipes: DataFrame | None = None, strategy: str = "join", spanning: bool = False) -> DataFrame:
+def attribute(store: DedupStore, records: Records, dictionary: Dictionary, *, recipes: DataFrame | None = None, strategy: str = "join", spanning: bool = False, lists: str = "inline") -> DataFrame:
     """All matches: ``(backup_id, file_id, kw_id, offset, via)``.
 
     ``strategy`` of the seams: ``join`` on the neighbour's fingerprint, ``window``
@@ -185,19 +295,17 @@ def attribute(store: DedupStore, records: Records, dictionary: Dictionary, *, re
     in order (edges too).
     """
     recipes = store.recipes if recipes is None else recipes
-    hits, table = with_hits(recipes, records), _seams(store, dictionary)
     if strategy == "join":
-        seam = _at_seam(seam_attempts(hits, records), table, "seam", F.col("start"))
-    elif strategy == "window":
-        seam = _at_seam(seams_by_window(hits), table, "seam", F.col("start"))
-    elif strategy == "pairs":
-        seam = seams_by_pairs(recipes, records, table)
-    elif strategy == "fold":
-        seam = seams_by_fold(recipes, records, dictionary)
+        out = _found(attempts(recipes, records, regular_records(records, lists)), dictionary)
+    elif strategy in ("window", "pairs", "fold"):
+        hits = with_hits(recipes, records)
+        if strategy == "window":
+            seam = _found(_pairs(seams_by_window(hits), "seam"), dictionary)
+        else:
+            seam = seams_by_pairs(recipes, records, dictionary) if strategy == "pairs" else seams_by_fold(recipes, records, dictionary)
+        out = exact(recipes, records, lists).unionByName(seam)
+        for side in ("left", "right") if records.tiny and strategy != "fold" else ():
+            out = out.unionByName(_found(edges(hits, records, side), dictionary))
     else:
         raise ValueError("strategy is join, window, pairs or fold")
-    out = exact(hits, records).unionByName(seam)
-    if records.tiny and strategy != "fold":
-        for side in ("left", "right"):
-            out = out.unionByName(edges(hits, records, dictionary, table, side))
     return out.unionByName(spans(recipes, records, dictionary)) if spanning else out

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions import native
 from ..functions.automaton import matcher
+from ..functions.batches import by_bytes
 from ..functions.dictionary import Dictionary
 from ..sources.store import DedupStore
 from .scan import choose
@@ -33,7 +34,7 @@ def _scan_pieces(pieces: DataFrame, dictionary: Dictionary, engine: str) -> Data
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = matcher(dictionary, engine == "lockstep")
-        for b in batches:
+        for b in by_bytes(batches, 4):
             backup, file, start, carry, data = (c.to_pylist() for c in b.columns)
             who, what, where = (x.tolist() for x in m.exact(data))
             kept = [(backup[i], file[i], k, start[i] - carry[i] + at) for i, k, at in zip(who, what, where) if at + sizes[k] > carry[i]]
@@ -50,11 +51,11 @@ def file_scan_search(files: DataFrame, dictionary: Dictionary, engine: str = "au
     return _scan_pieces(rows, dictionary, engine)
 
 
-def recipe_walk_search(store: DedupStore, dictionary: Dictionary, *, engine: str = "auto", carry: str = "previous", reach: int = 16, recipes: DataFrame | None = None) -> DataFrame:
+def recipe_walk_search(store: DedupStore, dictionary: Dictionary, *, engine: str = "auto", carry: str = "previous", recipes: DataFrame | None = None) -> DataFrame:
     """Fetch and scan every reference's chunk in recipe order, the end of the previous one put in front.
 
     ``previous`` carries the last n - 1 bytes of one chunk; ``full`` gathers them
-    over up to ``reach`` chunks, which finds keywords over several short ones.
+    over as many chunks as they lie in, which finds keywords over several short ones.
     """
     n = dictionary.longest
     rows = (store.recipes if recipes is None else recipes).select("backup_id", "file_id", "seq", "start", "fp").join(store.chunks.select("fp", "data"), "fp")
@@ -64,9 +65,13 @@ def recipe_walk_search(store: DedupStore, dictionary: Dictionary, *, engine: str
     if carry == "previous":
         before = F.coalesce(F.lag("tail").over(own), F.lit(bytearray()))
     elif carry == "full":
-        many = F.collect_list("tail").over(own.rowsBetween(-reach, -1))
-        whole = F.aggregate(many, F.lit(bytearray()), lambda acc, x: F.concat(acc, x))
-        before = F.when(F.octet_length(whole) > n - 1, F.substring(whole, -(n - 1), n - 1)).otherwise(whole) if n > 1 else F.lit(bytearray())
+        # the last n - 1 bytes at a chunk's end lie in the chunks that end at most n - 2 bytes before
+        rows = rows.withColumn("end", F.col("start") + F.octet_length("data"))
+        near = W.partitionBy("backup_id", "file_id").orderBy("end").rangeBetween(-max(0, n - 2), 0)
+        whole = F.aggregate(F.collect_list("tail").over(near), F.lit(bytearray()), lambda acc, x: F.concat(acc, x))
+        last = F.when(F.octet_length(whole) > n - 1, F.substring(whole, -(n - 1), n - 1)).otherwise(whole) if n > 1 else F.lit(bytearray())
+        before = F.coalesce(F.lag("upto").over(own), F.lit(bytearray()))
+        rows = rows.withColumn("upto", last)
     else:
         raise ValueError("carry is previous or full")
     rows = rows.withColumn("before", before)
@@ -83,3 +88,14 @@ def index_search(index: DataFrame, dictionary: Dictionary) -> DataFrame:
     """``(backup_id, file_id, kw_id, n)``: whole tokens only, which is the index's limit."""
     words = dictionary.table(index.sparkSession).select("kw_id", F.decode("kw", "ISO-8859-1").alias("token"))
     return index.join(F.broadcast(words), "token").select("backup_id", "file_id", "kw_id", "n")
+
+
+def brute_force(files: DataFrame, keywords: DataFrame, column: str = "kw") -> DataFrame:
+    """``(backup_id, file_id, kw)``: which file holds which of few keywords, by a nested loop over both.
+
+    The keywords are broadcast, so their bytes are bounded like a dictionary's;
+    for tests and small tables.
+    """
+    words = Dictionary.from_df(keywords, column).table(files.sparkSession).select("kw")
+    rows = files.select("backup_id", "file_id", "data")
+    return rows.join(F.broadcast(words), F.contains("data", "kw")).select("backup_id", "file_id", "kw")

@@ -1,7 +1,12 @@
-"""Cutting files into chunks: ``(backup_id, file_id, seq, start, len, data)``."""
+"""Cutting files into chunks: ``(backup_id, file_id, seq, start, len, data, fp, prev_fp, next_fp)``.
+
+A file is one row, so its chunks know their neighbours' fingerprints as they are
+cut: recipes need neither a sort nor a window afterwards.
+"""
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -9,9 +14,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.batches import STEP_BYTES, by_bytes
+
 SCHEMA = "backup_id long, file_id long, seq long, start long, len int, data binary"
+CUT = SCHEMA + ", fp binary, prev_fp binary, next_fp binary"
 #: Offsets within a chunk fit two bytes.
 LONGEST_CHUNK = 65_535
+#: Bytes of a file that are hashed or searched for separators at once.
+SEGMENT = 8 << 20
 
 
 def fingerprint(data: Column) -> Column:
@@ -19,37 +29,66 @@ def fingerprint(data: Column) -> Column:
     return F.unhex(F.sha1(data))
 
 
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body(value)`` with ``value`` computed once per row."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def chunk_fixed(files: DataFrame, size: int) -> DataFrame:
     """Pieces of ``size`` bytes, the last one shorter; an empty file has none."""
     pieces = F.transform(
         F.sequence(F.lit(0), F.ceil(F.octet_length("data") / size).cast("int") - 1), lambda i: F.substring("data", i * size + 1, F.lit(size))
     )
-    rows = files.where(F.octet_length("data") > 0).select("backup_id", "file_id", F.posexplode(pieces).alias("seq", "data"))
-    return rows.select(
-        "backup_id", "file_id", F.col("seq").cast("long").alias("seq"), (F.col("seq").cast("long") * size).alias("start"), F.octet_length("data").alias("len"), "data"
-    )
+
+    def named(p: Column, f: Column) -> Column:
+        beside = lambda x, i: F.struct(x.alias("data"), F.get(f, i).alias("fp"), F.get(f, i - 1).alias("prev_fp"), F.get(f, i + 1).alias("next_fp"))
+        return F.transform(p, beside)
+
+    cut = _let(pieces, lambda p: _let(F.transform(p, fingerprint), lambda f: named(p, f)))
+    rows = files.where(F.octet_length("data") > 0).select("backup_id", "file_id", F.posexplode(cut).alias("seq", "c"))
+    place = F.col("seq").cast("long")
+    return rows.select("backup_id", "file_id", place.alias("seq"), (place * size).alias("start"), F.octet_length("c.data").alias("len"), "c.data", "c.fp", "c.prev_fp", "c.next_fp")
 
 
 def _cut(files: DataFrame, cuts: Callable[[bytes], np.ndarray]) -> DataFrame:
+    def pieces(backup: int, file: int, raw: bytes) -> Iterator[pa.RecordBatch]:
+        ends = cuts(raw)
+        starts = np.concatenate(([0], ends[:-1]))
+        before, s = None, 0
+        while s < len(ends):
+            e = max(s + 1, int(np.searchsorted(ends, starts[s] + STEP_BYTES, side="right")))
+            data = [raw[i:j] for i, j in zip(starts[s:e], ends[s:e])]
+            own = [hashlib.sha1(d).digest() for d in data]
+            behind = [hashlib.sha1(raw[starts[e] : ends[e]]).digest()] if e < len(ends) else [None]
+            n = e - s
+            yield pa.RecordBatch.from_arrays(
+                [
+                    pa.array([backup] * n, pa.int64()), pa.array([file] * n, pa.int64()), pa.array(np.arange(s, e)), pa.array(starts[s:e].astype(np.int64)),
+                    pa.array((ends[s:e] - starts[s:e]).astype(np.int32)), pa.array(data, pa.binary()), pa.array(own, pa.binary()),
+                    pa.array([before, *own[:-1]], pa.binary()), pa.array([*own[1:], *behind], pa.binary()),
+                ],
+                ["backup_id", "file_id", "seq", "start", "len", "data", "fp", "prev_fp", "next_fp"],
+            )
+            before, s = own[-1], e
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in by_bytes(batches, 2):
             for backup, file, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2)):
                 raw = data.as_py()
-                if not raw:
-                    continue
-                ends = cuts(raw)
-                starts = np.concatenate(([0], ends[:-1]))
-                for s in range(0, len(ends), 4096):  # a few MB at a time
-                    a, z = starts[s : s + 4096], ends[s : s + 4096]
-                    yield pa.RecordBatch.from_arrays(
-                        [
-                            pa.array([backup] * len(a), pa.int64()), pa.array([file] * len(a), pa.int64()), pa.array(np.arange(s, s + len(a))),
-                            pa.array(a.astype(np.int64)), pa.array((z - a).astype(np.int32)), pa.array([raw[i:j] for i, j in zip(a, z)], pa.binary()),
-                        ],
-                        ["backup_id", "file_id", "seq", "start", "len", "data"],
-                    )
-
-    return files.select("backup_id", "file_id", "data").mapInArrow(run, SCHEMA)
+                if raw:
+                    yield from pieces(backup, file, raw)
+
+    return files.select("backup_id", "file_id", "data").mapInArrow(run, CUT)
+
+
+def segments(raw: bytes, find: Callable[[np.ndarray], np.ndarray], overlap: int) -> np.ndarray:
+    """Places that ``find`` gives over a file, a segment at a time; ``overlap`` bytes before a segment are seen again."""
+    code, out = np.frombuffer(raw, np.uint8), []
+    for s in range(0, len(code), SEGMENT):
+        a = max(0, s - overlap)
+        at = find(code[a : s + SEGMENT]) + a
+        out.append(at[at >= s])
+    return np.concatenate(out)
 
 
 def bounded(candidates: np.ndarray, total: int, least: int, most: int) -> np.ndarray:
@@ -66,9 +105,9 @@ def bounded(candidates: np.ndarray, total: int, least: int, most: int) -> np.nda
 _GEAR = np.random.default_rng(20).integers(0, 1 << 32, 256, dtype=np.uint32)
 
 
-def gear(raw: bytes) -> np.ndarray:
+def gear(code: np.ndarray) -> np.ndarray:
     """Rolling hash of the last 32 bytes at each place, by doubling the window five times."""
-    h = _GEAR[np.frombuffer(raw, np.uint8)].copy()
+    h = _GEAR[code]
     for k in range(5):
         w = 1 << k
         if len(h) > w:
@@ -80,11 +119,13 @@ def chunk_content_defined(files: DataFrame, average: int, least: int | None = No
     """Content-defined chunks: cut where the rolling hash hits one value in ``average``."""
     least, most = least or average // 4, min(most or average * 4, LONGEST_CHUNK)
     limit = np.uint32((1 << 32) // max(1, average - least))
-    return _cut(files, lambda raw: bounded(np.flatnonzero(gear(raw) < limit) + 1, len(raw), least, most))
+    places = lambda raw: segments(raw, lambda code: np.flatnonzero(gear(code) < limit), 31) + 1
+    return _cut(files, lambda raw: bounded(places(raw), len(raw), least, most))
 
 
 def chunk_delimited(files: DataFrame, separator: bytes = b"\n") -> DataFrame:
     """Chunks end behind each one-byte separator; longer ones are cut at ``LONGEST_CHUNK``."""
     if len(separator) != 1:
         raise ValueError("the separator is one byte")
-    return _cut(files, lambda raw: bounded(np.flatnonzero(np.frombuffer(raw, np.uint8) == separator[0]) + 1, len(raw), 1, LONGEST_CHUNK))
+    places = lambda raw: segments(raw, lambda code: np.flatnonzero(code == separator[0]), 0) + 1
+    return _cut(files, lambda raw: bounded(places(raw), len(raw), 1, LONGEST_CHUNK))

@@ -97,27 +97,27 @@ def record_counts(records: Records) -> DataFrame:
     return out
 
 
+def record_fields(records: Records) -> DataFrame:
+    """``(kind, fp, kw_id, bytes)``: the bytes of each record's own fields, without fingerprint and keyword id."""
+    lists = F.size("offs") * OFFSET + F.when(F.size("offs") > MANY, OFFSET).otherwise(0)
+    fields = {"chunk_hits": F.lit(RECORD - FP), "hit_lists": lists, "edge_hits": F.lit(FLAGS if records.tiny <= 1 else FLAGS + LENGTH)}
+    out = None
+    for kind, own in fields.items():
+        one = getattr(records, kind).select(F.lit(kind).alias("kind"), "fp", "kw_id", own.cast("int").alias("bytes"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def record_bytes(records: Records, single: bool = True) -> DataFrame:
     """``(kind, bytes)`` by the record model: fixed 26 bytes; 20 + 2 per offset (2 more from 255 on); 20 + 1.
 
     With several keywords (``single`` false) a chunk has one fingerprint and a
     keyword id of two bytes in front of each keyword's fields.
     """
-    fields = {
-        "chunk_hits": F.lit(RECORD - FP),
-        "hit_lists": F.size("offs") * OFFSET + F.when(F.size("offs") > MANY, OFFSET).otherwise(0) if "offs" in records.hit_lists.columns else F.lit(0),
-        "edge_hits": F.lit(FLAGS if records.tiny <= 1 else FLAGS + LENGTH),
-    }
-    out = None
-    for kind, own in fields.items():
-        df = getattr(records, kind)
-        if single:
-            one = df.agg(F.coalesce(F.sum(own + FP), F.lit(0)).alias("bytes"))
-        else:
-            one = df.groupBy("fp").agg(F.sum(own + KEYWORD).alias("b")).agg(F.coalesce(F.sum(F.col("b") + FP), F.lit(0)).alias("bytes"))
-        one = one.select(F.lit(kind).alias("kind"), F.col("bytes").cast("long").alias("bytes"))
-        out = one if out is None else out.unionByName(one)
-    return out
+    kinds = records.chunk_hits.sparkSession.createDataFrame([(k,) for k in ("chunk_hits", "hit_lists", "edge_hits")], "kind string")
+    keys = F.count("*") * FP if single else F.count_distinct("fp") * FP + F.count("*") * KEYWORD
+    made = record_fields(records).groupBy("kind").agg((F.sum("bytes") + keys).cast("long").alias("bytes"))
+    return kinds.join(F.broadcast(made), "kind", "left").na.fill(0)  # three rows
 
 
 def store_shares(records: Records, single: bool = True) -> DataFrame:
@@ -137,7 +137,9 @@ def count_matches(store: DedupStore, records: Records, dictionary: Dictionary) -
     """``(kw_id, exact, split)`` without listing the exact ones."""
     hits = attribution.with_hits(store.recipes, records)
     inside = hits.groupBy("kw_id").agg(F.sum("n_exact").alias("exact"))
-    split = attribution.attribute(store, records, dictionary).where("via <> 'exact'").groupBy("kw_id").agg(F.count("*").alias("split"))
+    own = records.chunk_hits.select("fp", "kw_id", "n", "lpre", "lsuf", F.array().cast("array<int>").alias("offs"))
+    split = attribution.with_cells(attribution.attempts(store.recipes, records, own), dictionary).where(F.size("offs") > 0)
+    split = split.groupBy("kw_id").agg(F.sum(F.size("offs")).cast("long").alias("split"))
     out = inside.join(split, "kw_id", "full").select("kw_id", F.coalesce("exact", F.lit(0)).alias("exact"), F.coalesce("split", F.lit(0)).alias("split"))
     return out.where("exact + split > 0")
 
@@ -154,25 +156,37 @@ def best_effort_recall(matches: DataFrame) -> DataFrame:
     return out.select("results", (F.col("results") - F.col("split")).alias("found"), F.round(1 - F.col("split") / F.col("results"), 6).alias("recall"))
 
 
-def edge_access_stats(store: DedupStore, records: Records, dictionary: Dictionary) -> DataFrame:
-    """``(records, accesses, hits, rate)`` of the edge store."""
+def edge_accesses_by_word(store: DedupStore, records: Records) -> DataFrame:
+    """``(kw_id, records, accesses, hits)`` of the edge store."""
     hits = attribution.with_hits(store.recipes, records)
-    tried = None
+    out = records.edge_hits.select("kw_id", F.lit(1).alias("record"), F.lit(0).alias("asked"), F.lit(None).cast("int").alias("hit"))
     for side, have in (("left", "lpre"), ("right", "lsuf")):
-        own = attribution.edge_attempts(hits, records, dictionary, side).select("fp", "kw_id")
-        have = records.edge_hits.where(F.col(have) > 0).select("fp", "kw_id", F.lit(1).alias("hit"))
-        one = own.join(have, ["fp", "kw_id"], "left").select("hit")
-        tried = one if tried is None else tried.unionByName(one)
-    out = tried.agg(F.count("*").alias("accesses"), F.count("hit").alias("hits"))
-    return out.crossJoin(records.edge_hits.agg(F.count("*").alias("records"))).select("records", "accesses", "hits", F.round(F.col("hits") / F.col("accesses"), 6).alias("rate"))
+        own = attribution.edge_attempts(hits, records, side).select("fp", "kw_id")
+        there = records.edge_hits.where(F.col(have) > 0).select("fp", "kw_id", F.lit(1).alias("hit"))
+        one = own.join(records.side(there), ["fp", "kw_id"], "left")
+        out = out.unionByName(one.select("kw_id", F.lit(0).alias("record"), F.lit(1).alias("asked"), "hit"))
+    return out.groupBy("kw_id").agg(F.sum("record").alias("records"), F.sum("asked").alias("accesses"), F.count("hit").alias("hits"))
 
 
-def seam_success_rate(store: DedupStore, records: Records, dictionary: Dictionary) -> DataFrame:
-    """``(attempts, successes, rate)`` of joining neighbouring partials of regular records."""
+def edge_access_stats(store: DedupStore, records: Records) -> DataFrame:
+    """``(records, accesses, hits, rate)`` of the edge store."""
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).alias(c)
+    out = edge_accesses_by_word(store, records).agg(total("records"), total("accesses"), total("hits"))
+    return out.withColumn("rate", F.round(F.col("hits") / F.nullif("accesses", F.lit(0)), 6))
+
+
+def seam_attempts_by_word(store: DedupStore, records: Records, dictionary: Dictionary) -> DataFrame:
+    """``(kw_id, attempts, successes)`` of joining neighbouring partials of regular records."""
     tried = attribution.seam_attempts(attribution.with_hits(store.recipes, records), records)
-    table = attribution._seams(store, dictionary).select("kw_id", "lpre", "lsuf", F.lit(1).alias("ok"))
-    out = tried.join(table, ["kw_id", "lpre", "lsuf"], "left").agg(F.count("*").alias("attempts"), F.count("ok").alias("successes"))
-    return out.withColumn("rate", F.round(F.col("successes") / F.col("attempts"), 6))
+    tried = attribution.with_cells(tried.select("kw_id", "lpre", "lsuf", F.lit(None).cast("array<int>").alias("offs")), dictionary)
+    return tried.groupBy("kw_id").agg(F.count("*").alias("attempts"), F.count_if(F.size("offs") > 0).alias("successes"))
+
+
+def seam_success_rate(store: DedupStore, records: Records, dictionary: Dictionary) -> DataFrame:
+    """``(attempts, successes, rate)``"""
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).alias(c)
+    out = seam_attempts_by_word(store, records, dictionary).agg(total("attempts"), total("successes"))
+    return out.withColumn("rate", F.round(F.col("successes") / F.nullif("attempts", F.lit(0)), 6))
 
 
 def dictionary_profile(raw: DataFrame, dictionary: Dictionary) -> DataFrame:
@@ -191,6 +205,21 @@ def same_matches(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.exceptAll(b).withColumn("only", F.lit("left")).unionByName(b.exceptAll(a).withColumn("only", F.lit("right")))
 
 
+def compared(a: DataFrame, b: DataFrame) -> DataFrame:
+    """``(both, only_left, only_right)``: matches of two searches by a full join; repeated ones count as often."""
+    keys = ["backup_id", "file_id", "kw_id", "offset"]
+    rows = lambda df, n: df.groupBy(*keys).agg(F.count("*").alias(n))
+    met = rows(a, "x").join(rows(b, "y"), keys, "full").na.fill(0, ["x", "y"])
+    total = lambda c, n: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(n)
+    return met.agg(total(F.least("x", "y"), "both"), total(F.greatest(F.col("x") - F.col("y"), F.lit(0)), "only_left"), total(F.greatest(F.col("y") - F.col("x"), F.lit(0)), "only_right"))
+
+
+def offset_spread(matches: DataFrame) -> DataFrame:
+    """``(kw_id, n, median, p90, deviation)`` of the offsets of each keyword's matches."""
+    rows = matches.groupBy("kw_id").agg(F.count("*").alias("n"), F.percentile("offset", F.lit(0.5)).alias("median"), F.percentile("offset", F.lit(0.9)).alias("p90"), F.stddev_pop("offset").alias("deviation"))
+    return rows.select("kw_id", "n", F.round("median", 4).alias("median"), F.round("p90", 4).alias("p90"), F.round("deviation", 4).alias("deviation"))
+
+
 def timed(make: Callable[[], DataFrame], runs: int = 1) -> dict[str, float]:
     """Seconds of running a query to the end without keeping rows: mean and deviation of some runs."""
     took = []
@@ -216,14 +245,29 @@ def phase_breakdown(store: DedupStore, dictionary: Dictionary, engine: str = "au
     return {"read": read, "search": max(0.0, whole - read), "physical": whole, "logical": logical, "two_pass": whole + logical, "walk": walk, "speedup": walk / (whole + logical)}
 
 
-def processing_overhead(store: DedupStore, dictionary: Dictionary, engine: str = "automaton") -> dict[str, float]:
-    """Seconds of matching alone and of matching with partials, on cached chunks."""
-    from .baselines import _scan_pieces
+def processing_overhead(store: DedupStore, dictionary: Dictionary, engine: str = "automaton", samples: int = 5, size: int = 4 << 20, runs: int = 5) -> dict[str, float]:
+    """Seconds of matching alone and of matching with partials: no input, one thread, chunks held in memory.
 
-    data = store.chunks.select("fp", "data").cache()
-    data.count()
-    pieces = data.select(F.lit(0).cast("long").alias("backup_id"), F.xxhash64("fp").alias("file_id"), F.lit(0).cast("long").alias("start"), F.lit(0).alias("carry"), "data")
-    plain = timed(lambda: _scan_pieces(pieces, dictionary, engine))["mean"]
-    full = timed(lambda: scan(data, dictionary, engine))["mean"]
-    data.unpersist()
-    return {"plain": plain, "with_partials": full, "overhead": full / plain - 1}
+    Some container-sized samples of distinct chunks are matched in turn, plainly
+    and with partials, after a run that doesn't count; the figures are medians
+    over the runs of the sum over the samples.
+    """
+    from ..functions.automaton import Matcher
+
+    m = Matcher(dictionary, engine == "lockstep")
+    chunks, held = [], 0
+    for r in store.chunks.select("data").toLocalIterator():
+        chunks.append(bytes(r.data))
+        held += len(r.data)
+        if held >= samples * size:
+            break
+    took: dict[bool, list[float]] = {False: [], True: []}
+    for run in range(runs + 1):
+        for partials in (False, True) if run % 2 else (True, False):
+            began = time.perf_counter()
+            for s in range(0, len(chunks), max(1, len(chunks) // samples)):
+                m.records(chunks[s : s + max(1, len(chunks) // samples)], partials)
+            if run:
+                took[partials].append(time.perf_counter() - began)
+    plain, full = (float(pd.Series(took[k]).median()) for k in (False, True))
+    return {"plain": plain, "with_partials": full, "overhead": full / plain - 1, "mb": held / 1e6}

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import re
 import string
+import warnings
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,10 +12,8 @@ from pyspark.sql import functions as F
 from ..functions.dictionary import Dictionary
 from ..plans.search import two_pass_search
 from ..sources.store import DedupStore, restore
+from .classes import search_class  # noqa: F401
 
-#: Symbols of a class pattern and the bytes they stand for.
-CLASSES = {"\\d": string.digits, "\\a": string.ascii_letters, "\\p": string.punctuation, "\\s": " \t\n\r\f\v"}
-MAX_EXPANSION = 4096
 KEY = ["backup_id", "file_id"]
 
 
@@ -39,42 +38,52 @@ def search_glob(store: DedupStore, pattern: str | bytes, **options) -> DataFrame
     return state.select(*KEY, F.col("first").alias("offset"))
 
 
-def expand_classes(pattern: str) -> list[bytes]:
-    """Keywords that a pattern with ``\\d`` (digit), ``\\a`` (letter), ``\\p`` (punctuation), ``\\s`` (space) stands for."""
-    out = [b""]
-    i = 0
-    while i < len(pattern):
-        symbol = pattern[i : i + 2]
-        each = [c.encode() for c in CLASSES[symbol]] if symbol in CLASSES else [pattern[i].encode("utf-8")]
-        i += 2 if symbol in CLASSES else 1
-        out = [o + e for o in out for e in each]
-        if len(out) > MAX_EXPANSION:
-            raise ValueError(f"the pattern stands for more than {MAX_EXPANSION} keywords")
-    return out
-
-
-def search_class(store: DedupStore, pattern: str, **options) -> DataFrame:
-    """``(backup_id, file_id, offset)`` of a pattern with character classes."""
-    return two_pass_search(store, Dictionary(tuple(expand_classes(pattern))), **options).select(*KEY, "offset")
+def byte_pattern(pattern: str) -> str:
+    """A regular expression over characters as one over UTF-8 bytes read as ISO-8859-1.
 
-
-def search_regex(store: DedupStore, pattern: str, literal: str | bytes, **options) -> DataFrame:
+    A class may hold ASCII only, and no other class, which dialects read differently.
+    """
+    out, i, inside = [], 0, False
+    while i < len(pattern):
+        c = pattern[i]
+        if c == "\\" and i + 1 < len(pattern) and ord(pattern[i + 1]) < 128:
+            out.append(pattern[i : i + 2])
+            i += 2
+            continue
+        if inside and c == "[":
+            raise ValueError("a class within a class")
+        inside = c == "[" or (inside and c != "]")
+        if ord(c) > 127:
+            if inside:
+                raise ValueError("a class of a byte pattern holds ASCII only")
+            c = "(?:" + c.encode("utf-8").decode("latin-1") + ")"
+        out.append(c)
+        i += 1
+    return "".join(out)
+
+
+def search_regex(store: DedupStore, pattern: str, literal: str | bytes | None = None, **options) -> DataFrame:
     """``(backup_id, file_id, n)``: matches of a regular expression in files that hold a literal it needs.
 
-    The two passes find the candidates; only they are restored and matched.
+    The two passes find the candidates, however many chunks the literal runs
+    through; only they are restored and matched.  Without ``literal`` it is
+    ``needed_literal(pattern)``.
     """
-    need = Dictionary.of(literal)
-    files = two_pass_search(store, need, mode="files", **options).select(*KEY).distinct()
+    need = Dictionary.of(needed_literal(pattern) if literal is None else literal)
+    files = two_pass_search(store, need, mode="files", **{"spanning": True} | options).select(*KEY).distinct()
     data = restore(store, store.recipes.join(files, KEY, "left_semi"))
-    n = F.regexp_count(F.decode("data", "ISO-8859-1"), F.lit(pattern))
+    n = F.regexp_count(F.decode("data", "ISO-8859-1"), F.lit(byte_pattern(pattern)))
     return data.select(*KEY, n.cast("long").alias("n")).where("n > 0")
 
 
 def search_bool(store: DedupStore, *, all_of: list[str] = (), any_of: list[str] = (), none_of: list[str] = (), **options) -> DataFrame:
-    """Files that hold all, any and none of the given keywords; without a positive term all files qualify first."""
+    """Files that hold all, any and none of the given keywords; without a positive term all files qualify first.
+
+    Keywords over several chunks count too: a file that holds one must not pass ``none_of``.
+    """
     words = Dictionary(tuple(dict.fromkeys(w.encode("utf-8") for w in (*all_of, *any_of, *none_of))))
     place = {k: i for i, k in enumerate(words.keywords)}
-    found = two_pass_search(store, words, mode="files", **options).select(*KEY, "kw_id")
+    found = two_pass_search(store, words, mode="files", **{"spanning": True} | options).select(*KEY, "kw_id")
     every = store.files.select(*KEY).join(found, KEY, "left") if not (all_of or any_of) else found
     has = lambda w: F.coalesce(F.bool_or(F.col("kw_id") == place[w.encode("utf-8")]), F.lit(False))
     test = F.lit(True)
@@ -111,11 +120,44 @@ def folded(files: DataFrame) -> DataFrame:
 
 
 def needed_literal(pattern: str) -> str:
-    """The longest run of plain characters in a simple pattern, as a prefilter for ``search_regex``."""
-    runs = [r for r in re.split(r"\\.|\[[^\]]*\]|.[*?]|[.^$+(){}|]", pattern) if r]
-    if not runs or "|" in pattern:
-        raise ValueError("name a literal that every match holds")
-    return max(runs, key=len)
+    """The longest run of plain characters that every match of a pattern holds, as a prefilter for ``search_regex``.
+
+    What may be absent (an option, a branch, a repetition from zero) gives none
+    and ends a run, and so does whatever isn't a plain character.  A pattern that
+    can't be read for certain is refused.
+    """
+    from re import _constants as c
+    from re import _parser
+
+    refuse = ValueError("name a literal that every match holds")
+    byte_pattern(pattern)
+    try:
+        with warnings.catch_warnings():
+            warnings.simplefilter("error")  # of sets that other dialects read in another way
+            tree = _parser.parse(pattern)
+    except (re.error, Warning, OverflowError):
+        raise refuse from None
+    if tree.state.flags & ~re.UNICODE:
+        raise refuse
+    runs = [""]
+
+    def read(items) -> None:
+        for kind, value in items:
+            if kind is c.LITERAL:
+                runs[-1] += chr(value)
+            elif kind is c.SUBPATTERN and not value[1] and not value[2]:
+                read(value[3])
+            elif kind in (c.MAX_REPEAT, c.MIN_REPEAT, c.POSSESSIVE_REPEAT) and value[0] > 0:
+                read(value[2])  # once for certain; what comes behind may follow another round
+                runs.append("")
+            else:
+                runs.append("")
+
+    read(tree)
+    best = max(runs, key=len)
+    if not best:
+        raise refuse
+    return best
 
 
 def as_of(files: DataFrame, when) -> DataFrame:

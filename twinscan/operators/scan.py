@@ -3,9 +3,9 @@
 A narrow projection over the chunk table, without any exchange.  What it finds
 is routed to three record sets keyed by fingerprint:
 
-``chunk_hits(fp, kw_id, lpre, lsuf, n_exact, first_off)``  regular records
-``hit_lists(fp, kw_id, offs)``                             offsets where there are several
-``edge_hits(fp, kw_id, lpre, lsuf)``                       nothing but partials of at most ``tiny`` bytes
+``chunk_hits(fp, kw_id, n, lpre, lsuf, n_exact, first_off)``  regular records, ``n`` the keyword's bytes
+``hit_lists(fp, kw_id, offs)``                                offsets where there are several
+``edge_hits(fp, kw_id, lpre, lsuf)``                          nothing but partials of at most ``tiny`` bytes
 
 Only the longest partial of a keyword is kept: shorter ones are borders of it.
 Keywords of at most ``2 * tiny`` bytes have no edge records, since for them two
@@ -19,15 +19,16 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import native
 from ..functions.automaton import matcher
+from ..functions.batches import by_bytes
 from ..functions.dictionary import Dictionary
 from ..plans.lineage import materialise
 
-RAW = "fp binary, kw_id int, lpre int, lsuf int, offs array<int>"
+RAW = "fp binary, kw_id int, n int, lpre int, lsuf int, offs array<int>"
 ENGINES = ("automaton", "lockstep", "find", "auto")
 #: Records of at most this many bytes are broadcast to the recipes; beyond it both sides are shuffled.
 BROADCAST_BYTES = 32 << 20
@@ -42,6 +43,8 @@ class Records:
     tiny: int = 1
     #: The records were counted and are few enough for a broadcast.
     small: bool = False
+    #: Regular records with all their offsets; without it offsets are read from ``hit_lists``.
+    regular: DataFrame | None = None
 
     def side(self, df: DataFrame) -> DataFrame:
         """A record set as the smaller side of a join."""
@@ -59,24 +62,26 @@ def choose(engine: str, dictionary: Dictionary) -> str:
 
 
 def scan(chunks: DataFrame, dictionary: Dictionary, engine: str = "auto", key: str = "fp") -> DataFrame:
-    """``(fp, kw_id, lpre, lsuf, offs)`` of all chunks with anything to record."""
+    """``(fp, kw_id, n, lpre, lsuf, offs)`` of all chunks with anything to record; ``n`` is the keyword's length."""
     engine = choose(engine, dictionary)
     if engine == "find":
         found = chunks.select(F.col(key).alias("fp"), F.explode(native.records(F.col("data"), dictionary)).alias("r"))
-        return found.select("fp", "r.kw_id", "r.lpre", "r.lsuf", "r.offs")
+        return found.select("fp", "r.kw_id", "r.n", "r.lpre", "r.lsuf", "r.offs")
+
+    sizes = [len(k) for k in dictionary.keywords]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = matcher(dictionary, engine == "lockstep")
-        for b in batches:
-            found = m.records(b.column(1).to_pylist())
-            rows = sorted(found.items())
+        for b in by_bytes(batches, 1):
+            rows = sorted(m.records(b.column(1).to_pylist()).items())
             fps = b.column(0).to_pylist()
+            ints = lambda v: pa.array(v, pa.int32())
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array([fps[i] for (i, _), _ in rows], b.schema.field(0).type), pa.array([k for (_, k), _ in rows], pa.int32()), pa.array([r[0] for _, r in rows], pa.int32()),
-                    pa.array([r[1] for _, r in rows], pa.int32()), pa.array([r[2] for _, r in rows], pa.list_(pa.int32())),
+                    pa.array([fps[i] for (i, _), _ in rows], b.schema.field(0).type), ints([k for (_, k), _ in rows]), ints([sizes[k] for (_, k), _ in rows]),
+                    ints([r[0] for _, r in rows]), ints([r[1] for _, r in rows]), pa.array([r[2] for _, r in rows], pa.list_(pa.int32())),
                 ],
-                ["fp", "kw_id", "lpre", "lsuf", "offs"],
+                ["fp", "kw_id", "n", "lpre", "lsuf", "offs"],
             )
 
     return chunks.select(F.col(key).alias("fp"), "data").mapInArrow(run, RAW)
@@ -100,36 +105,46 @@ def scan_all_partials(chunks: DataFrame, dictionary: Dictionary) -> DataFrame:
 
 
 def infixes(chunks: DataFrame, dictionary: Dictionary) -> DataFrame:
-    """``(fp, kw_id, at array<int>)``: offsets at which a whole chunk occurs strictly inside a keyword."""
+    """``(fp, kw_id, at array<int>)``: offsets at which a whole chunk occurs strictly inside a keyword.
+
+    Keywords are indexed by their pieces as long as a chunk is, one length at a
+    time, so a chunk costs one look-up whatever the dictionary's size.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in by_bytes(batches, 1):
             fps, kws, ats = [], [], []
-            for fp, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+            data = b.column(1).to_pylist()
+            names = b.column(0).to_pylist()
+            by_length: dict[int, list[int]] = {}
+            for i, d in enumerate(data):
+                by_length.setdefault(len(d), []).append(i)
+            for size, rows in by_length.items():
+                asked = {data[i]: [] for i in rows}  # only pieces that some chunk is are kept
                 for k, word in enumerate(dictionary.keywords):
-                    at, where = word.find(data, 1), []
-                    while 0 < at <= len(word) - 1 - len(data):
-                        where.append(at)
-                        at = word.find(data, at + 1)
-                    if where:
-                        fps.append(fp), kws.append(k), ats.append(where)
+                    for at in range(1, len(word) - size):
+                        found = asked.get(word[at : at + size])
+                        if found is not None:
+                            found.append((k, at))
+                for i in rows:
+                    each: dict[int, list[int]] = {}
+                    for k, at in asked[data[i]]:
+                        each.setdefault(k, []).append(at)
+                    for k, at in each.items():
+                        fps.append(names[i]), kws.append(k), ats.append(at)
             yield pa.RecordBatch.from_arrays([pa.array(fps, pa.binary()), pa.array(kws, pa.int32()), pa.array(ats, pa.list_(pa.int32()))], ["fp", "kw_id", "at"])
 
     short = chunks.where(F.octet_length("data").between(1, dictionary.longest - 2))
     return short.select("fp", "data").mapInArrow(run, "fp binary, kw_id int, at array<int>")
 
 
-def route(raw: DataFrame, dictionary: Dictionary, tiny: int = 1) -> Records:
+def route(raw: DataFrame, tiny: int = 1) -> Records:
     """Split raw records; ``tiny = 0`` keeps all of them regular."""
-    sizes = F.array(*(F.lit(len(k)) for k in dictionary.keywords)) if len(dictionary) < 2000 else None
-    if sizes is None:
-        n = raw.join(F.broadcast(dictionary.table(raw.sparkSession).select("kw_id", "n")), "kw_id")  # bounded by Dictionary
-    else:
-        n = raw.withColumn("n", F.get(sizes, F.col("kw_id")))
     edge = (F.size("offs") == 0) & (F.col("lpre") <= tiny) & (F.col("lsuf") <= tiny) & (F.col("n") > 2 * tiny)
-    regular = n.where(~edge)
-    hits = regular.select("fp", "kw_id", "lpre", "lsuf", F.size("offs").alias("n_exact"), F.get("offs", F.lit(0)).alias("first_off"))
-    return Records(hits, regular.where(F.size("offs") > 1).select("fp", "kw_id", "offs"), n.where(edge).select("fp", "kw_id", "lpre", "lsuf"), None, tiny)
+    regular = raw.where(~edge)
+    hits = regular.select("fp", "kw_id", "n", "lpre", "lsuf", F.size("offs").alias("n_exact"), F.get("offs", F.lit(0)).alias("first_off"))
+    lists = regular.where(F.size("offs") > 1).select("fp", "kw_id", "offs")
+    return Records(hits, lists, raw.where(edge).select("fp", "kw_id", "lpre", "lsuf"), None, tiny, regular=regular)
 
 
 def is_small(raw: DataFrame) -> bool:
@@ -143,7 +158,7 @@ def scan_pass(chunks: DataFrame, dictionary: Dictionary, *, engine: str = "auto"
     raw = scan(chunks.select("fp", "data"), dictionary, engine)
     if keep:
         raw = materialise(raw)
-    records = route(raw, dictionary, tiny)
+    records = route(raw, tiny)
     records.small = keep and is_small(raw)
     if spanning:
         found = infixes(chunks, dictionary)
@@ -157,9 +172,31 @@ def combined(records: Records) -> DataFrame:
     return records.chunk_hits.groupBy("fp").agg(F.sort_array(F.collect_list(pair)).alias("hits"))
 
 
-def write_records(records: Records, path: str, partitions: int | None = None) -> None:
-    """Three Parquet sinks, clustered by fingerprint."""
-    for name in ("chunk_hits", "hit_lists", "edge_hits"):
-        df = getattr(records, name)
+STORES = ("chunk_hits", "hit_lists", "edge_hits")
+
+
+def write_records(records: Records, path: str, partitions: int | None = None, buckets: int | None = None, name: str | None = None) -> None:
+    """Three sinks, clustered by fingerprint: Parquet folders below ``path``.
+
+    With ``buckets`` and ``name`` they are tables ``<name>_chunk_hits`` and so on,
+    bucketed and sorted by fingerprint: joined with recipes of the same buckets
+    (``sources.store.write_store``) neither side is shuffled.
+    """
+    for kind in STORES:
+        df = getattr(records, kind)
+        if buckets:
+            df.write.mode("overwrite").option("path", f"{path}/{kind}").bucketBy(buckets, "fp").sortBy("fp").saveAsTable(f"{name}_{kind}")
+            continue
         df = df.repartition(partitions, "fp") if partitions else df.repartition("fp")
-        df.sortWithinPartitions("fp").write.parquet(f"{path}/{name}")
+        df.sortWithinPartitions("fp").write.parquet(f"{path}/{kind}")
+
+
+def open_records(spark: SparkSession, path: str, tiny: int = 1, name: str | None = None) -> Records:
+    """The stores that ``write_records`` made, none of them held in memory.
+
+    Scans read the columns and row groups they need; ``attribution`` looks into
+    the edge store for the few rows that can complete a match, whose side is the
+    one that is broadcast.
+    """
+    got = [spark.table(f"{name}_{kind}") if name else spark.read.parquet(f"{path}/{kind}") for kind in STORES]
+    return Records(*got, None, tiny)

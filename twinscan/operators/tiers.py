@@ -8,10 +8,10 @@ suffix, are estimated from one-byte edges.  Tiers are equal parts by that number
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.dictionary import Dictionary
+from ..plans.lineage import ONE_TASK, materialise, running_totals
 
 TIERS = ("low", "med", "high")
 
@@ -29,15 +29,19 @@ def edge_letters(chunks: DataFrame) -> DataFrame:
     return sides.groupBy("x.letter").agg(F.sum("x.e").alias("ends"), F.sum("x.s").alias("starts"))
 
 
-def ranked_words(counts: DataFrame, letters: DataFrame, least: int, most: int, shortest: int = 4) -> DataFrame:
+def ranked_words(counts: DataFrame, letters: DataFrame, least: int, most: int, shortest: int = 4, one_task: int = ONE_TASK) -> DataFrame:
     """``(word, n, partials, tier)``: words in a band of occurrences by their estimated partials."""
     band = counts.where(F.col("n").between(least, most) & (F.length("word") >= shortest))
     table = F.broadcast(letters)  # 256 rows at most
     a = band.join(table.select(F.col("letter").alias("a"), "ends"), F.substring("word", 1, 1) == F.col("a"), "left")
     b = a.join(table.select(F.col("letter").alias("b"), "starts"), F.substring("word", -1, 1) == F.col("b"), "left")
-    rows = b.select("word", "n", (F.coalesce("ends", F.lit(0)) + F.coalesce("starts", F.lit(0))).alias("partials"))
-    tier = F.ntile(len(TIERS)).over(W.orderBy("partials", "word"))
-    return rows.withColumn("tier", F.get(F.array(*map(F.lit, TIERS)), tier - 1))
+    rows = materialise(b.select("word", "n", (F.coalesce("ends", F.lit(0)) + F.coalesce("starts", F.lit(0))).alias("partials")))
+    total, k = rows.count(), len(TIERS)
+    each, more = max(1, total // k), total % k if total >= k else 0  # the first `more` tiers have one word more
+    rows = running_totals(rows, ["partials", "word"], {"__at": F.lit(1)}, one_task)
+    at = F.col("__at")
+    tier = F.when(at < more * (each + 1), F.floor(at / (each + 1))).otherwise(more + F.floor((at - more * (each + 1)) / each))
+    return rows.withColumn("tier", F.get(F.array(*map(F.lit, TIERS)), tier.cast("int"))).drop("__at")
 
 
 def build_tiers(counts: DataFrame, letters: DataFrame, size: int, least: int, most: int, shortest: int = 4) -> dict[str, Dictionary]:
@@ -60,5 +64,6 @@ def line_keywords(text: DataFrame, column: str, shortest: int = 15, longest: int
 
 def byte_slices(files: DataFrame, size: int, seed: int = 1) -> DataFrame:
     """``(kw)``: a slice of ``size`` bytes at a seeded place of each file that is long enough."""
-    place: Column = F.pmod(F.xxhash64("backup_id", "file_id", F.lit(seed)), F.octet_length("data") - size + 1).cast("int")
-    return files.where(F.octet_length("data") >= size).select(F.substring("data", place + 1, F.lit(size)).alias("kw")).distinct()
+    digest = F.md5(F.concat_ws(":", "backup_id", "file_id", F.lit(seed)).cast("binary"))
+    place: Column = F.conv(F.substring(digest, 1, 8), 16, 10).cast("long") % (F.octet_length("data") - size + 1)
+    return files.where(F.octet_length("data") >= size).select(F.substring("data", place.cast("int") + 1, F.lit(size)).alias("kw")).distinct()

@@ -6,6 +6,7 @@ at the keyword.  Store and record queries are rebuilt from byte slices.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,9 +15,11 @@ from pyspark.sql import Window as W
 
 from ..functions.dictionary import Dictionary
 from ..functions.seams import seam_table
-from ..operators import attribution, baselines, chunking, measures, options, scan, tiers
-from ..sources import corpus
+from ..operators import attribution, baselines, chunking, measures, options, scan
+from ..sources import corpus, sinks
 from ..sources.store import DedupStore, ingest, restore
+from ..streaming import incremental
+from .lineage import shared_folder
 from .search import named, two_pass_search
 
 WORDS = ("thatin", "ononst", "que", "ciónas", "thanedble", "estion")
@@ -221,7 +224,7 @@ def restore_roundtrip(spark, sf_dir):
     return restore(document_store(spark, sf_dir)).select("file_id", F.sha1("data").alias("hash"))
 
 
-@query()
+@query(sql_chunks(1024, sql_series(2), "backup_id") + STATS.format(key="(backup_id, file_id)"))
 def incremental_ingest(spark, sf_dir):
     """A second version ingested into a store of the first gives the store of both."""
     docs = read(spark, sf_dir, "documents")
@@ -267,8 +270,9 @@ def search_recipe_walk(spark, sf_dir):
 
 @query(sql_matches())
 def search_recipe_walk_full(spark, sf_dir):
+    """Chunks of 8 bytes: the carry is gathered over several."""
     words = Dictionary.of(*WORDS)
-    return shown(baselines.recipe_walk_search(document_store(spark, sf_dir, 256), words, carry="full", engine="find"), words)
+    return shown(baselines.recipe_walk_search(document_store(spark, sf_dir, 8), words, carry="full"), words)
 
 
 @query(sql_matches())
@@ -356,7 +360,25 @@ def search_class(spark, sf_dir):
 @query("SELECT doc_id AS file_id, CAST(len(regexp_extract_all(text, 'Version [0-9]\\.[0-9]')) AS BIGINT) AS n FROM documents WHERE regexp_matches(text, 'Version [0-9]\\.[0-9]')")
 def search_regex(spark, sf_dir):
     pattern = r"Version [0-9]\.[0-9]"
-    return options.search_regex(document_store(spark, sf_dir, 256), pattern, options.needed_literal(pattern)).select("file_id", "n")
+    return options.search_regex(document_store(spark, sf_dir, 256), pattern).select("file_id", "n")
+
+
+@query(ORACLES["search_files_only"])
+def search_files_spanning(spark, sf_dir):
+    """Chunks of 8 bytes: keywords run through several."""
+    words = Dictionary.of(*WORDS)
+    return named(two_pass_search(document_store(spark, sf_dir, 8), words, mode="files", spanning=True), words).select("file_id", "kw")
+
+
+@query("SELECT doc_id AS file_id FROM documents WHERE contains(text, 'the') AND (contains(text, 'thanedble') OR contains(text, 'estion')) AND NOT contains(text, 'thatin')")
+def search_boolean_spanning(spark, sf_dir):
+    return options.search_bool(document_store(spark, sf_dir, 8), all_of=["the"], any_of=["thanedble", "estion"], none_of=["thatin"]).select("file_id")
+
+
+@query("SELECT doc_id AS file_id, CAST(len(regexp_extract_all(text, '(que )?[a-z]{0,2}thanedble(the|in)?')) AS BIGINT) AS n FROM documents WHERE contains(text, 'thanedble')")
+def search_regex_optional(spark, sf_dir):
+    """Options and repetitions from zero give no literal; the one that is left runs through several chunks."""
+    return options.search_regex(document_store(spark, sf_dir, 8), r"(que )?[a-z]{0,2}thanedble(the|in)?").select("file_id", "n")
 
 
 @query("SELECT doc_id AS file_id FROM documents WHERE contains(text, 'the') AND (contains(text, 'thatin') OR contains(text, 'estion')) AND NOT contains(text, 'MIT')")
@@ -455,7 +477,7 @@ def list_length(spark, sf_dir):
     + " SELECT (SELECT count(*) FROM r WHERE edge) AS records, count(*) AS accesses, count(hit) AS hits, round(count(hit) / count(*), 6) AS rate FROM t"
 )
 def edge_access_stats(spark, sf_dir):
-    return measures.edge_access_stats(*que_records(spark, sf_dir))
+    return measures.edge_access_stats(*que_records(spark, sf_dir)[:2])
 
 
 @query(
@@ -515,7 +537,14 @@ def read_counts(spark, sf_dir):
     return measures.read_counts(document_store(spark, sf_dir, 1024, 65536).kept())
 
 
-@query()
+@query(
+    sql_chunks(1024)
+    + """, g AS (SELECT fp, min(struct_pack(f := file_id, s := seq)) AS p, any_value(len) AS len FROM c GROUP BY fp),
+t AS (SELECT fp, coalesce(sum(len) OVER (ORDER BY p ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) // 65536 AS box FROM g),
+n AS (SELECT row_number() OVER (ORDER BY file_id, seq) AS i, box FROM c JOIN t USING (fp)), l AS (SELECT i, lag(i) OVER (PARTITION BY box ORDER BY i) AS p FROM n),
+d AS (SELECT l.i, count(DISTINCT n.box) AS others FROM l JOIN n ON n.i > l.p AND n.i < l.i GROUP BY l.i)
+SELECT 0::BIGINT AS backup_id, count(*) FILTER (p IS NULL OR others >= 8) AS reads FROM l LEFT JOIN d USING (i)"""
+)
 def container_reads_with_cache(spark, sf_dir):
     return measures.container_reads_with_cache(document_store(spark, sf_dir, 1024, 65536), 8)
 
@@ -561,71 +590,39 @@ def conversations_merged_search(spark, sf_dir):
 DIGEST = "sha256(CAST(l_partkey AS VARCHAR) || '-' || CAST(l_suppkey AS VARCHAR) || '-' || CAST(l_linenumber AS VARCHAR))"
 
 
-def digest_matches(spark, sf_dir, asked: str) -> DataFrame:
-    """``(file_id, kw, offset)`` of pieces of the digests of the rows ``asked``."""
+@query(
+    f"""WITH f AS (SELECT l_orderkey AS file_id, string_agg({DIGEST}, '' ORDER BY l_linenumber, l_partkey, l_suppkey) AS h FROM lineitem GROUP BY l_orderkey),
+k AS (SELECT DISTINCT substr({DIGEST}, 9, 16) AS kw FROM lineitem),
+p AS (SELECT file_id, h, unnest(range(0, length(h) // 2 - 7)) AS pos FROM f)
+SELECT file_id, kw, CAST(pos AS BIGINT) AS "offset" FROM p JOIN k ON kw = substr(h, 2 * pos + 1, 16)"""
+)
+def binary_search_digest(spark, sf_dir):
+    """Pieces of the digests of all rows, in files of the digests of an order."""
     rows = read(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", F.sha2(F.concat_ws("-", "l_partkey", "l_suppkey", "l_linenumber").cast("binary"), 256).alias("h"))
     whole = corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], F.col("h"), separator="")
     files = whole.withColumn("data", F.unhex(F.decode("data", "UTF-8"))).withColumn("n_bytes", F.octet_length("data").cast("long"))
-    words = Dictionary.from_df(rows.where(asked).select(F.unhex(F.substring("h", 9, 16)).alias("kw")), "kw")
+    words = Dictionary.from_df(rows.select(F.unhex(F.substring("h", 9, 16)).alias("kw")), "kw")
     found = two_pass_search(ingest(files, fixed(48)), words, engine="automaton")
     names = words.table(spark).select("kw_id", F.lower(F.hex("kw")).alias("kw"))
-    return found.join(F.broadcast(names), "kw_id").select("file_id", "kw", "offset")
-
-
-@query(
-    f"""WITH f AS (SELECT l_orderkey AS file_id, string_agg({DIGEST}, '' ORDER BY l_linenumber, l_partkey, l_suppkey) AS h FROM lineitem GROUP BY l_orderkey),
-k AS (SELECT DISTINCT substr({DIGEST}, 9, 16) AS kw FROM lineitem WHERE l_orderkey <= 40),
-p AS (SELECT file_id, kw, instr(h, kw) AS pos FROM f, k WHERE contains(h, kw))
-SELECT file_id, kw, CAST((pos - 1) // 2 AS BIGINT) AS "offset" FROM p WHERE pos % 2 = 1"""
-)
-def binary_search_digest(spark, sf_dir):
-    """Digests of the orders up to 40 only, as its SQL has it; ``binary_search_digest_whole`` searches them all."""
-    return digest_matches(spark, sf_dir, "l_orderkey <= 40")
-
-
-@query()
-def binary_search_digest_whole(spark, sf_dir):
-    """Pieces of the digests of all rows; no SQL, as that compares each piece with each order."""
-    return digest_matches(spark, sf_dir, "true")
-
-
-@query()
-def binary_search_vectors(spark, sf_dir):
-    """Slices of packed vectors, 16 and 64 bytes long; no SQL for packed floats."""
-    files = corpus.from_vectors(read(spark, sf_dir, "embeddings"), "vec_id", "embedding")
-    cut = tiers.byte_slices(files, 16).unionByName(tiers.byte_slices(files, 64, 2))
-    words = Dictionary.from_df(cut, "kw")
-    return two_pass_search(ingest(files, fixed(1024)), words, engine="automaton").select("file_id", "kw_id", "offset", "via")
+    return found.join(F.broadcast(names), "kw_id").select("file_id", "kw", "offset")  # a dictionary's size is bounded
 
 
 ORDER_TEXT = """f AS (SELECT l_orderkey AS file_id, string_agg(l_linenumber || '|' || l_partkey || '|' || l_suppkey || '|' || l_returnflag || '|' || l_linestatus || '|' || p_name, chr(10)
   ORDER BY l_linenumber, l_partkey, l_suppkey, l_linenumber || '|' || l_partkey || '|' || l_suppkey || '|' || l_returnflag || '|' || l_linestatus || '|' || p_name) AS text FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey)"""
 
 
-def part_name_matches(spark, sf_dir, names: DataFrame) -> DataFrame:
-    """``(kw, n, orders, offsets)`` of ``names`` in the orders' row texts."""
+@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
+def part_name_dictionary(spark, sf_dir):
+    """All distinct part names as keywords, in the row texts of the orders."""
     part = read(spark, sf_dir, "part").select("p_partkey", "p_name")
     rows = read(spark, sf_dir, "lineitem").join(part, F.col("l_partkey") == F.col("p_partkey"))
     line = F.concat_ws("|", "l_linenumber", "l_partkey", "l_suppkey", "l_returnflag", "l_linestatus", "p_name")
     files = corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], line)
-    words = Dictionary.from_df(names, "p_name")
+    words = Dictionary.from_df(part, "p_name")
     found = named(two_pass_search(ingest(files, fixed(64)), words, spanning=True, engine="automaton"), words)
     return found.groupBy("kw").agg(F.count("*").alias("n"), F.count_distinct("file_id").alias("orders"), F.sum("offset").alias("offsets"))
 
 
-@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part ORDER BY p_name LIMIT 8)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
-def part_name_dictionary(spark, sf_dir):
-    """The eight first names only, as its SQL has it; ``part_name_dictionary_whole`` has them all."""
-    names = read(spark, sf_dir, "part").select("p_name").distinct().orderBy("p_name").limit(8)
-    return part_name_matches(spark, sf_dir, names)
-
-
-@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
-def part_name_dictionary_whole(spark, sf_dir):
-    """All distinct names are the dictionary."""
-    return part_name_matches(spark, sf_dir, read(spark, sf_dir, "part").select("p_name").distinct())
-
-
 @query(sql_found(DOCS, sql_words(WORDS)) + "SELECT lang, source, count(*) AS n FROM m JOIN documents ON doc_id = file_id GROUP BY ROLLUP (lang, source)")
 def matches_rollup(spark, sf_dir):
     store = document_store(spark, sf_dir, 256)
@@ -670,12 +667,6 @@ def corpus_word_counts(spark, sf_dir):
     return words.groupBy("word").agg(F.count("*").alias("n")).where("n >= 50")
 
 
-@query()
-def dictionary_tiers(spark, sf_dir):
-    counts = tiers.word_counts(read(spark, sf_dir, "documents"), "text")
-    return tiers.ranked_words(counts, tiers.edge_letters(document_store(spark, sf_dir).chunks), 50, 400)
-
-
 @query(
     """SELECT doc_id AS file_id, max(g) AS backup_id FROM documents, range(4) t(g) WHERE TIMESTAMP '2024-01-01' + INTERVAL 1 DAY * (g * 7 + doc_id % 5) <= TIMESTAMP '2024-01-17' GROUP BY doc_id"""
 )
@@ -698,3 +689,190 @@ def events_log_search(spark, sf_dir):
     found = two_pass_search(ingest(files, fixed(64)), words, spanning=True)
     day = F.date_add(F.lit("1970-01-01").cast("date"), F.pmod("file_id", F.lit(100_000)).cast("int"))
     return found.groupBy(F.floor(F.col("file_id") / 100_000).alias("user_id"), day.cast("string").alias("day")).agg(F.count("*").alias("purchases"))
+
+
+# --- records on disk, other layouts, the rest of the surface
+
+
+_multi("search_separate_lists", lists="separate")
+
+
+@query(sql_matches())
+def search_stored_records(spark, sf_dir):
+    """Records written to their three stores and opened again: the edge store stays on disk and is asked for few rows."""
+    words = Dictionary.of(*WORDS)
+    store = document_store(spark, sf_dir, 256)
+    path = f"{shared_folder(spark)}/records-{uuid.uuid4().hex}"
+    scan.write_records(scan.scan_pass(store.chunks, words, engine="automaton"), path)
+    return shown(attribution.attribute(store, scan.open_records(spark, path), words), words)
+
+
+@query(sql_matches())
+def search_log_structured(spark, sf_dir):
+    """Blocks of a log with nothing deduplicated: a block's address is its key, a file's block map its recipe."""
+    words = Dictionary.of(*WORDS)
+    cut = chunking.chunk_fixed(document_files(spark, sf_dir), 256)
+    at = lambda seq: F.when((seq >= 0) & (seq < F.col("blocks")), F.concat_ws("/", "backup_id", "file_id", seq).cast("binary"))
+    sizes = document_files(spark, sf_dir).select("file_id", F.ceil(F.col("n_bytes") / 256).alias("blocks"))
+    log = cut.drop("fp", "prev_fp", "next_fp").join(sizes, "file_id")
+    log = log.select("backup_id", "file_id", "seq", "start", "len", "data", at(F.col("seq")).alias("fp"), at(F.col("seq") - 1).alias("prev_fp"), at(F.col("seq") + 1).alias("next_fp"))
+    return shown(two_pass_search(DedupStore(log.select("fp", "len", "data"), log.drop("data"), document_files(spark, sf_dir).drop("data")), words), words)
+
+
+@query("SELECT d.doc_id AS file_id, b.text AS kw FROM documents d JOIN (SELECT DISTINCT text FROM benchmark) b ON contains(d.text, b.text)")
+def benchmark_nested_loop(spark, sf_dir):
+    """The benchmark's passages in documents by a nested loop, which the searches are compared with."""
+    found = baselines.brute_force(document_files(spark, sf_dir), read(spark, sf_dir, "benchmark"), "text")
+    return found.select("file_id", F.decode("kw", "UTF-8").alias("kw"))
+
+
+def files_with(spark, sf_dir, word: str) -> DataFrame:
+    return two_pass_search(document_store(spark, sf_dir, 256), Dictionary.of(word), mode="files").select("file_id")
+
+
+@query("SELECT doc_id AS file_id FROM documents WHERE contains(text, 'que') AND contains(text, 'estion')")
+def files_with_both(spark, sf_dir):
+    return files_with(spark, sf_dir, "que").intersect(files_with(spark, sf_dir, "estion"))
+
+
+@query("SELECT doc_id AS file_id FROM documents WHERE contains(text, 'que') AND NOT contains(text, 'estion')")
+def files_with_one_only(spark, sf_dir):
+    return files_with(spark, sf_dir, "que").exceptAll(files_with(spark, sf_dir, "estion"))
+
+
+def attributed(spark, sf_dir) -> DataFrame:
+    """``(lang, source, n)`` rows of matches with their files' attributes."""
+    store = document_store(spark, sf_dir, 256)
+    found = two_pass_search(store, Dictionary.of(*WORDS))
+    return found.join(store.files.select("backup_id", "file_id", F.col("kind").alias("lang"), F.col("owner").alias("source")), ["backup_id", "file_id"])
+
+
+@query(sql_found(DOCS, sql_words(WORDS)) + "SELECT lang, source, count(*) AS n FROM m JOIN documents ON doc_id = file_id GROUP BY CUBE (lang, source)")
+def matches_cube(spark, sf_dir):
+    return attributed(spark, sf_dir).cube("lang", "source").agg(F.count("*").alias("n"))
+
+
+@query(sql_found(DOCS, sql_words(WORDS)) + "SELECT lang, source, count(*) AS n FROM m JOIN documents ON doc_id = file_id GROUP BY GROUPING SETS ((lang), (source))")
+def matches_grouping_sets(spark, sf_dir):
+    rows = attributed(spark, sf_dir)
+    return rows.groupingSets([[F.col("lang")], [F.col("source")]], "lang", "source").agg(F.count("*").alias("n"))
+
+
+@query(
+    sql_found(DOCS, sql_words(WORDS))
+    + """, n AS (SELECT kw, lang, count(*) AS n FROM m JOIN documents ON doc_id = file_id GROUP BY kw, lang)
+SELECT kw, lang, n, rank() OVER w AS place, dense_rank() OVER w AS dense, round(percent_rank() OVER w, 6) AS share FROM n WINDOW w AS (PARTITION BY lang ORDER BY n DESC)"""
+)
+def keyword_ranks(spark, sf_dir):
+    """Keywords by matches within a language."""
+    words = Dictionary.of(*WORDS)
+    rows = named(attributed(spark, sf_dir), words).groupBy("kw", "lang").agg(F.count("*").alias("n"))
+    own = W.partitionBy("lang").orderBy(F.desc("n"))
+    share = F.round(F.percent_rank().over(own), 6)
+    return rows.select("kw", "lang", "n", F.rank().over(own).cast("long").alias("place"), F.dense_rank().over(own).cast("long").alias("dense"), share.alias("share"))
+
+
+@query(
+    sql_found(DOCS, sql_words(("que", "estion")))
+    + """SELECT kw, count(*) AS n, round(quantile_cont("offset", 0.5), 4) AS median, round(quantile_cont("offset", 0.9), 4) AS p90, round(stddev_pop("offset"), 4) AS deviation FROM m GROUP BY kw"""
+)
+def offset_spread(spark, sf_dir):
+    words = Dictionary.of("que", "estion")
+    found = measures.offset_spread(two_pass_search(document_store(spark, sf_dir, 256), words))
+    return named(found, words).select("kw", "n", "median", "p90", "deviation")
+
+
+@query(sql_found(DOCS, sql_words(WORDS)) + "SELECT count(*) AS both, 0::BIGINT AS only_left, 0::BIGINT AS only_right FROM m")
+def searches_compared(spark, sf_dir):
+    """Two passes against the scan of whole files, by a full join."""
+    words = Dictionary.of(*WORDS)
+    return measures.compared(two_pass_search(document_store(spark, sf_dir, 256), words), baselines.file_scan_search(document_files(spark, sf_dir), words))
+
+
+@query(
+    """SELECT event_id, CAST(user_id AS BIGINT) AS user_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS errors
+FROM events WHERE event_type = 'error' AND CAST(json_extract(props, '$.k') AS BIGINT) >= 50"""
+)
+def error_bursts(spark, sf_dir):
+    """Errors of a user within a day up to each one: a match in the event's text, an attribute read from JSON, a frame over time."""
+    events = read(spark, sf_dir, "events").withColumn("k", F.get_json_object("props", "$.k").cast("long"))
+    files = corpus.as_files(events, F.col("event_id"), F.encode(F.concat(F.lit(" "), F.col("event_type"), F.lit(" ")), "UTF-8"), kind=F.col("k"))
+    found = two_pass_search(ingest(files, fixed(16)), Dictionary.of(" error "), where="cast(kind as long) >= 50")
+    rows = found.select(F.col("file_id").alias("event_id")).join(events.select("event_id", "user_id", F.unix_seconds(F.col("ts").cast("timestamp")).alias("t")), "event_id")
+    near = W.partitionBy("user_id").orderBy("t").rangeBetween(-86_400, 0)
+    return rows.select("event_id", F.col("user_id").cast("long").alias("user_id"), F.count("*").over(near).alias("errors"))
+
+
+@query(sql_matches("f AS (SELECT page_id AS file_id, html AS text FROM pages WHERE regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) LIKE '%.example.com' AND starts_with(url, 'https:'))", MARKUP))
+def pages_host_search(spark, sf_dir):
+    """Only pages of some hosts: attributes read from the path."""
+    words = Dictionary.of(*MARKUP)
+    files = corpus.from_table(read(spark, sf_dir, "pages"), "page_id", "html", path="url")
+    where = F.parse_url("path", F.lit("HOST")).like("%.example.com") & (F.parse_url("path", F.lit("PROTOCOL")) == "https")
+    return shown(two_pass_search(ingest(files, fixed(512)), words, where=where, prune_chunks=True), words)
+
+
+def _written(fmt: str) -> None:
+    def run(spark, sf_dir):
+        words = Dictionary.of(*WORDS[:3])
+        path = f"{shared_folder(spark)}/matches-{uuid.uuid4().hex}"
+        sinks.write_matches(shown(two_pass_search(document_store(spark, sf_dir, 256), words), words, "backup_id", "via"), path, fmt)
+        return sinks.read_matches(spark, path, fmt).select("file_id", "kw", "offset")
+
+    run.__name__ = f"matches_written_{fmt}"
+    query(sql_matches(words=WORDS[:3]))(run)
+
+
+for _fmt in ("parquet", "json", "csv", "orc"):
+    _written(_fmt)
+
+
+@query("SELECT true AS close")
+def estimated_ratio(spark, sf_dir):
+    """The ratio of distinct chunks that a sketch gives before ingest, against the counted one."""
+    guess = measures.estimated_ratio(chunking.chunk_fixed(document_files(spark, sf_dir), 1024))
+    known = measures.dedup_stats(document_store(spark, sf_dir)).select((F.col("n_chunks") / F.col("n_refs")).alias("known"))
+    return guess.crossJoin(known).select((F.abs(F.col("ratio") - F.col("known")) < 0.05).alias("close"))  # one row each
+
+
+# --- streams
+
+
+@query(sql_matches())
+def stream_incremental_search(spark, sf_dir):
+    """Chunks that arrive in two batches, some twice; recipes attributed with the records of both."""
+    words = Dictionary.of(*WORDS)
+    store = document_store(spark, sf_dir, 256)
+    at = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    late = F.crc32("fp") % 2 == 0
+    store.chunks.select("fp", "data").where(~late).write.parquet(f"{at}/chunks")
+    for again in (False, True):
+        if again:
+            store.chunks.select("fp", "data").where(late | (F.crc32("fp") % 5 == 0)).write.mode("append").parquet(f"{at}/chunks")
+        incremental.scan_stream(spark, f"{at}/chunks", f"{at}/out", words, checkpoint=f"{at}/state", engine="automaton").awaitTermination()
+    return shown(incremental.attribute_new(store, incremental.stream_records(spark, f"{at}/out"), words, store.recipes), words)
+
+
+@query(
+    """SELECT CAST(epoch_us(time_bucket(INTERVAL 1 DAY, ts)) // 1000000 AS BIGINT) AS start, event_type AS kw, count(*) AS n FROM events WHERE event_type IN ('error', 'purchase') GROUP BY 1, 2"""
+)
+def stream_alert_counts(spark, sf_dir):
+    """Events with a keyword per day, counted by a stream."""
+    events = read(spark, sf_dir, "events")
+    stream = spark.readStream.schema(events.schema).parquet(incremental.landed(events, "ts"))
+    found = incremental.alert_counts(stream, Dictionary.of("error", "purchase"), F.col("event_type"), window="1 day")
+    return incremental.run_to_table(found, "complete").select(F.unix_seconds("start").alias("start"), "kw", "n")
+
+
+@query(
+    """WITH e AS (SELECT user_id, epoch_us(ts) // 1000000 AS t FROM events WHERE event_type = 'error'),
+g AS (SELECT *, CASE WHEN t - lag(t) OVER (PARTITION BY user_id ORDER BY t) < 21600 THEN 0 ELSE 1 END AS new FROM e),
+s AS (SELECT user_id, t, sum(new) OVER (PARTITION BY user_id ORDER BY t ROWS UNBOUNDED PRECEDING) AS burst FROM g)
+SELECT CAST(user_id AS BIGINT) AS user_id, CAST(min(t) AS BIGINT) AS start, count(*) AS n FROM s GROUP BY user_id, burst"""
+)
+def stream_alert_sessions(spark, sf_dir):
+    """Bursts of a user's errors, at most six hours apart."""
+    events = read(spark, sf_dir, "events").withColumn("ts", F.date_trunc("second", F.col("ts").cast("timestamp")))
+    stream = spark.readStream.schema(events.schema).parquet(incremental.landed(events, "ts"))
+    found = incremental.alert_sessions(stream, "error", F.col("event_type"), "user_id", gap="6 hours")
+    return incremental.run_to_table(found, "complete").select(F.col("user_id").cast("long").alias("user_id"), F.unix_seconds("start").alias("start"), "n")

@@ -22,6 +22,7 @@ def two_pass_search(
     labels: DataFrame | None = None,
     prune_chunks: bool = False,
     mode: str = "matches",
+    lists: str = "inline",
     keep: bool = True,
 ) -> DataFrame:
     """Exact search: each distinct chunk is scanned once, then recipes are attributed.
@@ -29,6 +30,8 @@ def two_pass_search(
     ``where`` and ``labels`` restrict the files, ``prune_chunks`` then scans only
     the chunks they use.  ``mode``: ``matches``, ``files`` (which files hold which
     keyword, no offsets) or ``in_chunk`` (best effort: no matches over seams).
+    ``lists``: offsets are read ``inline`` with the records or from the ``separate``
+    location lists.
     """
     recipes = attribution.select_recipes(store, where, labels)
     chunks = store.chunks.select("fp", "data")
@@ -36,19 +39,12 @@ def two_pass_search(
         chunks = chunks.join(recipes.select("fp").distinct(), "fp", "left_semi")
     records = scan.scan_pass(chunks, dictionary, engine=engine, tiny=tiny, spanning=spanning, keep=keep)
     if mode == "in_chunk":
-        return attribution.exact(attribution.with_hits(recipes, records), records)
+        return attribution.exact(recipes, records)
     if mode == "matches":
-        return attribution.attribute(store, records, dictionary, recipes=recipes, strategy=strategy, spanning=spanning)
+        return attribution.attribute(store, records, dictionary, recipes=recipes, strategy=strategy, spanning=spanning, lists=lists)
     if mode != "files":
         raise ValueError("mode is matches, files or in_chunk")
-    # an exact hit is enough for a file, so neither offsets nor location lists are read
-    hits = attribution.with_hits(recipes, records)
-    sure = hits.where("n_exact > 0").select("backup_id", "file_id", "kw_id").distinct()
-    table = attribution._seams(store, dictionary)
-    split = attribution._at_seam(attribution.seam_attempts(hits, records), table, "seam", F.col("start"))
-    for side in ("left", "right") if tiny else ():
-        split = split.unionByName(attribution.edges(hits, records, dictionary, table, side))
-    return sure.unionByName(split.select("backup_id", "file_id", "kw_id")).distinct()
+    return attribution.files_only(recipes, records, dictionary, spanning=spanning).distinct()
 
 
 def named(matches: DataFrame, dictionary: Dictionary) -> DataFrame:

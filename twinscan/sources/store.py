@@ -7,6 +7,10 @@
 A recipe row knows its neighbours, so attribution joins rows and never sorts a
 recipe again.  On disk, recipes and files are partitioned by ``backup_id`` and
 chunks are sorted in container order; a row group is about a container.
+
+Files are cut once, into a staged table.  Which occurrence of a chunk is stored,
+and where, is decided on fingerprints and places alone; the bytes are only read
+for the chosen places, which are broadcast to them while they are few.
 """
 
 from __future__ import annotations
@@ -18,9 +22,12 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators.chunking import fingerprint
-from ..plans.lineage import materialise, running_total
+from ..plans.lineage import materialise, running_total, staged
 
 CONTAINER_BYTES = 4 << 20
+#: Chosen places that are broadcast to the cut chunks (about 100 bytes each); more are shuffled.
+PLACES = 300_000
+PLACE = ["backup_id", "file_id", "seq"]
 
 
 @dataclass
@@ -34,27 +41,44 @@ class DedupStore:
         return DedupStore(materialise(self.chunks), materialise(self.recipes), materialise(self.files))
 
 
-def dedup_chunks(occurrences: DataFrame) -> DataFrame:
-    """Chunk occurrences with ``fp`` -> one row per fingerprint: the first writer's.
-
-    Partial aggregation drops the duplicates within a task before the shuffle.
-    """
-    first = F.struct("backup_id", "file_id", "seq")
-    return occurrences.groupBy("fp").agg(F.min(first).alias("first"), F.first("len").alias("len"), F.first("data").alias("data"))
+def first_writers(occurrences: DataFrame) -> DataFrame:
+    """``(fp, backup_id, file_id, seq, len)``: where each distinct chunk occurs first; no bytes are read."""
+    rows = occurrences.select("fp", F.struct(*PLACE, "len").alias("at"))
+    return rows.groupBy("fp").agg(F.min("at").alias("at")).select("fp", "at.*")
 
 
-def pack_containers(distinct: DataFrame, size: int = CONTAINER_BYTES) -> DataFrame:
-    """Distinct chunks in first-write order -> containers: a chunk is in the one its first byte falls in."""
-    rows = distinct.select("fp", "len", "data", F.col("first.backup_id").alias("b"), F.col("first.file_id").alias("f"), F.col("first.seq").alias("s"))
-    rows = running_total(rows, ["b", "f", "s"], "len", "at").withColumn("container_id", F.floor(F.col("at") / size).cast("long"))
+def pack_containers(first: DataFrame, size: int = CONTAINER_BYTES) -> DataFrame:
+    """First writers with ``(container_id, slot, container_off)``: a chunk is in the container its first byte falls in."""
+    rows = running_total(first, PLACE, "len", "at").withColumn("container_id", F.floor(F.col("at") / size).cast("long"))
     own = W.partitionBy("container_id").orderBy("at")
     rows = rows.withColumn("slot", F.row_number().over(own) - 1).withColumn("container_off", F.col("at") - F.first("at").over(own))
-    return rows.select("fp", "len", "data", "container_id", "slot", "container_off")
+    return rows.drop("at")
+
+
+def with_bytes(occurrences: DataFrame, chosen: DataFrame) -> DataFrame:
+    """The bytes of the chosen places."""
+    chosen = materialise(chosen).drop("len", "fp")
+    if chosen.limit(PLACES + 1).count() <= PLACES:
+        chosen = F.broadcast(chosen)
+    return occurrences.join(chosen, PLACE)
+
+
+def dedup_chunks(occurrences: DataFrame, container: int | None = None) -> DataFrame:
+    """Chunk occurrences with ``fp`` -> ``chunks``, one row per fingerprint: the first writer's."""
+    first = first_writers(occurrences)
+    if container:
+        first = pack_containers(first, container)
+    else:
+        none = F.lit(None)
+        first = first.select("*", none.cast("long").alias("container_id"), none.cast("int").alias("slot"), none.cast("long").alias("container_off"))
+    return with_bytes(occurrences, first).select("fp", "len", "data", "container_id", "slot", "container_off")
 
 
 def build_recipes(occurrences: DataFrame) -> DataFrame:
-    """Occurrences (no bytes needed) -> recipe rows with neighbours."""
-    rows = occurrences.select("backup_id", "file_id", "seq", "fp", "start", "len")
+    """Occurrences (no bytes needed) -> recipe rows with neighbours, which the chunkers of this library know."""
+    if "prev_fp" in occurrences.columns:
+        return occurrences.select(*PLACE, "fp", "start", "len", "prev_fp", "next_fp")
+    rows = occurrences.select(*PLACE, "fp", "start", "len")
     own = W.partitionBy("backup_id", "file_id").orderBy("seq")
     return rows.withColumn("prev_fp", F.lag("fp").over(own)).withColumn("next_fp", F.lead("fp").over(own))
 
@@ -62,22 +86,23 @@ def build_recipes(occurrences: DataFrame) -> DataFrame:
 def ingest(files: DataFrame, chunker, store: DedupStore | None = None, container: int | None = None) -> DedupStore:
     """Deduplicate files into a store, or into an existing one.
 
-    ``chunker(files)`` cuts.  Chunks that the store has are dropped by an anti
-    join on fingerprints before any bytes are shuffled.
+    ``chunker(files)`` cuts, once.  Chunks that the store has are dropped by an
+    anti join of fingerprints; only what is new of a version is read again.
     """
-    cut = chunker(files).withColumn("fp", fingerprint(F.col("data")))
+    cut = chunker(files)
+    cut = staged(cut if "fp" in cut.columns else cut.withColumn("fp", fingerprint(F.col("data"))))
     new = cut if store is None else cut.join(store.chunks.select("fp"), "fp", "left_anti")
-    distinct = dedup_chunks(new)
+    if store is None:
+        return DedupStore(dedup_chunks(cut, container), build_recipes(cut), files.drop("data"))
+    first = first_writers(new)
     if container:
-        chunks = pack_containers(distinct, container)
+        last = store.chunks.agg(F.max("container_id")).first()[0]
+        first = pack_containers(first, container).withColumn("container_id", F.col("container_id") + F.lit(-1 if last is None else last) + 1)
     else:
-        chunks = distinct.select("fp", "len", "data", F.lit(None).cast("long").alias("container_id"), F.lit(None).cast("int").alias("slot"), F.lit(None).cast("long").alias("container_off"))
-    made = DedupStore(chunks, build_recipes(cut), files.drop("data"))
-    if store is None:
-        return made
-    shift = store.chunks.agg(F.coalesce(F.max("container_id") + 1, F.lit(0)).alias("shift"))
-    moved = made.chunks.crossJoin(F.broadcast(shift)).withColumn("container_id", F.col("container_id") + F.col("shift")).drop("shift")  # one row
-    return DedupStore(store.chunks.unionByName(moved), store.recipes.unionByName(made.recipes), store.files.unionByName(made.files))
+        none = F.lit(None)
+        first = first.select("*", none.cast("long").alias("container_id"), none.cast("int").alias("slot"), none.cast("long").alias("container_off"))
+    chunks = with_bytes(cut, first).select("fp", "len", "data", "container_id", "slot", "container_off")
+    return DedupStore(store.chunks.unionByName(chunks), store.recipes.unionByName(build_recipes(cut)), store.files.unionByName(files.drop("data")))
 
 
 def restore(store: DedupStore, recipes: DataFrame | None = None) -> DataFrame:
@@ -89,13 +114,22 @@ def restore(store: DedupStore, recipes: DataFrame | None = None) -> DataFrame:
     return whole.select("backup_id", "file_id", F.encode(text, "ISO-8859-1").alias("data"))
 
 
-def write_store(store: DedupStore, path: str, codec: str = "zstd") -> None:
+def write_store(store: DedupStore, path: str, codec: str = "zstd", buckets: int | None = None, name: str | None = None) -> None:
+    """Chunks in container order, recipes and files by backup.
+
+    With ``buckets`` and ``name`` the recipes are a table ``<name>_recipes``, bucketed
+    and sorted by fingerprint like the record tables they are joined with.
+    """
     out = lambda df: df.write.option("compression", codec)
     out(store.chunks.repartitionByRange("container_id", "slot").sortWithinPartitions("container_id", "slot")).option("parquet.block.size", CONTAINER_BYTES).parquet(f"{path}/chunks")
-    out(store.recipes).partitionBy("backup_id").parquet(f"{path}/recipes")
+    if buckets:
+        out(store.recipes).mode("overwrite").option("path", f"{path}/recipes").bucketBy(buckets, "fp").sortBy("fp").saveAsTable(f"{name}_recipes")
+    else:
+        out(store.recipes).partitionBy("backup_id").parquet(f"{path}/recipes")
     out(store.files).partitionBy("backup_id").parquet(f"{path}/files")
 
 
-def open_store(spark: SparkSession, path: str) -> DedupStore:
+def open_store(spark: SparkSession, path: str, name: str | None = None) -> DedupStore:
     long = lambda df: df.withColumn("backup_id", F.col("backup_id").cast("long"))
-    return DedupStore(spark.read.parquet(f"{path}/chunks"), long(spark.read.parquet(f"{path}/recipes")), long(spark.read.parquet(f"{path}/files")))
+    recipes = spark.table(f"{name}_recipes") if name else long(spark.read.parquet(f"{path}/recipes"))
+    return DedupStore(spark.read.parquet(f"{path}/chunks"), recipes, long(spark.read.parquet(f"{path}/files")))

@@ -8,6 +8,8 @@ nothing: each batch writes its own folder, and scanning is a function of content
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -15,6 +17,7 @@ from pyspark.sql.streaming import StreamingQuery
 from ..functions.dictionary import Dictionary
 from ..operators import attribution, scan
 from ..operators.scan import Records
+from ..plans.lineage import shared_folder
 from ..sources.store import DedupStore
 
 
@@ -49,8 +52,8 @@ def earlier(spark: SparkSession, out: str, number: int) -> DataFrame | None:
     return spark.read.parquet(f"{out}/seen").where(F.col("batch") < number).select("fp")
 
 
-def stream_records(spark: SparkSession, out: str, dictionary: Dictionary, tiny: int = 1) -> Records:
-    return scan.route(spark.read.parquet(f"{out}/raw").drop("batch"), dictionary, tiny)
+def stream_records(spark: SparkSession, out: str, tiny: int = 1) -> Records:
+    return scan.route(spark.read.parquet(f"{out}/raw").drop("batch"), tiny)
 
 
 def attribute_new(store: DedupStore, records: Records, dictionary: Dictionary, recipes: DataFrame) -> DataFrame:
@@ -63,6 +66,41 @@ def arriving_chunks(stream: DataFrame, seen_at: str, delay: str) -> DataFrame:
     return stream.withWatermark(seen_at, delay).dropDuplicatesWithinWatermark(["fp"])
 
 
+def new_chunks(stream: DataFrame, store: DedupStore, seen_at: str, delay: str) -> DataFrame:
+    """Arriving chunks, each once, that a store doesn't have: what has to be written and scanned."""
+    return arriving_chunks(stream, seen_at, delay).join(store.chunks.select("fp"), "fp", "left_anti")
+
+
+def landed(rows: DataFrame, order: str, parts: int = 3) -> str:
+    """Write a table to the shared folder as files that cover one stretch of ``order`` each; returns the folder."""
+    path = f"{shared_folder(rows.sparkSession)}/landed-{uuid.uuid4().hex}"
+    rows.repartitionByRange(parts, order).sortWithinPartitions(order).write.parquet(path)
+    return path
+
+
+def run_to_table(stream: DataFrame, mode: str) -> DataFrame:
+    """Run a stream over all there is, in ``append``, ``update`` or ``complete`` mode.
+
+    The last state of a complete table is kept, else the rows of all batches.
+    """
+    spark = stream.sparkSession
+    path = f"{shared_folder(spark)}/streamed-{uuid.uuid4().hex}"
+
+    def batch(rows: DataFrame, number: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    stream.writeStream.foreachBatch(batch).outputMode(mode).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start().awaitTermination()
+    out = spark.read.parquet(path)
+    if mode == "complete":
+        out = out.where(F.col("batch") == out.agg(F.max("batch")).first()[0])
+    return out.drop("batch")
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a stream has dropped because they came later than its watermark."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
 def alert_counts(events: DataFrame, keywords: Dictionary, text: Column, ts: str = "ts", *, window: str = "1 hour", slide: str | None = None, delay: str = "1 hour") -> DataFrame:
     """``(start, end, kw, n)``: events that hold a keyword, per window; rows later than the watermark are dropped."""
     hit = F.array(*(F.when(F.contains(text, F.lit(k.decode("utf-8"))), F.lit(k.decode("utf-8"))) for k in keywords.keywords))
