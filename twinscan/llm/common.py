@@ -2,52 +2,74 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.lineage import materialise
+
 #: Words of a text: runs of characters other than space, tab, LF, VT, FF, CR.
 WORD = r"[^\x20\x09-\x0D]+"
-#: Rows up to which a small table is broadcast; larger ones are joined salted.
+#: Rows up to which a small table is broadcast.
 BROADCAST_ROWS = 50_000
-SALTS = 64
+#: A key is hot if it holds more than one in HOT rows; so fewer than HOT keys are.
+HOT = 4096
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def materialise(df: DataFrame) -> DataFrame:
-    """Cut the lineage with a reliable checkpoint in the cluster's shared folder.
+def same(a: Column, b: Column) -> Column:
+    return a.eqNullSafe(b)
+
 
-    The folder is the one that ``spark.checkpoint.dir`` names; only where the
-    session has none (tests, notebooks) is a temporary one set.
-    """
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="twinscan-"))
-    return df.checkpoint(eager=True)
+def _on(left: DataFrame, right: DataFrame, keys: list[str]) -> Column:
+    """Equality of ``keys``, which ``right`` calls ``__k0``, ``__k1``..., nulls matching nulls."""
+    on = None
+    for i, k in enumerate(keys):
+        one = left[k].eqNullSafe(right[f"__k{i}"])
+        on = one if on is None else on & one
+    return on
 
 
-def same(a: Column, b: Column) -> Column:
-    return a.eqNullSafe(b)
+def hot_keys(rows: DataFrame, keys: list[str]) -> DataFrame:
+    """``(__k0, __k1...)``: the keys that hold more than one in ``HOT`` rows, so fewer than ``HOT``."""
+    total = rows.count()
+    named = rows.groupBy(*(F.col(k).alias(f"__k{i}") for i, k in enumerate(keys))).agg(F.count("*").alias("__n"))
+    return named.where(F.col("__n") * HOT > total).drop("__n")
 
 
-def attach(rows: DataFrame, small: DataFrame, key: str, salt_from: str, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """Left-join ``small`` (one row per ``key``, nulls match nulls) onto ``rows``.
+def attach(rows: DataFrame, small: DataFrame, keys: str | list[str], limit: int = BROADCAST_ROWS) -> DataFrame:
+    """Left-join ``small`` (one row per key, nulls match nulls) onto ``rows``.
 
-    ``small`` is counted first: up to ``limit`` rows it is broadcast; beyond that
-    each of its rows is repeated for ``SALTS`` salts, so that a key which holds a
-    third of all rows is spread over as many tasks.
+    ``small`` is written out and counted; up to ``limit`` rows are broadcast.
+    Beyond that both sides are shuffled, but for the hot keys of ``rows``: these
+    are fewer than ``HOT``, so their part of ``small`` is broadcast, and no key
+    meets in one task.
     """
-    right = small.withColumnRenamed(key, "__key")
-    if small.count() <= limit:
-        return rows.join(F.broadcast(right), rows[key].eqNullSafe(right["__key"]), "left").drop("__key")
-    left = rows.withColumn("__salt", F.pmod(F.xxhash64(salt_from), F.lit(SALTS)).cast("int"))
-    right = right.withColumn("__rsalt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    joined = left.join(right, (left["__salt"] == right["__rsalt"]) & left[key].eqNullSafe(right["__key"]), "left")
-    return joined.drop("__key", "__salt", "__rsalt")
+    keys = [keys] if isinstance(keys, str) else keys
+    own = [f"__k{i}" for i in range(len(keys))]
+    right = materialise(small.withColumnsRenamed(dict(zip(keys, own))))
+    if right.count() <= limit:
+        return rows.join(F.broadcast(right), _on(rows, right, keys), "left").drop(*own)
+    hot = materialise(hot_keys(rows, keys))
+    if not hot.count():
+        return rows.join(right, _on(rows, right, keys), "left").drop(*own)
+    asked = hot.withColumnsRenamed({o: f"__h{i}" for i, o in enumerate(own)})
+    few = right.join(F.broadcast(asked), _on(asked, right, [f"__h{i}" for i in range(len(own))]), "right").drop(*own)
+    few = few.withColumnsRenamed({f"__h{i}": o for i, o in enumerate(own)})
+    near = rows.join(F.broadcast(few), _on(rows, few, keys)).drop(*own)
+    cold = rows.join(F.broadcast(hot), _on(rows, hot, keys), "left_anti")
+    return near.unionByName(cold.join(right, _on(cold, right, keys), "left").drop(*own))
+
+
+def _lowest(edges: DataFrame, total: int) -> DataFrame:
+    """``edges(u, v)`` with ``m``: the smallest ``v`` of their ``u``; hot ``u`` are looked up in a broadcast table."""
+    low = edges.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("__n"))
+    hot = F.col("__n") * HOT > total
+    few = F.broadcast(low.where(hot).select("u", "m"))  # fewer than HOT
+    far = edges.join(few, "u", "left_anti").join(low.where(~hot).select("u", "m"), "u")
+    return edges.join(few, "u").unionByName(far)
 
 
 def components(edges: DataFrame, max_rounds: int = 50) -> DataFrame:
@@ -55,7 +77,8 @@ def components(edges: DataFrame, max_rounds: int = 50) -> DataFrame:
 
     ``root`` is the smallest node reachable.  Only nodes with an edge to another
     node come out, roots included.  Alternates large-star and small-star steps
-    until the edge set no longer changes; each round is checkpointed.
+    until the edge set no longer changes; each round is checkpointed.  The hub of
+    a large star is never a join key: hubs are few and their minima broadcast.
     """
     e = materialise(
         edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
@@ -67,11 +90,10 @@ def components(edges: DataFrame, max_rounds: int = 50) -> DataFrame:
             break
         before = mark
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        e = materialise(small.unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct())
+        large = _lowest(both, 2 * mark[0]).where("v > u").select(F.col("v").alias("u"), F.least("u", "m").alias("v")).distinct()
+        met = _lowest(large, mark[0])
+        small = met.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        e = materialise(small.unionByName(met.select("u", F.col("m").alias("v"))).where("u <> v").distinct())
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     roots = e.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()

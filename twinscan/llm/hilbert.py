@@ -11,8 +11,8 @@ The law is ``rows``: shards hold counts at most one apart.  The order is total
 (curve, text hash, id), so a group of any size is dealt over several range
 partitions; places come from counts per partition, not from one global window.
 
-Defined cases: null text has size 1 and CRC 0; null source and language have
-grid place 0; repeated rows are interchangeable; an empty table gives an empty
+Defined cases: null text has size 1 and CRC 0; texts of any length count whole;
+null source and language have grid place 0; repeated rows are interchangeable; an empty table gives an empty
 result; other columns are ignored.
 """
 
@@ -23,10 +23,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import attach, materialise, table
+from ..plans.lineage import ONE_TASK, materialise, running_totals
+from .common import attach, table
 
 SHARDS = 8
 BITS = 8
@@ -70,12 +70,13 @@ def _curve(dims: int, bits: int):
     return run
 
 
-def ranked(rows: DataFrame, column: str, name: str, bits: int = BITS) -> DataFrame:
+def ranked(rows: DataFrame, column: str, name: str, bits: int = BITS, one_task: int = ONE_TASK) -> DataFrame:
     """Add ``name``: the place of a value among the distinct ones, scaled to ``bits`` bits."""
-    values = rows.select(column).distinct().where(F.col(column).isNotNull())
-    place = F.percent_rank().over(W.orderBy(column))
-    values = materialise(values.withColumn(name, F.floor(place * ((1 << bits) - 1)).cast("int")))
-    return attach(rows, values, column, "h").withColumn(name, F.coalesce(F.col(name), F.lit(0)))
+    values = materialise(rows.select(column).distinct().where(F.col(column).isNotNull()))
+    last = max(1, values.count() - 1)
+    values = running_totals(values, [column], {"__at": F.lit(1)}, one_task)
+    values = values.select(column, F.floor(F.col("__at") * ((1 << bits) - 1) / F.lit(last)).cast("int").alias(name))
+    return attach(rows, values, column).withColumn(name, F.coalesce(F.col(name), F.lit(0)))
 
 
 def hilbert_order(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", dims: tuple[str, ...] = ("source", "lang"), bits: int = BITS) -> DataFrame:
@@ -90,7 +91,7 @@ def hilbert_order(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text"
     )
     rows = materialise(rows)
     groups = rows.groupBy("h", "size").agg(*(F.min(f"d{i}").alias(f"s{i}") for i in range(len(dims))))
-    placed = rows.join(groups, ["h", "size"])
+    placed = materialise(attach(rows, groups, ["h", "size"]))
     for i in range(len(dims)):
         placed = ranked(placed, f"s{i}", f"g{i}", bits)
     top = float((1 << bits) - 1)
@@ -98,18 +99,10 @@ def hilbert_order(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text"
     kept = ["doc_id", "size", "text_crc32", "h", *(f"d{i}" for i in range(len(dims)))]
     placed = placed.select(*kept, *(f"g{i}" for i in range(len(dims) + 1)))
     kinds = ", ".join(f"{n} {placed.schema[n].dataType.simpleString()}" for n in kept)
-    placed = placed.mapInArrow(_curve(len(dims) + 1, bits), f"{kinds}, curve long")
-    order = ["curve", "h", "doc_id", "size"]
-    ordered = placed.repartitionByRange(*order).sortWithinPartitions(*order)
-    number = F.monotonically_increasing_id()  # partition << 33 | row
-    ordered = materialise(ordered.withColumn("part", F.shiftright(number, 33)).withColumn("row", number.bitwiseAND((1 << 33) - 1)))
-    counts = ordered.groupBy("part").agg(F.count("*").alias("n"))
-    # one row per range partition
-    before = F.coalesce(F.sum("n").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    counts = counts.select(F.col("part").alias("__part"), before.alias("before"), F.sum("n").over(W.partitionBy()).alias("total"))
-    out = ordered.join(F.broadcast(counts), F.col("part") == F.col("__part"))
+    placed = materialise(placed.mapInArrow(_curve(len(dims) + 1, bits), f"{kinds}, curve long"))
+    out = running_totals(placed, ["curve", "h", "doc_id", "size"], {"place": F.lit(1)})
     named = [F.col(f"d{i}").alias(d) for i, d in enumerate(dims)]
-    return out.select("doc_id", "size", "text_crc32", (F.col("before") + F.col("row")).alias("place"), "total", "curve", *named)
+    return out.select("doc_id", "size", "text_crc32", F.col("place").cast("long").alias("place"), F.lit(placed.count()).cast("long").alias("total"), "curve", *named)
 
 
 def shard(docs: DataFrame, shards: int = SHARDS, **options) -> DataFrame:

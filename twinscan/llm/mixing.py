@@ -6,16 +6,19 @@ filled in Efraimidis-Spirakis order: every document draws an exponential key
 ``-ln(u) / quality weight`` and documents are taken by ascending key until the
 budget is full.  The document on the border gives just the words still missing.
 
-A source may hold most of the rows, so no window runs over a source: keys are
-mapped monotonically to 4096 bins of 4096 sub-bins; sums per bin tell which
-bins are wholly in or out, and only the one sub-bin that holds the border of a
-source is ordered row by row.
+A source may hold most of the rows, so no window runs over a source: the
+logarithm of a key is cut into digits of 4096 bins each, which a weight only
+shifts, so that no bin is crowded by texts of a low weight.  Sums per bin tell
+which bins are wholly in or out; the bin that holds the border of a source is
+cut by the next digit while it has many rows, and only what is left is ordered
+row by row, equal rows as one.
 
 Defined cases: null or empty text has size 0 and takes nothing; a null source
 is a source of its own (last); a null doc_id draws its key from the empty
 string; equal keys are ordered by doc_id, then size, and fully equal rows are
-interchangeable; an empty table gives an empty result; other columns of the
-input are ignored.
+interchangeable; a weight that is null or not above zero comes last; texts of
+any length are counted whole; an empty table gives an empty result; other
+columns of the input are ignored.
 """
 
 from __future__ import annotations
@@ -24,9 +27,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WORD, attach, materialise, table
+from ..plans.lineage import ONE_TASK, materialise, running_totals
+from .common import WORD, attach, table
 
-BINS = 4096
+#: Bins of a digit of a key's logarithm, digits, and rows of a border bin that are ordered without the next digit.
+BINS, DIGITS = 4096, 3
+EDGE_ROWS = 100_000
 MAX_EPOCHS = 3
 CYCLE = 3
 SEED = "mix"
@@ -48,31 +54,75 @@ def uniform(doc_id: Column, seed: str = SEED) -> Column:
     return (F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") + F.lit(0.5)) / F.lit(float(1 << 52))
 
 
-def source_targets(sizes: DataFrame, max_epochs: int = MAX_EPOCHS, weights: DataFrame | None = None) -> DataFrame:
+def source_targets(sizes: DataFrame, max_epochs: int = MAX_EPOCHS, weights: DataFrame | None = None, one_task: int = ONE_TASK) -> DataFrame:
     """``sizes(source, source_size)`` -> the same with ``target double``.
 
     ``weights(source, weight)`` gives the shares; without it sources weigh 1, 2,
     3, 1, 2, 3... by code point.  The target is ``min(cap, weight * level)`` with
     the one level at which all targets add up to all words: the fixed point of
     handing the excess over ``max_epochs`` times a source's size to the others.
+    More than ``one_task`` sources are ordered by range partitions.
     """
-    by_name = W.orderBy(F.col("source").asc_nulls_last())
     if weights is None:
-        t = sizes.withColumn("weight", ((F.row_number().over(by_name) - 1) % CYCLE + 1).cast("double"))
+        t = running_totals(sizes, [F.col("source").asc_nulls_last()], {"__at": F.lit(1)}, one_task)
+        t = t.withColumn("weight", (F.col("__at") % CYCLE + 1).cast("double")).drop("__at")
     else:
         t = sizes.join(weights.withColumnRenamed("source", "__s"), F.col("source").eqNullSafe(F.col("__s")), "left")
         t = t.withColumn("weight", F.coalesce(F.col("weight").cast("double"), F.lit(0.0))).drop("__s")
     t = t.withColumn("cap", (F.lit(max_epochs) * F.col("source_size")).cast("double"))
-    by_ratio = W.orderBy(F.col("ratio"), F.col("source").asc_nulls_last())
     t = t.withColumn("ratio", F.coalesce(F.col("cap") / F.nullif("weight", F.lit(0.0)), F.lit(float("inf"))))
-    spare = F.sum("source_size").over(W.partitionBy()) - F.coalesce(F.sum("cap").over(by_ratio.rowsBetween(W.unboundedPreceding, -1)), F.lit(0.0))
-    open_weight = F.sum("weight").over(by_ratio.rowsBetween(0, W.unboundedFollowing))
-    t = t.withColumn("level", spare / F.nullif(open_weight, F.lit(0.0)))
-    t = t.withColumn("level", F.max(F.when(F.col("level") <= F.col("ratio"), F.col("level"))).over(W.partitionBy()))
-    target = F.least("cap", F.col("weight") * F.coalesce("level", F.lit(float("inf"))))
+    t = materialise(t)
+    words, weighs = t.agg(F.coalesce(F.sum("source_size"), F.lit(0)), F.coalesce(F.sum("weight"), F.lit(0.0))).first()
+    t = running_totals(t, [F.col("ratio"), F.col("source").asc_nulls_last()], {"__full": "cap", "__gone": "weight"}, one_task)
+    # the level if all sources before are at their caps
+    level = (F.lit(float(words)) - F.col("__full")) / F.nullif(F.lit(float(weighs)) - F.col("__gone"), F.lit(0.0))
+    top = t.select(level.alias("level"), "ratio").where("level <= ratio").agg(F.max("level")).first()[0]
+    target = F.least("cap", F.col("weight") * F.lit(float("inf") if top is None else top))
     return t.select("source", "source_size", F.when(F.col("weight") > 0, target).otherwise(0.0).alias("target"))
 
 
+def keyed(docs: DataFrame, doc_id: str, text: str, source: str, weight: Column | None, seed: str) -> DataFrame:
+    """``(doc_id, source, size, key, bin1, bin2, ...)``, one row per input row."""
+    weight = quality_weight(F.col(text)) if weight is None else weight
+    rows = docs.select(
+        F.col(doc_id).alias("doc_id"),
+        F.col(source).alias("source"),
+        word_count(F.col(text)).alias("size"),
+        F.when(weight > 0, -F.log(uniform(F.col(doc_id), seed)) / weight).otherwise(F.lit(float("inf"))).alias("key"),
+    )
+    # log2 of a key, from -64 up to 64, as a place in [0, BINS)
+    place = F.least(F.greatest(F.log2("key"), F.lit(-64.0)), F.lit(63.999999)) + 64
+    rows = rows.withColumn("__place", place / 128 * BINS)
+    for d in range(1, DIGITS + 1):
+        rows = rows.withColumn(f"bin{d}", F.floor("__place").cast("int"))
+        rows = rows.withColumn("__place", (F.col("__place") - F.col(f"bin{d}")) * BINS)
+    return rows.drop("__place")
+
+
+def borders(rows: DataFrame, plan: DataFrame, edge_rows: int = EDGE_ROWS) -> tuple[DataFrame, int]:
+    """Where each source's budget ends: ``(source, spent, at1, at2, ...)`` and the number of digits.
+
+    ``at1, at2...`` are the bins of the border and ``spent`` the words in front of
+    it; a source that is wholly in has no row.
+    """
+    found = plan.select("source", "budget", F.lit(0).cast("long").alias("spent"))
+    inside = rows
+    for d in range(1, DIGITS + 1):
+        sums = inside.groupBy("source", f"bin{d}").agg(F.sum("size").alias("n"), F.count("*").alias("rows"))
+        sums = attach(sums, found, "source")
+        before = F.sum("n").over(W.partitionBy("source").orderBy(f"bin{d}").rowsBetween(W.unboundedPreceding, -1))  # BINS rows at most
+        sums = sums.withColumn("spent", F.col("spent") + F.coalesce(before, F.lit(0)))
+        first = F.min(F.struct(F.col(f"bin{d}").alias(f"at{d}"), "spent", "rows")).alias("first")
+        known = ["budget", *(f"at{i}" for i in range(1, d))]
+        at = sums.where("spent + n > budget").groupBy("source").agg(*(F.first(c).alias(c) for c in known), first)
+        found = materialise(at.select("source", *known, f"first.at{d}", "first.spent", "first.rows"))
+        most = found.agg(F.max("rows")).first()[0] or 0
+        found = found.drop("rows")
+        if most <= edge_rows or d == DIGITS:
+            return found.drop("budget"), d
+        inside = attach(inside, found.select("source", f"at{d}"), "source").where(f"bin{d} = at{d}").drop(f"at{d}")
+
+
 def mix(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", source: str = "source", weight: Column | None = None, shares: DataFrame | None = None, max_epochs: int = MAX_EPOCHS, seed: str = SEED) -> DataFrame:
     """One row per input row: doc_id, source, size, source_size, target, epochs, part, taken.
 
@@ -80,49 +130,27 @@ def mix(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", source:
     the fractional selection takes of it, ``taken = epochs * size + part``.
     ``weight`` is a quality-weight expression over the input (larger: likelier).
     """
-    rows = docs.select(
-        F.col(doc_id).alias("doc_id"),
-        F.col(source).alias("source"),
-        word_count(F.col(text)).alias("size"),
-        (-F.log(uniform(F.col(doc_id), seed)) / (quality_weight(F.col(text)) if weight is None else weight)).alias("key"),
-    )
-    place = (1 - F.exp(-F.col("key"))) * BINS
-    bin1 = F.least(F.floor(place), F.lit(BINS - 1)).cast("int")
-    bin2 = F.least(F.floor((place - bin1) * BINS), F.lit(BINS - 1)).cast("int")
-    rows = materialise(rows.withColumn("bin1", bin1).withColumn("bin2", bin2))
-
+    rows = materialise(keyed(docs, doc_id, text, source, weight, seed))
     plan = source_targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")), max_epochs, shares)
     plan = plan.withColumn("epochs", F.coalesce(F.floor(F.col("target") / F.nullif("source_size", F.lit(0))), F.lit(0)).cast("long"))
-    plan = plan.withColumn("budget", F.floor(F.col("target") - F.col("epochs") * F.col("source_size")).cast("long"))
-    plan = materialise(plan)
-
-    def border(of: DataFrame, column: str, spent: str) -> DataFrame:
-        """Per source, the bin in which the running sum passes the budget, and the sum before it."""
-        sums = attach(of.groupBy("source", column).agg(F.sum("size").alias("n")), plan.select("source", "budget"), "source", column)
-        before = F.sum("n").over(W.partitionBy("source").orderBy(column).rowsBetween(W.unboundedPreceding, -1))
-        sums = sums.withColumn("before", F.coalesce(before, F.lit(0)))
-        if spent:
-            sums = attach(sums, step1.select("source", "spent"), "source", column).withColumn("before", F.col("before") + F.col("spent")).drop("spent")
-        at = sums.where("before + n > budget").groupBy("source").agg(F.min(F.struct(column, "before")).alias("at"))
-        return at.select("source", F.col(f"at.{column}").alias(f"{column}_at"), F.col("at.before").alias("spent"))
-
-    step1 = materialise(border(rows, "bin1", ""))
-    inside = attach(rows, step1.select("source", "bin1_at"), "source", "doc_id").where("bin1 = bin1_at").drop("bin1_at")
-    step2 = border(inside, "bin2", "spent").withColumnRenamed("spent", "spent2")
-    plan = plan.join(step1.select(F.col("source").alias("s1"), "bin1_at"), F.col("source").eqNullSafe(F.col("s1")), "left").drop("s1")
-    plan = plan.join(step2.withColumnRenamed("source", "s2"), F.col("source").eqNullSafe(F.col("s2")), "left").drop("s2")
-
-    full = attach(rows, materialise(plan), "source", "doc_id")
-    # 1: before the border, wholly in; 0: in the border's own sub-bin; -1: behind it
-    side = F.when(F.col("bin1_at").isNull() | (F.col("bin1") < F.col("bin1_at")), 1).when(F.col("bin1") > F.col("bin1_at"), -1)
-    side = side.when(F.col("bin2_at").isNull() | (F.col("bin2") < F.col("bin2_at")), 1).when(F.col("bin2") > F.col("bin2_at"), -1).otherwise(0)
-    full = full.withColumn("side", side)
-    sure = full.where("side <> 0").withColumn("part", F.when(F.col("side") == 1, F.col("size")).otherwise(F.lit(0)).cast("long"))
+    plan = materialise(plan.withColumn("budget", F.floor(F.col("target") - F.col("epochs") * F.col("source_size")).cast("long")))
+    border, digits = borders(rows, plan, EDGE_ROWS)
+    full = attach(attach(rows, plan, "source"), border, "source")
+    # 1: before the border, wholly in; -1: behind it; 0: in its bin
+    side = F.when(F.col("at1").isNull(), 1)
+    for d in range(1, digits + 1):
+        side = side.when(F.col(f"bin{d}") < F.col(f"at{d}"), 1).when(F.col(f"bin{d}") > F.col(f"at{d}"), -1)
+    full = full.withColumn("side", side.otherwise(0))
+    kept = ["doc_id", "source", "size", "source_size", "target", "epochs"]
+    sure = full.where("side <> 0").select(*kept, F.when(F.col("side") == 1, F.col("size")).otherwise(F.lit(0)).cast("long").alias("part"))
+    # equal rows are one row with a count until their parts are told
+    edge = full.where("side = 0").groupBy(*kept, "key", "budget", "spent").agg(F.count("*").alias("copies"))
     run = W.partitionBy("source").orderBy("key", "doc_id", "size").rowsBetween(W.unboundedPreceding, -1)
-    left = F.col("budget") - F.col("spent2") - F.coalesce(F.sum("size").over(run), F.lit(0))
-    edge = full.where("side = 0").withColumn("part", F.greatest(F.lit(0), F.least("size", left)).cast("long"))
-    out = sure.unionByName(edge)
-    return out.select("doc_id", "source", "size", "source_size", "target", "epochs", "part", (F.col("epochs") * F.col("size") + F.col("part")).alias("taken"))
+    left = F.col("budget") - F.col("spent") - F.coalesce(F.sum(F.col("size") * F.col("copies")).over(run), F.lit(0))
+    edge = edge.withColumn("left", left).withColumn("copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("copies") - 1)))
+    part = F.greatest(F.lit(0), F.least("size", F.col("left") - F.col("copy") * F.col("size"))).cast("long")
+    out = sure.unionByName(edge.select(*kept, part.alias("part")))
+    return out.select(*kept, "part", (F.col("epochs") * F.col("size") + F.col("part")).alias("taken"))
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
@@ -130,13 +158,13 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
 
     A document of which the fractional selection takes any word is given whole,
     so that no text is cut; a document without words follows its source's epochs.
+    Rows that share a doc_id are taken equally often, as often as the one taken most.
     """
-    copies = mix(docs, **options).groupBy("doc_id").agg(
+    doc_id = options.get("doc_id", "doc_id")
+    copies = mix(docs, **options).groupBy(F.col("doc_id").alias(doc_id)).agg(
         F.max(F.col("epochs") + F.when(F.col("part") > 0, 1).otherwise(0)).alias("__copies")
     )
-    named = copies.withColumnRenamed("doc_id", "__id")
-    out = docs.join(named, docs[options.get("doc_id", "doc_id")].eqNullSafe(named["__id"]))
-    out = out.where("__copies > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies").cast("int"))))
+    out = attach(docs, copies, doc_id).where("__copies > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies").cast("int"))))
     return out.select(*[docs[c] for c in docs.columns])
 
 
