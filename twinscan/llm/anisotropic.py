@@ -14,7 +14,8 @@ probes is calibrated on the sample so that ``recall`` is met: few on clustered
 data, all of them on data without structure.  A query goes on to further cells
 until those it has probed hold ``k`` other vectors.  Cells and query groups are dealt
 out in units of bounded size, so neither a hot cell nor many queries meet in one
-task.  Codebooks, cells and calibration come from a bounded sample; every row is
+task; a block is sent once per ``QUERIES`` queries of its cell, a query once per
+block it probes.  Codebooks, cells and calibration come from a bounded sample; every row is
 indexed.
 
 Defined cases: vectors that are null, zero, of another length than most, or
@@ -35,13 +36,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import materialise, table
+from ..plans.lineage import materialise
+from .common import table
 
 CODES = 16
 SAMPLE = 6_000
 PARALLEL = 0.2
 #: Vectors of a block and queries of a group that one unit of work compares.
-BLOCK, QUERIES = 8192, 2048
+BLOCK, QUERIES = 8192, 8192
 #: Vectors of a block reranked first; their exact scores bound what else is reranked.
 SHORTLIST = 160
 RECALL = 0.97
@@ -221,6 +223,8 @@ def nearest(rows: DataFrame, is_query, *, k: int = 20, vec_id: str = "vec_id", v
     spark = rows.sparkSession
     finite = lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) != float("inf"))
     v = F.col("vector")
+    # vectors of floats are sent as floats, which lose nothing, and multiplied as doubles
+    kind = np.float32 if rows.schema[vector].dataType.simpleString() == "array<float>" else np.float64
     rows = rows.select(F.col(vec_id).cast("long").alias("vec_id"), F.col(vector).cast("array<double>").alias("vector"))
     rows = rows.where(F.col("vec_id").isNotNull() & F.coalesce(F.forall(v, finite) & F.exists(v, lambda e: e != 0), F.lit(False)))
     schema = "query_id long, rank int, vec_id long, score double"
@@ -246,7 +250,7 @@ def nearest(rows: DataFrame, is_query, *, k: int = 20, vec_id: str = "vec_id", v
                 x = part.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
                 packed = quantiser.pack(quantiser.codes(x))
                 raw = lambda a: pa.FixedSizeBinaryArray.from_buffers(pa.binary(a.shape[1] * a.itemsize), len(a), [None, pa.py_buffer(np.ascontiguousarray(a).tobytes())]).cast(pa.binary())
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(nearest_cell(x, centres).astype(np.int32)), raw(packed), raw(x)], ["vec_id", "cell", "code", "vector"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(nearest_cell(x, centres).astype(np.int32)), raw(packed), raw(x.astype(kind))], ["vec_id", "cell", "code", "vector"])
 
     indexed = materialise(rows.mapInArrow(index, "vec_id long, cell int, code binary, vector binary"))
 
@@ -257,7 +261,7 @@ def nearest(rows: DataFrame, is_query, *, k: int = 20, vec_id: str = "vec_id", v
     def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _, centres = model.value
         for b in batches:
-            x = np.frombuffer(b"".join(b.column(1).to_pylist()), float).reshape(-1, dim)
+            x = np.frombuffer(b"".join(b.column(1).to_pylist()), kind).astype(float).reshape(-1, dim)
             order = np.argsort(-(x @ centres.T), axis=1, kind="stable").astype(np.int32)
             # rows of the query's own id, wherever they are, are not among its neighbours
             few = held[order].cumsum(1) < k + b.column(2).to_numpy(zero_copy_only=False)[:, None]
@@ -284,7 +288,7 @@ def nearest(rows: DataFrame, is_query, *, k: int = 20, vec_id: str = "vec_id", v
         q, x = pdf[asks], pdf[~asks].sort_values("vec_id")
         if not len(q) or not len(x):
             return pd.DataFrame({"query_id": [], "vec_id": [], "score": []})
-        wide = lambda f: np.frombuffer(b"".join(f["vector"]), float).reshape(-1, dim)
+        wide = lambda f: np.frombuffer(b"".join(f["vector"]), kind).astype(float).reshape(-1, dim)
         packed = np.frombuffer(b"".join(x["code"]), np.uint8).reshape(len(x), -1)
         q_id, x_id = q["vec_id"].to_numpy(), x["vec_id"].to_numpy()
         i, j, score = search_block(quantiser, wide(q), q_id, wide(x), x_id, packed, k, max(shortlist, 4 * k))
