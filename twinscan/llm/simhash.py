@@ -12,7 +12,7 @@ Each anchor's fingerprints are compared where they meet; a search from an
 unvisited fingerprint absorbs what it links to, so a large group of near copies
 costs few comparisons and gives one edge per fingerprint, never all pairs.
 
-Defined cases: null and empty texts have fingerprint zero and link like any
+Defined cases: texts of any length are read whole; null and empty texts have fingerprint zero and link like any
 other; exact copies are folded into one fingerprint before anything is
 replicated; a null doc_id never names a component unless all its members are
 null; an empty table gives an empty result; other columns are ignored.
@@ -27,10 +27,10 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import components, materialise, table
+from ..plans.lineage import materialise
+from .common import attach, components, table
 
 SHINGLE = 3
 SEED = 42
@@ -184,12 +184,12 @@ def simhash_groups(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     """``(doc_id, fp long, component_id)``, one row per input row."""
     prints = materialise(fingerprints(docs, doc_id, text))
     distinct = materialise(prints.groupBy("fp").agg(F.min("doc_id").alias("first")))
-    tree = components(near_links(distinct))
-    nodes = distinct.join(tree, distinct["fp"] == tree["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
-    linked = nodes.join(tree.select("root").distinct(), "root", "left_semi")
-    low = linked.groupBy("root").agg(F.min("first").alias("component_id"))
-    named = nodes.join(low, "root", "left").select("fp", F.coalesce("component_id", "first").alias("component_id"))
-    return prints.join(named, "fp").select("doc_id", "fp", "component_id")
+    tree = components(near_links(distinct)).withColumnRenamed("node", "fp")
+    tree = materialise(tree.join(distinct, "fp"))
+    named = attach(tree.select("fp", "root"), tree.groupBy("root").agg(F.min("first").alias("component_id")), "root")
+    nodes = distinct.join(named.select("fp", "component_id", F.lit(True).alias("linked")), "fp", "left")
+    nodes = nodes.select("fp", F.when(F.col("linked"), F.col("component_id")).otherwise(F.col("first")).alias("component_id"))
+    return attach(prints, nodes, "fp")
 
 
 def drop_near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -199,11 +199,11 @@ def drop_near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str =
     can't be told apart by name, all stay.
     """
     groups = simhash_groups(docs, doc_id=doc_id, text=text)
-    keep = groups.where("doc_id = component_id").select(F.col("doc_id").alias("__id")).distinct()
-    named = docs.where(F.col(doc_id).isNotNull())
-    kept = named.join(keep, named[doc_id] == keep["__id"], "left_semi")
-    once = kept.withColumn("__n", F.row_number().over(W.partitionBy(doc_id).orderBy(doc_id))).where("__n = 1").drop("__n")
-    return once.unionByName(docs.where(F.col(doc_id).isNull()))
+    keep = groups.where("doc_id = component_id").groupBy(F.col("doc_id").alias(doc_id)).agg(F.count("*").alias("__n"))
+    named = attach(docs.where(F.col(doc_id).isNotNull()), keep, doc_id)
+    once = named.where("__n = 1").drop("__n")
+    several = named.where("__n > 1").drop("__n").dropDuplicates([doc_id])  # partial aggregates, so that no id meets in one task
+    return once.unionByName(several).unionByName(docs.where(F.col(doc_id).isNull()))
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
