@@ -2,13 +2,15 @@
 
 Tier one is a broadcast table of frequent pre-tokens with their lengths in
 tokens: what the tokenizer's own vocabulary says is frequent (merges are learnt
-by frequency), plus the most frequent pre-tokens of a few hundred rows
-of bounded size.
-It only saves work; counts never depend on it.  Tier two is a cache in each
+by frequency), plus the most frequent words of all documents.  These are counted
+map-side: a task keeps a summary of bounded size, in which a frequent word can't
+be lost, and gives its ``SUMMARY`` most frequent words; only those are added up.
+The tier only saves work; counts never depend on it.  Tier two is a cache in each
 worker: pre-tokens missing from tier one are encoded once by the tokenizers
 library and kept.  Documents are only mapped.
 
-Defined cases: null is the empty text (0 bytes, 0 tokens); special strings in a
+Defined cases: null is the empty text (0 bytes, 0 tokens); texts of any length
+are counted whole; special strings in a
 text count as their one token, as the library has it by default; texts with
 characters newer than this Python's tables are counted by the library as a
 whole; an empty table gives an empty result; other columns are ignored.
@@ -32,8 +34,8 @@ from .wordbpe import SETTLED, byte_letters, tokenizer_path
 # Fixed value: the pre-token pattern of the published byte-level BPE files.
 PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 LIMIT = 1024
-#: Rows, bytes of a row and entries that tier one may take from the documents.
-SAMPLE_ROWS, SAMPLE_BYTES, SAMPLE_ENTRIES = 500, 65_536, 20_000
+#: Words that a task's summary holds, that it gives, and that tier one takes from the documents.
+HELD, SUMMARY, TIER_ENTRIES = 40_000, 4096, 20_000
 CACHE_ENTRIES = 100_000
 CACHE_LENGTH = 64
 
@@ -117,16 +119,37 @@ def vocabulary_tier(path: str) -> dict[str, int]:
     return {w: len(e.ids) for w, e in zip(words, library.encode_batch(words, add_special_tokens=False))}
 
 
-def frequent_tier(docs: DataFrame, path: str, text: str = "text", rows: int = SAMPLE_ROWS) -> dict[str, int]:
-    """Tier one: the vocabulary, and the most frequent other pre-tokens of ``rows`` rows."""
-    tier = vocabulary_tier(path)
+def _summaries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The most frequent words of a task's documents with their counts.
+
+    When the summary is full the rarer half goes, and what is counted of a word
+    that comes again starts anew: a word can lose at most the counts that words in
+    the rarer half had.
+    """
+    seen: Counter = Counter()
+    for b in batches:
+        for i in range(0, b.num_rows, 256):
+            for t in b.column(0).slice(i, 256):
+                seen.update((t.as_py() or "").split(" "))
+            if len(seen) > 2 * HELD:
+                seen = Counter(dict(seen.most_common(HELD)))
+    top = [(w, n) for w, n in seen.most_common(SUMMARY) if n > 1 and 0 < len(w) < CACHE_LENGTH]
+    yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in top], pa.string()), pa.array([n for _, n in top], pa.int64())], ["word", "n"])
+
 
-    pattern, seen = regex.compile(PRE_TOKEN), Counter()
-    body = F.col(text).cast("string")
-    for r in docs.where(F.octet_length(body) <= SAMPLE_BYTES).select(body.alias("t")).take(rows):
-        seen.update(w for w in pattern.findall(r["t"]) if len(w) <= CACHE_LENGTH)
-    counting = Counting(path, tier)
-    return tier | counting.missing({w for w, n in seen.most_common(SAMPLE_ENTRIES) if n > 1 and w not in tier})
+def frequent_words(docs: DataFrame, text: str = "text", entries: int = TIER_ENTRIES) -> list[str]:
+    """The most frequent words between spaces, over all documents; at most ``entries``."""
+    body = docs.select(F.col(text).cast("string").alias("t"))
+    counts = body.mapInArrow(_summaries, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return [r.word for r in counts.orderBy(F.desc("n"), "word").limit(entries).collect()]
+
+
+def frequent_tier(docs: DataFrame, path: str, text: str = "text") -> dict[str, int]:
+    """Tier one: the vocabulary, and the documents' frequent words that are one pre-token, with a space in front too."""
+    tier = vocabulary_tier(path)
+    pattern = regex.compile(PRE_TOKEN)
+    words = {w for word in frequent_words(docs, text) for w in (word, " " + word) if w not in tier and pattern.findall(w) == [w]}
+    return tier | Counting(path, tier).missing(words)
 
 
 _LOADED: dict[str, Counting] = {}
@@ -147,7 +170,7 @@ def _mapper(path: str, shared) -> Callable:
 def count_tokens(docs: DataFrame, path: str | None = None, *, doc_id: str = "doc_id", text: str = "text", limit: int = LIMIT) -> DataFrame:
     """``(doc_id, n_bytes, n_tokens, over_limit)``, one row per input row."""
     path = path or tokenizer_path("byte_bpe_50k.json")
-    # at most the vocabulary and SAMPLE_ENTRIES strings of CACHE_LENGTH characters
+    # at most the vocabulary and TIER_ENTRIES words of CACHE_LENGTH characters, twice each
     shared = docs.sparkSession.sparkContext.broadcast(frequent_tier(docs, path, text))
     size = F.coalesce(F.octet_length(F.col(text).cast("string")), F.lit(0)).cast("long")
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"), size.alias("n_bytes"))
