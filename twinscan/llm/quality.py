@@ -6,9 +6,10 @@ and flattened into arrays, which score a batch of documents by numpy traversal.
 Labels, language, source and id are never inputs of a score.
 
 Defined cases: null and empty texts have all-zero statistics and a score like
-any other; rows without a label, or with a null one, are scored but not learnt
-from; of several labels of one document the largest counts; without any label
-every score is 0.5; an empty table gives an empty result; other columns are
+any other; texts of any length are read whole; ids may have any type; rows
+without a label, or with a null one, are scored but not learnt from; of several
+labels of one document the largest counts, of several texts of one id the one
+with the smallest statistics; without any label every score is 0.5; an empty table gives an empty result; other columns are
 ignored.
 """
 
@@ -149,12 +150,12 @@ def train(docs: DataFrame, labels: DataFrame, *, rows: int = TRAIN_ROWS, **optio
     known = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     known = known.groupBy("doc_id").agg(F.max("quality").alias("quality"))
     total = known.count()
-    buckets = 1 << 20
-    share = min(buckets, int(buckets * rows * 0.97 / max(total, 1)))
+    buckets = 1 << 40
+    share = max(1, min(buckets, int(buckets * rows * 0.97 / max(total, 1))))
     picked = known.where(F.pmod(F.xxhash64("doc_id", F.lit("train")), F.lit(buckets)) < share) if total > rows else known
     # at most `rows` ids, so their size is bounded
     picked = picked.select(F.col("doc_id").alias("__id"), F.col("quality").cast("double").alias("__y"))
-    met = docs.select("doc_id", "text").join(F.broadcast(picked), F.col("doc_id") == F.col("__id"))
+    met = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked), F.col("doc_id") == F.col("__id"))
 
     def stats(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -162,8 +163,11 @@ def train(docs: DataFrame, labels: DataFrame, *, rows: int = TRAIN_ROWS, **optio
             x = pa.ListArray.from_arrays(np.arange(0, len(flat) + 1, N_FEATURES, dtype=np.int32), pa.array(flat))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), x], ["id", "y", "x"])
 
-    got = met.select("doc_id", "__y", "text").mapInArrow(stats, "id long, y double, x array<double>").toPandas()
-    got = got.drop_duplicates("id").sort_values("id")  # the same rows in the same order on every run
+    kind = met.schema["doc_id"].dataType.simpleString()
+    got = met.select("doc_id", "__y", "text").mapInArrow(stats, f"id {kind}, y double, x array<double>").toPandas()
+    # the same rows in the same order on every run, one of each id
+    got["x"] = got["x"].map(tuple)
+    got = got.sort_values(["id", "x"]).drop_duplicates("id")
     x = np.array(got["x"].tolist(), np.float64).reshape(len(got), N_FEATURES)
     return fit(x, got["y"].to_numpy(float), **options)
 
