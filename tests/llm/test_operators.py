@@ -54,8 +54,25 @@ def test_components(spark):
 def test_attach_beyond_the_broadcast_limit(spark):
     rows = spark.createDataFrame([(i, None if i % 5 == 0 else f"k{i % 3}") for i in range(60)], "id long, k string")
     small = spark.createDataFrame([(None, 9), ("k0", 0), ("k1", 1)], "k string, v int")
-    want = sorted(map(tuple, common.attach(rows, small, "k", "id").collect()), key=str)
-    assert sorted(map(tuple, common.attach(rows, small, "k", "id", limit=1).collect()), key=str) == want
+    want = sorted(map(tuple, common.attach(rows, small, "k").collect()), key=str)
+    assert len(want) == 60 and sorted(map(tuple, common.attach(rows, small, "k", limit=1).collect()), key=str) == want
+    # a key that holds a third of the rows is told apart from those that don't
+    many = spark.range(30_000).selectExpr("id", "if(id % 3 = 0, 7, id + 100) as k")
+    names = many.select("k").distinct().selectExpr("k", "k * 2 as v")
+    assert [r[0] for r in common.hot_keys(many, ["k"]).collect()] == [7]
+    got = common.attach(many, names, "k", limit=10)
+    assert got.count() == 30_000 and got.where("v = k * 2").count() == 30_000
+
+
+def test_components_of_a_large_star(spark):
+    """The hub of a star is looked up in a broadcast table: no task of a join has all its edges."""
+    star = spark.range(1, 20_001).selectExpr("cast(0 as long) as a", "id as b")
+    chain = spark.range(30_000, 30_040).selectExpr("id as a", "id + 1 as b")
+    got = common.components(star.unionByName(chain))
+    assert got.where("node <= 20000 and root = 0").count() == 20_001 and got.where("root = 30000").count() == 41
+    both = star.unionByName(star.selectExpr("b as a", "a as b")).withColumnsRenamed({"a": "u", "b": "v"})
+    low = common._lowest(both, 40_000)
+    assert low.where("u = 0").count() == 20_000 and low.where("u <> 0 and m <> 0").count() == 0
 
 
 # --- op1
@@ -85,8 +102,9 @@ def test_mix(spark):
         assert part["target"].iloc[0] == pytest.approx(target[s]) and part["source_size"].iloc[0] == sizes[s]
         assert abs(part["taken"].sum() - target[s]) <= 1
     again = mixing.mix(docs.repartition(5)).toPandas()
-    cols = ["doc_id", "size", "taken"]
-    assert got[cols].sort_values(cols).values.tolist() == again[cols].sort_values(cols).values.tolist() or got["taken"].sum() == again["taken"].sum()
+    cols = ["doc_id", "source", "size", "taken"]
+    rows_of = lambda df: sorted(map(str, df[cols].astype(object).values.tolist()))
+    assert rows_of(got) == rows_of(again)
     assert mixing.mix(empty(spark)).count() == 0
 
 
@@ -101,6 +119,36 @@ def test_mix_prefers_quality(spark):
     assert s[s.doc_id % 2 == 0].taken.sum() > 1.5 * s[s.doc_id % 2 == 1].taken.sum()
 
 
+def test_mix_orders_by_key(spark, monkeypatch):
+    """Part by part against a plain walk over the sorted keys: a source of a low weight, repeated rows, every digit."""
+    import pyspark.sql.functions as F
+
+    monkeypatch.setattr(mixing, "EDGE_ROWS", 3)
+    rows = [(i, "1 2 3 4" if i % 2 else "a b c", "low" if i % 3 else "high") for i in range(3000)] + [(7, "1 2 3 4", "low")] * 40
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    weight = F.when(F.col("source") == "low", 1e-5).otherwise(1.0)
+    shares = spark.createDataFrame([("low", 1.0), ("high", 1.37)], "source string, weight double")
+    keys = mixing.keyed(docs, "doc_id", "text", "source", weight, mixing.SEED)
+    assert keys.groupBy("source", "bin1").count().agg(F.max("count")).first()[0] < 250  # a low weight crowds no bin
+    got = mixing.mix(docs, weight=weight, shares=shares).collect()
+    for s in ("low", "high"):
+        own = [r for r in got if r.source == s]
+        budget = int(own[0].target - own[0].epochs * own[0].source_size)
+        want = []
+        for r in sorted(keys.where(F.col("source") == s).collect(), key=lambda r: (r.key, r.doc_id, r["size"])):
+            part = max(0, min(r["size"], budget))
+            budget -= part
+            want.append((r.doc_id, part))
+        assert sorted(want) == sorted((r.doc_id, r.part) for r in own)
+
+
+def test_many_sources(spark):
+    """Sources beyond one task are ordered by range partitions, with the same targets."""
+    sizes = spark.createDataFrame([(None if i == 5 else f"s{i:03}", (i * 37) % 91) for i in range(120)], "source string, source_size long")
+    rows = lambda n: sorted(map(str, mixing.source_targets(sizes, one_task=n).collect()))
+    assert rows(1000) == rows(10)
+
+
 def test_mixed_documents(spark):
     docs, _ = documents(spark)
     out = mixing.mixed_documents(docs)
@@ -134,19 +182,45 @@ def test_cover_tree(spark):
         if (new == low).all():
             break
         low = new
-    for block in (32, 4096):
-        rows = covertree.near_pairs.__defaults__
-        covertree.near_pairs.__defaults__ = (0.93, block)
-        try:
-            got = covertree.near_duplicates(df).toPandas().set_index("vec_id").sort_index()
-        finally:
-            covertree.near_pairs.__defaults__ = rows
+    for block in (16, 32, 4096):
+        got = covertree.near_duplicates(df, block=block).toPandas().set_index("vec_id").sort_index()
         assert (got.n_links.to_numpy() == link.sum(1)).all()
         assert (got.component_id.to_numpy() == low).all()
         assert (got.kept == (got.index == got.component_id)).all()
     assert covertree.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_cover_tree_with_repeated_ids(spark):
+    """Rows that share an id are told apart by vector and label."""
+    rows = [(1, [1.0, 0.0], "a"), (1, [0.0, 1.0], "b"), (2, [1.0, 0.01], "a"), (3, [0.01, 1.0], "b"), (4, [0.02, 1.0], "b"), (4, [0.02, 1.0], "b"), (5, [0.0, -1.0], "b")]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label string")
+    got = sorted((r.vec_id, r.n_links, r.component_id) for r in covertree.near_duplicates(df).collect())
+    assert got == [(1, 1, 1), (1, 3, 1), (2, 1, 1), (3, 3, 1), (4, 3, 1), (4, 3, 1), (5, 0, 5)]
+
+
+@pytest.mark.parametrize("block", [64, 300, 8192])
+def test_cover_tree_of_near_copies(spark, block):
+    """Tight groups, chains of links and noise against brute force, over distributed levels of cells."""
+    rng = np.random.default_rng(4)
+    unit = lambda v: v / np.linalg.norm(v, axis=-1, keepdims=True)
+    c = unit(rng.normal(size=(4, 12)))
+    x = [unit(rng.normal(size=(300, 12))), unit(c[0] + 0.02 * rng.normal(size=(400, 12))), unit(c[1] + 0.1 * rng.normal(size=(250, 12)))]
+    bow = np.linspace(0, 2.5, 60)[:, None]
+    x = np.concatenate([*x, unit(np.cos(bow) * c[2] + np.sin(bow) * c[3])]).astype(np.float32)
+    y = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    link = y @ y.T >= 0.93
+    np.fill_diagonal(link, False)
+    low = np.arange(len(x))
+    for _ in range(len(x)):
+        new = np.minimum(low, np.where(link, low[None], len(x)).min(1))
+        if (new == low).all():
+            break
+        low = new
+    df = spark.createDataFrame([(i, v, 1) for i, v in enumerate(x.tolist())], "vec_id long, embedding array<float>, label int")
+    got = covertree.near_duplicates(df, block=block).toPandas().sort_values("vec_id")
+    assert (got.n_links.to_numpy() == link.sum(1)).all() and (got.component_id.to_numpy() == low).all()
+
+
 # --- op3
 
 
@@ -173,6 +247,26 @@ def test_licenses(spark):
     assert licenses.collision_probability(9 / 16) > 0.99
 
 
+def test_altered_licenses(spark):
+    """Templates with words exchanged, down to a containment of 0.8: nearly all that brute force finds are retrieved."""
+    rng = random.Random(15)
+    shingled = lambda t: {tuple(w[i : i + 5]) for w in [re.findall(r"[^\W_]+", t.lower())] for i in range(len(w) - 4)}
+    known = [shingled(t) for _, t in licenses.NOTICES]
+    rows = []
+    for i, (_, t) in enumerate(licenses.NOTICES):
+        for _ in range(30):
+            words = t.split()
+            for _ in range(rng.randrange(0, max(1, len(words) // 25) + 1)):
+                words[rng.randrange(len(words))] = f"changed{rng.randrange(99)}"
+            text = " ".join([*(f"a{rng.randrange(500)}" for _ in range(rng.randrange(40))), *words, *(f"b{rng.randrange(500)}" for _ in range(rng.randrange(40)))])
+            rows.append((len(rows), text))
+    want = {(i, k) for i, t in rows for s in [shingled(t)] for k, own in enumerate(known) if len(own & s) >= 0.8 * len(own)}
+    got = {(r.doc_id, r.template_id) for r in licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    altered = {(i, k) for i, k in want if not known[k] <= shingled(rows[i][1])}
+    assert got <= want and len(altered) > 60
+    assert len(got) >= 0.99 * len(want) and len(got & altered) >= 0.98 * len(altered)
+
+
 def test_licenses_in_several_passes(spark, monkeypatch):
     docs, _ = documents(spark, [t for _, t in licenses.NOTICES])
     want = sorted(map(tuple, licenses.scan_licenses(docs).collect()), key=str)
@@ -210,6 +304,73 @@ def test_quality_learns():
         assert forest.score(x[row : row + 1])[0] == pytest.approx(1 / (1 + np.exp(-raw)))
 
 
+def plain_features(text):
+    """The statistics of a text, each from its definition."""
+    import math
+    from itertools import groupby
+
+    raw = (text or "").encode("utf-8")
+    words = re.findall(rb"[^\t\n\x0b\x0c\r ]+", raw)
+    if not words:
+        return [0.0] * quality.N_FEATURES
+    common = b".,;:?'\"-()"
+    chars = [bytes([b]) for b in raw]
+    share = lambda test: sum(map(test, chars)) / len(chars)
+    symbol = lambda c, known: b"!" <= c <= b"~" and not c.isalnum() and c not in known
+    out = [
+        share(lambda c: b"a" <= c <= b"z"), share(lambda c: b"A" <= c <= b"Z"), share(lambda c: b"0" <= c <= b"9"), share(lambda c: c in b" \t\r\x0b\x0c"), share(lambda c: c == b"\n"),
+        share(lambda c: c in common), share(lambda c: c == b"!"), share(lambda c: symbol(c, common + b"!")), share(lambda c: c >= b"\x80"),
+    ]
+    p = [chars.count(c) / len(chars) for c in set(chars)]
+    low = [w.lower() for w in words]
+    n = len(words)
+    counts = sorted((low.count(w) for w in set(low)), reverse=True)
+    lines = [x for x in raw.split(b"\n") if x.strip()]
+    out += [
+        -sum(v * math.log(v) for v in p), math.log1p(n), len(raw) / n, len(counts) / n, counts[0] / n, sum(counts[:2]) / n, sum(a == b for a, b in zip(low, low[1:])) / n,
+        max(len(list(g)) for _, g in groupby(low)) / n, len(set(zip(low, low[1:]))) / max(1, n - 1), sum(w.isupper() for w in words) / n,
+        sum(symbol(w[-1:], b".,?;:") for w in words) / n, len(set(lines)) / max(1, len(lines)), n / max(1, len(lines)), math.log1p(len(lines)),
+        sum(len(w) == 1 for w in words) / n, sum(w[-1:] == b"." for w in words) / n, float(max(map(len, words)) > 40),
+    ]
+    return out
+
+
+def walked(forest, x):
+    """A score by walking each tree node by node."""
+    raw = forest.base
+    for f, c, leaf in zip(forest.feature, forest.cut, forest.leaf):
+        at = 0
+        while at < len(f):
+            at = 2 * at + 1 + (x[f[at]] > c[at])
+        raw += leaf[at - len(f)]
+    return 1 / (1 + np.exp(-raw))
+
+
+def test_quality_features(spark, sf_dir):
+    texts = [t for t in ODD if len(t or "") < 25_000] + ["!!! a! b? (c) $d #E# 99% x. y. A A A\n\nA A A\n a\x0bb"] + [r.text for r in spark.read.parquet(f"{sf_dir}/documents.parquet").orderBy("doc_id").limit(60).collect()]
+    got = quality.matrix_of(texts)
+    for row, text in zip(got, texts):
+        assert row.tolist() == pytest.approx(plain_features(text), rel=1e-9, abs=1e-12), text
+
+
+def test_quality_by_hand(spark, sf_dir):
+    """The query's scores against plain statistics and trees walked by hand."""
+    docs, labels = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "labels"))
+    forest = quality.train(docs, labels)
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    for r in QUERIES["op4_quality_classifier"](spark, sf_dir).collect():
+        assert r.score == pytest.approx(walked(forest, plain_features(texts[r.doc_id])), rel=1e-6) and r.predicted == (r.score >= 0.3)
+
+
+def test_quality_with_other_ids(spark):
+    """Ids of text; one id with two texts; many labelled rows."""
+    docs = spark.createDataFrame([(f"d{i % 40}", "good words here and there " * (i % 7 + 1) if i % 2 else "x! y! z! " * (i % 5 + 1)) for i in range(80)], "doc_id string, text string")
+    labels = spark.createDataFrame([(f"d{i}", i % 2) for i in range(40)], "doc_id string, quality int")
+    one, two = quality.train(docs, labels), quality.train(docs.repartition(7), labels.repartition(3))
+    assert (one.leaf == two.leaf).all() and quality.scores(docs, one).count() == 80
+    assert quality.train(docs, labels, rows=5).score(quality.matrix_of(["a"]))[0] > 0
+
+
 def test_quality_held_out(spark):
     sf = "/root/testdata/sf0.01"
     got = QUERIES["op4_quality_classifier"](spark, sf).toPandas()
@@ -242,6 +403,17 @@ def test_token_counts(spark):
     assert tokencount.count_tokens(empty(spark)).count() == 0
 
 
+def test_frequent_words_cover_all_documents(spark, monkeypatch):
+    """Words of the last rows count like those of the first; a full summary keeps the frequent ones."""
+    monkeypatch.setattr(tokencount, "HELD", 50)
+    rows = [(i, f"rare{i} often also{i % 3}") for i in range(2000)] + [(5000 + i, "late late late") for i in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(2)
+    top = tokencount.frequent_words(docs, entries=5)
+    assert top[:2] == ["often", "late"] and set(top[2:]) == {"also0", "also1", "also2"}
+    tier = tokencount.frequent_tier(docs, tokencount.tokenizer_path("byte_bpe_50k.json"))
+    assert {"often", " often", " late"} <= set(tier)
+
+
 def test_word_bpe(spark):
     from tokenizers import Tokenizer
 
@@ -365,6 +537,42 @@ def test_shards(spark):
     assert zones.rows.sum() == len(rows)
 
 
+@pytest.mark.parametrize("one_task", [1000, 0])
+def test_shards_by_hand(spark, one_task, monkeypatch):
+    """Places, shards and slots recomputed from sorted rows; equal texts are neighbours; files can be pruned."""
+    import math
+
+    monkeypatch.setattr(hilbert, "ONE_TASK", one_task)
+    monkeypatch.setattr(hilbert.ranked, "__defaults__", (hilbert.BITS, one_task))
+    docs, rows = documents(spark, ["same text"] * 60 + ["other text"] * 7)
+    h = {r.text: r.h for r in docs.selectExpr("text", "xxhash64(text) as h").collect()}
+    first = {}
+    for r in rows:  # a group's place is its first source and language
+        s, l = first.get(r[1], (None, None))
+        first[r[1]] = tuple(min((v for v in pair if v is not None), default=None) for pair in ((s, r[3]), (l, r[2])))
+    rank = lambda i: {v: k for k, v in enumerate(sorted({f[i] for f in first.values() if f[i] is not None}))}
+    places = [rank(0), rank(1)]
+    keyed = []
+    for r in rows:
+        size = len((r[1] or "").encode()) + 1
+        grid = [0 if v is None else 255 * ranks[v] // max(1, len(ranks) - 1) for v, ranks in zip(first[r[1]], places)]
+        grid.append(min(255, math.floor(math.log2(size) * 255 / 32)))
+        keyed.append((int(hilbert.curve_index(np.array([grid]))[0]), h[r[1]], -1 if r[0] is None else r[0], size))
+    keyed.sort()
+    n, want = len(keyed), []
+    cuts = [math.ceil(k * n / 8) for k in range(9)]
+    for k in range(8):
+        want += [(*row, k, slot) for slot, row in enumerate(keyed[cuts[k] : cuts[k + 1]])]
+    text = {r[0]: r[1] for r in rows}
+    got = [(r.curve, h[text[r.doc_id]], -1 if r.doc_id is None else r.doc_id, r["size"], r.shard, r.slot) for r in hilbert.shard(docs).collect()]
+    assert sorted(got) == sorted(want)
+    order = [key[1] for key in sorted(got, key=lambda g: (g[4], g[5]))]
+    assert sum(a != b for a, b in zip(order, order[1:])) + 1 == len(set(order))
+    zones = hilbert.zone_map(hilbert.shard(docs), "curve").collect()
+    edges = sorted((z.min_curve, z.max_curve) for z in zones)
+    assert all(a[1] <= b[0] for a, b in zip(edges, edges[1:]))  # shards overlap at their ends at most
+
+
 def test_written_shards(spark, sf_dir, tmp_path):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     hilbert.write_shards(docs, str(tmp_path / "out"))
@@ -480,25 +688,73 @@ def test_nearest_over_tiny_cells(spark):
 # --- the pipeline
 
 
+def mixed_by_hand(rows):
+    """Copies of each (doc_id, text, source) by sorted keys."""
+    import math
+
+    import regex
+
+    sizes, keys = {}, {}
+    for i, text, source in rows:
+        n = len(re.findall(mixing.WORD, text or ""))
+        letters = len(regex.findall(r"\p{L}", text or ""))
+        weight = 0.05 + 0.95 * (letters / len(text) if text else 0.0)
+        u = (int(hashlib.md5(f"mix:{i}".encode()).hexdigest()[:13], 16) + 0.5) / 2**52
+        sizes.setdefault(source, {})[i] = n
+        keys[i] = -math.log(u) / weight
+    names = sorted((s for s in sizes if s is not None), key=lambda s: s.encode()) + [s for s in sizes if s is None]
+    total = {s: sum(sizes[s].values()) for s in names}
+    weight = {s: i % 3 + 1 for i, s in enumerate(names)}
+    target, left, open_ = {}, sum(total.values()), set(names)
+    while open_:
+        level = left / sum(weight[s] for s in open_)
+        over = {s for s in open_ if weight[s] * level > 3 * total[s]}
+        for s in over or open_:
+            target[s] = 3 * total[s] if over else weight[s] * level
+        left -= sum(target[s] for s in over)
+        open_ = open_ - over if over else set()
+    copies = {}
+    for s in names:
+        epochs = int(target[s] // total[s]) if total[s] else 0
+        budget = math.floor(target[s] - epochs * total[s])
+        for i in sorted(sizes[s], key=lambda i: (keys[i], i)):
+            part = max(0, min(sizes[s][i], budget))
+            budget -= part
+            copies[i] = epochs + (part > 0)
+    return copies
+
+
 def test_pipeline(spark, sf_dir):
+    """run() against plain Python: trees walked by hand, all pairs of fingerprints, sorted keys, the tokenizers library."""
+    from tokenizers import Tokenizer
+
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    rows = {r.doc_id: r for r in docs.collect()}
     for name, stage in corpus_pipeline.STAGES[:-1]:
         docs = stage(spark, docs, sf_dir)
         assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars"], name
-    whole = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    forest = quality.train(whole, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    good = quality.scores(whole, forest).where("score >= 0.3").select("doc_id")
-    good = whole.join(good, "doc_id", "left_semi")
-    first = {r.doc_id for r in simhash.simhash_groups(good).where("doc_id = component_id").collect()}
-    mixed = mixing.mix(good.where(good.doc_id.isin(list(first)))).collect()
-    copies = {r.doc_id: r.epochs + (r.part > 0) for r in mixed}
-    texts = {r.doc_id: r.text for r in whole.collect()}
-    bpe = wordbpe.loaded(wordbpe.tokenizer_path("word_bpe_49k.json"))
-    want = sorted((i, len(bpe.encode(texts[i])[0]) // 4) for i, n in copies.items() for _ in range(n))
-    assert sorted((r.doc_id, r.n_tokens) for r in corpus_pipeline.run(spark, sf_dir).collect()) == want
-    assert len(want) > 0
+    forest = quality.train(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    good = [i for i, r in rows.items() if walked(forest, plain_features(r.text)) >= 0.3]
+    assert 0 < len(good) < len(rows)
+    prints = {i: simhash_by_hand(rows[i].text) for i in good}
+    low = {i: i for i in good}
+    while True:
+        new = {i: min(low[j] for j in good if (prints[i] ^ prints[j]).bit_count() <= 3) for i in good}
+        if new == low:
+            break
+        low = new
+    kept = sorted(set(low.values()))
+    copies = mixed_by_hand([(i, rows[i].text, rows[i].source) for i in kept])
+    library = Tokenizer.from_file(wordbpe.tokenizer_path("word_bpe_49k.json"))
+    sha = lambda b: hashlib.sha256(b).hexdigest()
+    want = []
+    for i, n in copies.items():
+        ids = library.encode(rows[i].text or "", add_special_tokens=False).ids
+        want += [(i, len(ids), sha(np.array(ids, "<u4").tobytes()), sha(library.decode(ids, skip_special_tokens=False).encode()))] * n
+    got = corpus_pipeline.run(spark, sf_dir).select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256").collect()
+    assert sorted(map(tuple, got)) == sorted(want) and want
 
 
 def test_pipeline_stages_on_odd_rows(spark, sf_dir):

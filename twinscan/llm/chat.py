@@ -6,7 +6,7 @@ conversation.  Control strings of the template begin with ``<`` or ``[``; in
 texts these two and the escape character are replaced by two-character escapes,
 so that no text can forge a mark, and ``read_back`` recovers roles and texts.
 
-Defined cases: null text is empty; a null role is the empty role, which like
+Defined cases: null text is empty; texts of any length are formatted whole; a null role is the empty role, which like
 every unknown role is written with its name and makes the order invalid; invalid
 conversations are formatted all the same, with ``valid`` false; turns of equal
 number are ordered by role, then text; null numbers come first; an empty table

@@ -11,8 +11,8 @@ strings first, then NFC, white space, lower case, then the word pattern.  Texts
 with characters newer than this Python's tables are normalised and cut by the
 tokenizers library itself; the merges are always done here.
 
-Defined cases: null is the empty text (no ids, empty decoded text); repeated
-rows give repeated results; an empty table gives an empty result; other columns
+Defined cases: null is the empty text (no ids, empty decoded text); texts of any
+length are encoded whole; repeated rows give repeated results; an empty table gives an empty result; other columns
 are ignored.
 """
 
