@@ -131,6 +131,20 @@ def test_matchers_agree_with_a_loop():
                 assert a.get((i, k), [0, 0, []]) == [pre, suf, occurrences(s, w)]
 
 
+def test_large_dictionaries_are_matched_by_tables(monkeypatch):
+    """Beyond the bound on an automaton's arrays the same records come from tables of pieces."""
+    from twinscan.functions import automaton
+
+    rng = random.Random(22)
+    words = Dictionary(tuple({bytes(rng.choice(b"abc") for _ in range(rng.randrange(1, 7))) for _ in range(40)}))
+    strings = [bytes(rng.choice(b"abcd") for _ in range(rng.randrange(0, 40))) for _ in range(60)]
+    want = Matcher(words).records(strings)
+    monkeypatch.setattr(automaton, "DENSE", 10)
+    for lockstep in (False, True):
+        m = Matcher(words, lockstep)
+        assert m.large and not hasattr(m, "forward") and m.records(strings) == want
+
+
 def test_seam_cells_by_force():
     rng = random.Random(3)
     for _ in range(300):

@@ -1,15 +1,15 @@
 """The attribution pass: from records and recipes to ``matches``, without the data.
 
 Recipes are joined once with the records of their own chunk and once with the
-prefixes of the chunk before.  What a row can give is then an array of attempts:
-its exact hits; a seam, where a suffix meets a regular record of chunk i - 1; an
-edge, where a partial of at least ``n - tiny`` bytes lacks what only the edge
-store can have.  A (chunk, keyword) is in chunk_hits or in edge_hits, never in
-both, so no anti join is needed and the attempts are disjoint.
-
-Records that were counted and are few are broadcast, and everything is one pass
-over the recipes.  Others are shuffled by fingerprint; rows with hits are then
-written out once, and the edge store is asked for the few that attempt an edge.
+prefixes of the chunk before.  What a row can give is its exact hits and what a
+suffix completes: a seam, where it meets a regular record of chunk i - 1, or an
+edge, where either half is a record of the edge store.  A (chunk, keyword) is in
+chunk_hits or in edge_hits, never in both, so no anti join is needed.
+
+Records that were counted and are few are broadcast, edge records among them, and
+everything is one pass over the recipes.  Others are shuffled by fingerprint; rows
+with hits are then written out once, and the edge store is asked for the few
+whose partial of at least ``n - tiny`` bytes lacks what only it can have.
 """
 
 from __future__ import annotations
@@ -56,8 +56,8 @@ def regular_records(records: Records, lists: str = "inline") -> DataFrame:
     """``(fp, kw_id, n, lpre, lsuf, offs)``; ``separate`` puts the offsets together from the location lists."""
     if lists not in ("inline", "separate"):
         raise ValueError("lists is inline or separate")
-    if lists == "inline" and records.regular is not None:
-        return records.regular
+    if lists == "inline" and records.raw is not None:
+        return records.raw.where("not edge").drop("edge")
     rows = records.chunk_hits.join(records.side(records.hit_lists), ["fp", "kw_id"], "left")
     offs = F.when(F.col("n_exact") > 1, F.col("offs")).when(F.col("n_exact") == 1, F.array("first_off")).otherwise(F.array().cast("array<int>"))
     return rows.select("fp", "kw_id", "n", "lpre", "lsuf", offs.alias("offs"))
@@ -239,11 +239,10 @@ def spans(recipes: DataFrame, records: Records, dictionary: Dictionary) -> DataF
 
 def _beside(rows: DataFrame, records: DataFrame, key: str, test: Column, value: str, name: str) -> DataFrame:
     """Left-join ``value`` of a neighbour's record as ``name`` where ``test`` holds; other rows keep their own key, so none is hot."""
-    other = records.select(F.col("fp").alias("__fp"), F.col("kw_id").alias("__kw"), F.col(value).alias(name))
+    other = records.select(F.col("fp").alias(f"__fp_{name}"), F.col("kw_id").alias(f"__kw_{name}"), F.col(value).alias(name))
     ask = F.coalesce(test, F.lit(False))
-    rows = rows.withColumn("__ask", ask).withColumn("__key", F.when(ask, F.col(key)).otherwise(F.col("fp")))
-    on = (F.col("__key") == F.col("__fp")) & (F.col("kw_id") == F.col("__kw")) & F.col("__ask")
-    return rows.join(other, on, "left").drop("__fp", "__kw", "__ask", "__key")
+    on = (F.when(ask, F.col(key)).otherwise(F.col("fp")) == F.col(f"__fp_{name}")) & (F.col("kw_id") == F.col(f"__kw_{name}")) & ask
+    return rows.join(other, on, "left")
 
 
 def _attempts(rows: DataFrame) -> DataFrame:
@@ -272,18 +271,40 @@ def attempts(recipes: DataFrame, records: Records, own: DataFrame) -> DataFrame:
         for side, key, have, name in (("left", "prev_fp", "lpre", "edge_ahead"), ("right", "next_fp", "lsuf", "edge_behind")):
             rows = _beside(rows, F.broadcast(records.edge_hits.where(F.col(have) > 0)), key, _may_edge(side, records.tiny), have, name)
         return _attempts(rows)
-    rows = materialise(rows)
+    rows = materialise(rows.drop("__fp_ahead", "__kw_ahead"))
     return _attempts(rows).unionByName(edges(rows, records, "left")).unionByName(edges(rows, records, "right"))
 
 
+def _at_once(recipes: DataFrame, records: Records, dictionary: Dictionary, offs: Column) -> DataFrame | None:
+    """``(backup_id, file_id, kw_id, offset, via)`` in one pass over the recipes, if records and cells are few enough for it."""
+    if not records.small or records.raw is None or seam_size(dictionary) > SEAM_OFFSETS:
+        return None
+    c, none = F.col, F.array().cast("array<int>")
+    own = records.raw.where("size(offs) > 0 or lsuf > 0").select("fp", "kw_id", "n", "lsuf", offs.alias("offs"), "edge")
+    before = records.raw.where("lpre > 0").select(c("fp").alias("__fp"), c("kw_id").alias("__kw"), c("lpre").alias("ahead"), c("edge").alias("__edge"))
+    cells = as_table(recipes.sparkSession, seam_rows(dictionary)).select(c("kw_id").alias("__k"), c("lpre").alias("__i"), c("lsuf").alias("__j"), c("offs").alias("cell"))
+    rows = recipes.select(*FILE, "start", "fp", "prev_fp").join(F.broadcast(own), "fp")
+    meet = (c("prev_fp") == c("__fp")) & (c("kw_id") == c("__kw")) & (c("lsuf") + c("ahead") >= c("n"))
+    rows = rows.join(F.broadcast(before), meet, "left")
+    rows = rows.join(F.broadcast(cells), (c("kw_id") == c("__k")) & (c("ahead") == c("__i")) & (c("lsuf") == c("__j")), "left")
+    via = F.when(c("edge") | c("__edge"), "edge").otherwise("seam")
+    inside = F.transform("offs", lambda o: F.struct((c("start") + o).alias("offset"), F.lit("exact").alias("via")))
+    across = F.transform(F.coalesce("cell", none), lambda o: F.struct((c("start") - c("ahead") + o).alias("offset"), via.alias("via")))
+    return rows.select(*FILE, "kw_id", F.inline(F.concat(inside, across)))
+
+
 def files_only(recipes: DataFrame, records: Records, dictionary: Dictionary, *, spanning: bool = False) -> DataFrame:
     """``(backup_id, file_id, kw_id)``, repeated, of the files that hold a keyword.
 
     An exact hit is enough for a row, so neither offsets nor location lists are read.
     """
-    inside = F.when(F.col("n_exact") > 0, F.array(F.lit(0))).otherwise(F.array().cast("array<int>"))
-    own = records.chunk_hits.select("fp", "kw_id", "n", "lpre", "lsuf", inside.alias("offs"))
-    out = with_cells(attempts(recipes, records, own), dictionary).where(F.size("offs") > 0).select(*FILE, "kw_id")
+    none = F.array().cast("array<int>")
+    out = _at_once(recipes, records, dictionary, F.when(F.size("offs") > 0, F.array(F.lit(0))).otherwise(none))
+    if out is None:
+        inside = F.when(F.col("n_exact") > 0, F.array(F.lit(0))).otherwise(none)
+        own = records.chunk_hits.select("fp", "kw_id", "n", "lpre", "lsuf", inside.alias("offs"))
+        out = with_cells(attempts(recipes, records, own), dictionary).where(F.size("offs") > 0)
+    out = out.select(*FILE, "kw_id")
     return out.unionByName(spans(recipes, records, dictionary).select(*FILE, "kw_id")) if spanning else out
 
 
@@ -296,7 +317,9 @@ def attribute(store: DedupStore, records: Records, dictionary: Dictionary, *, re
     """
     recipes = store.recipes if recipes is None else recipes
     if strategy == "join":
-        out = _found(attempts(recipes, records, regular_records(records, lists)), dictionary)
+        out = _at_once(recipes, records, dictionary, F.col("offs")) if lists == "inline" else None
+        if out is None:
+            out = _found(attempts(recipes, records, regular_records(records, lists)), dictionary)
     elif strategy in ("window", "pairs", "fold"):
         hits = with_hits(recipes, records)
         if strategy == "window":

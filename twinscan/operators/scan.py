@@ -43,8 +43,8 @@ class Records:
     tiny: int = 1
     #: The records were counted and are few enough for a broadcast.
     small: bool = False
-    #: Regular records with all their offsets; without it offsets are read from ``hit_lists``.
-    regular: DataFrame | None = None
+    #: Regular and edge records with all their offsets and which is an ``edge``; without it offsets are read from ``hit_lists``.
+    raw: DataFrame | None = None
 
     def side(self, df: DataFrame) -> DataFrame:
         """A record set as the smaller side of a join."""
@@ -141,10 +141,11 @@ def infixes(chunks: DataFrame, dictionary: Dictionary) -> DataFrame:
 def route(raw: DataFrame, tiny: int = 1) -> Records:
     """Split raw records; ``tiny = 0`` keeps all of them regular."""
     edge = (F.size("offs") == 0) & (F.col("lpre") <= tiny) & (F.col("lsuf") <= tiny) & (F.col("n") > 2 * tiny)
-    regular = raw.where(~edge)
+    raw = raw.withColumn("edge", edge)
+    regular = raw.where("not edge")
     hits = regular.select("fp", "kw_id", "n", "lpre", "lsuf", F.size("offs").alias("n_exact"), F.get("offs", F.lit(0)).alias("first_off"))
     lists = regular.where(F.size("offs") > 1).select("fp", "kw_id", "offs")
-    return Records(hits, lists, raw.where(edge).select("fp", "kw_id", "lpre", "lsuf"), None, tiny, regular=regular)
+    return Records(hits, lists, raw.where("edge").select("fp", "kw_id", "lpre", "lsuf"), None, tiny, raw=raw)
 
 
 def is_small(raw: DataFrame) -> bool:

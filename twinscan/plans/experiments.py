@@ -270,11 +270,12 @@ def dictionary_tiers(spark, sf_dir):
 
 def sql_dictionary_records(size: int = 1024) -> str:
     """CTEs up to ``m(tier, kw, id, file_id, offset)`` and ``r(tier, kw, id, fp, lpre, lsuf, n_exact, edge)`` for the words of ``t``."""
-    return f""", lapping AS (SELECT DISTINCT kw FROM (SELECT kw, unnest(range(1, strlen(kw))) AS i FROM t) WHERE kw[1:i] = kw[-i:]),
-p AS (SELECT tier, kw, id, file_id, unnest(string_split(text, kw)) AS part, generate_subscripts(string_split(text, kw), 1) AS i, len(string_split(text, kw)) AS n FROM f, t WHERE contains(text, kw) AND kw NOT IN (FROM lapping)),
-q AS (SELECT *, CAST(sum(strlen(part)) OVER (PARTITION BY tier, kw, file_id ORDER BY i) + (i - 1) * strlen(kw) AS BIGINT) AS "offset" FROM p),
-z AS (SELECT tier, kw, id, file_id, encode(text) AS d, unnest(range(0, strlen(text) - strlen(kw) + 1)) AS pos FROM f, t WHERE contains(text, kw) AND kw IN (FROM lapping)),
-m AS (SELECT tier, kw, id, file_id, "offset" FROM q WHERE i < n UNION ALL SELECT tier, kw, id, file_id, pos FROM z WHERE d[pos + 1 : pos + strlen(kw)] = encode(kw)),
+    # splitting finds the leftmost occurrences that don't overlap; any other one overlaps one of them, shifted by a period
+    return f""", p AS (SELECT tier, kw, id, file_id, unnest(string_split(text, kw)) AS part, generate_subscripts(string_split(text, kw), 1) AS i, len(string_split(text, kw)) AS n FROM f, t WHERE contains(text, kw)),
+q AS (SELECT tier, kw, id, file_id, i < n AS there, CAST(sum(strlen(part)) OVER (PARTITION BY tier, kw, file_id ORDER BY i) + (i - 1) * strlen(kw) AS BIGINT) AS "offset" FROM p),
+lapping AS (SELECT DISTINCT kw, shift FROM (SELECT kw, unnest(range(1, strlen(kw))) AS shift FROM t) WHERE kw[shift + 1 :] = kw[1 : strlen(kw) - shift]),
+m AS (SELECT tier, kw, id, file_id, "offset" FROM q WHERE there
+  UNION ALL SELECT tier, kw, id, file_id, "offset" + shift FROM q JOIN lapping USING (kw) JOIN f USING (file_id) WHERE there AND encode(text)["offset" + shift + 1 : "offset" + shift + strlen(kw)] = encode(kw)),
 inside AS (SELECT tier, kw, id, fp, count(DISTINCT "offset" - seq * {size}) AS n_exact FROM m JOIN c ON c.file_id = m.file_id AND c.seq = "offset" // {size} AND ("offset" + strlen(kw) - 1) // {size} = c.seq GROUP BY ALL),
 cut AS (SELECT tier, kw, id, unnest(range(1, strlen(kw))) AS i FROM t),
 tail AS (SELECT fp, i, hex(data[len - i + 1 : len]) AS piece FROM u, range(1, 40) x(i) WHERE i <= len),
