@@ -526,3 +526,34 @@ def test_running_totals(spark):
     want = sorted(map(tuple, running_totals(rows, ["k"], {"a": "v", "n": F.lit(1)}, 1000).collect()))
     got = sorted(map(tuple, running_totals(rows, ["k"], {"a": "v", "n": F.lit(1)}).collect()))
     assert got == want and [r[3] for r in got] == list(range(101))
+
+
+def test_keyword_files_and_passes(spark, tmp_path):
+    """Keywords read from files of several formats; more of them than one dictionary may hold."""
+    words = ["alpha", "beta", "gam", "mma", "delta x"]
+    rows = spark.createDataFrame([(w, i) for i, w in enumerate(words)], "kw string, n int")
+    rows.select("kw").coalesce(1).write.text(str(tmp_path / "text"))
+    for fmt in ("csv", "json", "parquet"):
+        rows.coalesce(1).write.format(fmt).option("header", "true").save(str(tmp_path / fmt))
+        assert Dictionary.from_files(spark, str(tmp_path / fmt), fmt, "kw").keywords == tuple(sorted(w.encode() for w in words))
+    assert Dictionary.from_files(spark, str(tmp_path / "text")).keywords == tuple(sorted(w.encode() for w in words))
+    from twinscan.plans.search import search_in_passes
+
+    datas = [b"alpha beta gamma delta x", b"nothing", b"gammamma"]
+    store = ingest(files_of(spark, datas), lambda f: chunking.chunk_fixed(f, 6)).kept()
+    want = sorted((f, w.encode(), o) for f, d in enumerate(datas) for w in words for o in occurrences(d, w.encode()))
+    for most in (6, 10_000):
+        got = search_in_passes(store, rows, "kw", most=most, spanning=True).collect()
+        assert sorted((r.file_id, bytes(r.kw), r.offset) for r in got) == want
+    with pytest.raises(ValueError):
+        search_in_passes(store, rows.limit(0), "kw")
+
+
+def test_timings(spark, sf_dir):
+    """Every phase is timed; two passes are their sum."""
+    from twinscan.plans import queries as q
+
+    got = measures.phase_breakdown(q.document_store(spark, sf_dir, 1024).kept(), Dictionary.of("que"), runs=2)
+    assert set(got) == {"read", "search", "physical", "logical", "two_pass", "walk", "speedup"} and min(got["read"], got["logical"], got["walk"]) > 0
+    assert got["two_pass"] == pytest.approx(got["physical"] + got["logical"]) and got["speedup"] == pytest.approx(got["walk"] / got["two_pass"])
+    assert measures.timed(lambda: spark.range(10), 3)["runs"] == 3

@@ -51,3 +51,36 @@ def test_stateful_matches(spark, tmp_path):
     run()
     got = sorted(tuple(r) for r in spark.read.parquet(out).collect())
     assert got == [("a", 0, 2), ("a", 1, 5), ("b", 1, 0), ("b", 1, 2)]
+
+
+def test_chunks_are_deduplicated_on_arrival(spark, tmp_path):
+    """Of a stream's chunks each comes through once, and none that the store has."""
+    import datetime as dt
+
+    store = ingest(files_of(spark, [b"AAAABBBB"]), lambda f: chunking.chunk_fixed(f, 4)).kept()
+    have = bytes(store.chunks.orderBy("data").first().fp)
+    at = lambda m: dt.datetime(2024, 1, 1, 0, m)
+    schema = "fp binary, data binary, seen timestamp"
+    path = str(tmp_path / "in")
+    for rows in ([(bytearray(have), bytearray(b"AAAA"), at(0)), (bytearray(b"n1"), bytearray(b"x"), at(1)), (bytearray(b"n1"), bytearray(b"x"), at(2))], [(bytearray(b"n1"), bytearray(b"x"), at(3)), (bytearray(b"n2"), bytearray(b"y"), at(4))]):
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
+    got = incremental.run_to_table(incremental.new_chunks(stream, store, "seen", "10 minutes"), "append")
+    assert sorted(bytes(r.fp) for r in got.collect()) == [b"n1", b"n2"]
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    """Rows behind the watermark are dropped and counted; the update mode gives each change."""
+    import datetime as dt
+
+    schema = "ts timestamp, text string"
+    path = str(tmp_path / "in")
+    for hours in ([0, 1, 1], [30, 31], [33], [2, 2, 34]):  # the last file has two rows a day late
+        rows = [(dt.datetime(2024, 1, 1) + dt.timedelta(hours=h), "an error") for h in hours]
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
+    counts = incremental.alert_counts(stream, Dictionary.of("error"), F.col("text"), window="1 hour", delay="2 hours")
+    rows = []
+    query = counts.writeStream.foreachBatch(lambda df, n: rows.extend(df.collect())).outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert sorted(r.n for r in rows) == [1, 1, 1, 1, 1, 2] and incremental.late_rows(query) > 0

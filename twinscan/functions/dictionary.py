@@ -41,6 +41,13 @@ class Dictionary:
             raise ValueError(f"a dictionary may have {MAX_BYTES} bytes")
         return Dictionary(tuple(bytes(r.kw) for r in words.orderBy("kw").collect()))
 
+    @staticmethod
+    def from_files(spark: SparkSession, path: str, fmt: str = "text", column: str | None = None) -> Dictionary:
+        """Keywords from text (a line each), CSV with a header, JSON, Parquet or ORC files."""
+        reader = spark.read.option("header", "true") if fmt == "csv" else spark.read
+        rows = reader.format(fmt).load(path)
+        return Dictionary.from_df(rows, column or rows.columns[0])
+
     def __len__(self) -> int:
         return len(self.keywords)
 

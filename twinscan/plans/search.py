@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.dictionary import Dictionary
+from ..functions.dictionary import MAX_BYTES, Dictionary
 from ..operators import attribution, scan
 from ..sources.store import DedupStore
 
@@ -47,6 +47,28 @@ def two_pass_search(
     return attribution.files_only(recipes, records, dictionary, spanning=spanning).distinct()
 
 
+def search_in_passes(store: DedupStore, keywords: DataFrame, column: str, *, most: int = MAX_BYTES // 2, **options) -> DataFrame:
+    """``(backup_id, file_id, kw, offset, via)`` for keywords of any number: dictionaries of about ``most`` bytes, one after the other.
+
+    Each pass scans the distinct chunks once; a keyword is in one dictionary only.
+    """
+    words = keywords.select(F.col(column).cast("binary").alias("kw")).where("kw is not null and octet_length(kw) > 0").distinct()
+    total = words.agg(F.sum(F.octet_length("kw"))).first()[0] or 0
+    passes = max(1, -(-total // most))
+    out = None
+    for i in range(passes):
+        part = words.where(F.pmod(F.xxhash64("kw"), F.lit(passes)) == i)
+        if part.isEmpty():
+            continue
+        own = Dictionary.from_df(part, "kw")
+        found = two_pass_search(store, own, **options).join(F.broadcast(own.table(part.sparkSession).select("kw_id", "kw")), "kw_id")
+        found = found.select("backup_id", "file_id", "kw", "offset", "via")
+        out = found if out is None else out.unionByName(found)
+    if out is None:
+        raise ValueError("a search needs a keyword")
+    return out
+
+
 def named(matches: DataFrame, dictionary: Dictionary) -> DataFrame:
     """Add the keyword's text as ``kw``; a dictionary's size is bounded."""
     words = dictionary.table(matches.sparkSession).select("kw_id", F.decode("kw", "UTF-8").alias("kw"))
