@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -53,5 +54,5 @@ class Dictionary:
 
     def table(self, spark: SparkSession) -> DataFrame:
         """``(kw_id, kw, n)``"""
-        rows = [(i, bytearray(k), len(k)) for i, k in enumerate(self.keywords)]
-        return spark.createDataFrame(rows, "kw_id int, kw binary, n int")
+        ids, sizes = pa.array(range(len(self)), pa.int32()), pa.array([len(k) for k in self.keywords], pa.int32())
+        return spark.createDataFrame(pa.table([ids, pa.array(self.keywords, pa.binary()), sizes], ["kw_id", "kw", "n"]), "kw_id int, kw binary, n int")

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .dictionary import Dictionary
 
 #: Offsets that a table may hold; it is on the driver and broadcast.
-SEAM_OFFSETS = 1 << 20
+SEAM_OFFSETS = 1 << 17
 
 
 def borders(word: bytes) -> list[int]:

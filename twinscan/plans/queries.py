@@ -602,7 +602,7 @@ def binary_search_digest(spark, sf_dir):
     whole = corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], F.col("h"), separator="")
     files = whole.withColumn("data", F.unhex(F.decode("data", "UTF-8"))).withColumn("n_bytes", F.octet_length("data").cast("long"))
     words = Dictionary.from_df(rows.select(F.unhex(F.substring("h", 9, 16)).alias("kw")), "kw")
-    found = two_pass_search(ingest(files, fixed(48)), words, engine="automaton")
+    found = two_pass_search(ingest(files, fixed(96)), words, engine="automaton")
     names = words.table(spark).select("kw_id", F.lower(F.hex("kw")).alias("kw"))
     return found.join(F.broadcast(names), "kw_id").select("file_id", "kw", "offset")  # a dictionary's size is bounded
 
@@ -611,15 +611,26 @@ ORDER_TEXT = """f AS (SELECT l_orderkey AS file_id, string_agg(l_linenumber || '
   ORDER BY l_linenumber, l_partkey, l_suppkey, l_linenumber || '|' || l_partkey || '|' || l_suppkey || '|' || l_returnflag || '|' || l_linestatus || '|' || p_name) AS text FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey)"""
 
 
-@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
-def part_name_dictionary(spark, sf_dir):
-    """All distinct part names as keywords, in the row texts of the orders."""
+def order_files(spark, sf_dir) -> DataFrame:
+    """One file per order: a line of fields for each of its items."""
     part = read(spark, sf_dir, "part").select("p_partkey", "p_name")
     rows = read(spark, sf_dir, "lineitem").join(part, F.col("l_partkey") == F.col("p_partkey"))
     line = F.concat_ws("|", "l_linenumber", "l_partkey", "l_suppkey", "l_returnflag", "l_linestatus", "p_name")
-    files = corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], line)
-    words = Dictionary.from_df(part, "p_name")
-    found = named(two_pass_search(ingest(files, fixed(64)), words, spanning=True, engine="automaton"), words)
+    return corpus.from_rows(rows, F.col("l_orderkey"), ["l_linenumber", "l_partkey", "l_suppkey"], line)
+
+
+@query(sql_matches(ORDER_TEXT, ("|R|F|red", "|A|F|hot", "|N|O|")))
+def lineitem_rowtext_search(spark, sf_dir):
+    """Keywords over the borders of fields, in the row texts of the orders."""
+    words = Dictionary.of("|R|F|red", "|A|F|hot", "|N|O|")
+    return shown(two_pass_search(ingest(order_files(spark, sf_dir), fixed(64)), words), words)
+
+
+@query(sql_found(ORDER_TEXT, "k AS (SELECT DISTINCT p_name AS kw FROM part)") + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS orders, CAST(sum(\"offset\") AS BIGINT) AS offsets FROM m GROUP BY kw")
+def part_name_dictionary(spark, sf_dir):
+    """All distinct part names as keywords, in the row texts of the orders."""
+    words = Dictionary.from_df(read(spark, sf_dir, "part"), "p_name")
+    found = named(two_pass_search(ingest(order_files(spark, sf_dir), fixed(64)), words, spanning=True, engine="automaton"), words)
     return found.groupBy("kw").agg(F.count("*").alias("n"), F.count_distinct("file_id").alias("orders"), F.sum("offset").alias("offsets"))
 
 
