@@ -9,10 +9,10 @@ from ..plans.lineage import materialise
 
 #: Words of a text: runs of characters other than space, tab, LF, VT, FF, CR.
 WORD = r"[^\x20\x09-\x0D]+"
-#: Rows up to which a small table is broadcast.
-BROADCAST_ROWS = 50_000
 #: A key is hot if it holds more than one in HOT rows; so fewer than HOT keys are.
 HOT = 4096
+#: Rows up to which a small table is broadcast.
+BROADCAST_ROWS = HOT
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
