@@ -12,7 +12,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from twinscan.llm import mixing, quality, simhash, wordbpe
-from twinscan.llm.common import materialise, table
+from twinscan.llm.common import table
+from twinscan.plans.lineage import staged
 
 
 def keep_good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,10 +48,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``; each result is cut off from its plan in the shared folder."""
+    """All stages over ``documents``; each result is written as Parquet to the shared folder and read again."""
     docs = table(spark, sf_dir, "documents")
     for i, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
-            docs = materialise(docs)
+            docs = staged(docs)
     return docs
