@@ -75,8 +75,9 @@ def merge_files(files: DataFrame, by: list[str], *, separator: bytes = b"", orde
     order = order or ["file_id"]
     piece = F.struct(*order, F.col("data").alias("__d"))
     whole = files.groupBy(*by).agg(F.min("backup_id").alias("__b"), F.min("file_id").alias("__f"), F.sort_array(F.collect_list(piece)).alias("__r"))
-    glue = F.lit(bytearray(separator))
-    data = F.aggregate(F.slice("__r", F.lit(2), F.size("__r")), F.element_at("__r", 1)["__d"], lambda acc, x: F.concat(acc, glue, x["__d"]))
+    # joined as ISO-8859-1 text, once, instead of copying what is there for every piece
+    text = F.array_join(F.transform("__r", lambda x: F.decode(x["__d"], "ISO-8859-1")), separator.decode("latin-1"))
+    data = F.encode(text, "ISO-8859-1")
     return as_files(whole, F.col("__f"), data, backup_id=F.col("__b"))
 
 
