@@ -84,3 +84,14 @@ def test_late_rows_are_counted(spark, tmp_path):
     query = counts.writeStream.foreachBatch(lambda df, n: rows.extend(df.collect())).outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
     query.awaitTermination()
     assert sorted(r.n for r in rows) == [1, 1, 1, 1, 1, 2] and incremental.late_rows(query) > 0
+
+
+def test_bursts_exactly_a_gap_apart_are_two(spark, tmp_path):
+    import datetime as dt
+
+    at = lambda s: dt.datetime(2024, 1, 1) + dt.timedelta(seconds=s)
+    rows = [(1, at(0), "error"), (1, at(21_600), "error"), (2, at(0), "error"), (2, at(21_599), "error")]
+    spark.createDataFrame(rows, "user_id long, ts timestamp, text string").write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema("user_id long, ts timestamp, text string").parquet(str(tmp_path / "in"))
+    got = incremental.run_to_table(incremental.alert_sessions(stream, "error", F.col("text"), "user_id", gap="6 hours"), "complete")
+    assert sorted(tuple(r) for r in got.collect()) == [(1, at(0), at(21_600), 1), (1, at(21_600), at(43_200), 1), (2, at(0), at(43_199), 2)]
