@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.dictionary import Dictionary
-from ..operators import attribution, chunking, measures, scan, tiers
+from ..operators import attribution, chunking, measures, scan, tiers, wordtable
 from ..sources import corpus
 from ..sources.store import DedupStore, ingest
 from . import queries as q
@@ -503,6 +503,6 @@ LINE_WORDS = "k AS (SELECT DISTINCT kw FROM (SELECT unnest(string_split(text, ch
 @q.query(q.sql_found(q.DOCS, LINE_WORDS) + "SELECT kw, count(*) AS n, count(DISTINCT file_id) AS files FROM m GROUP BY kw")
 def experiment_line_keywords(spark, sf_dir):
     """Whole lines as keywords."""
-    words = Dictionary.from_df(tiers.line_keywords(q.read(spark, sf_dir, "documents"), "text"), "kw")
-    found = named(two_pass_search(q.document_store(spark, sf_dir, 256), words, engine="automaton"), words)
+    words = tiers.line_keywords(q.read(spark, sf_dir, "documents"), "text")
+    found = wordtable.table_search(q.document_store(spark, sf_dir, 256), words, "kw").withColumn("kw", F.decode("kw", "UTF-8"))
     return found.groupBy("kw").agg(F.count("*").alias("n"), F.count_distinct("file_id").alias("files"))
