@@ -181,7 +181,7 @@ def by_layouts(layouts: dict[str, DataFrame], dictionary: Dictionary, size: int
     """Few or many files, little duplication: ``(layout, files, refs, logical, physical, ratio, results, split)``."""
     out = None
     for name, files in layouts.items():
-        store = ingest(files, q.fixed(size)).kept()
+        store = ingest(files, q.fixed(size))  # not kept: its chunks are read once with their bytes, and all layouts' tables lie on disk at once
         found = two_pass_search(store, dictionary).agg(F.count("*").alias("results"), split())
         stats = measures.dedup_stats(store).select(F.col("n_files").alias("files"), F.col("n_refs").alias("refs"), "logical", "physical", "ratio")
         one = stats.crossJoin(found).withColumn("layout", F.lit(name))  # one row each
