@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.dictionary import Dictionary
 from ..plans.search import two_pass_search
-from ..sources.store import DedupStore, restore
+from ..sources.store import DedupStore, restore_files
 from .classes import search_class  # noqa: F401
 
 KEY = ["backup_id", "file_id"]
@@ -71,7 +71,7 @@ def search_regex(store: DedupStore, pattern: str, literal: str | bytes | None =
     """
     need = Dictionary.of(needed_literal(pattern) if literal is None else literal)
     files = two_pass_search(store, need, mode="files", **{"spanning": True} | options).select(*KEY).distinct()
-    data = restore(store, store.recipes.join(files, KEY, "left_semi"))
+    data = restore_files(store, files)
     n = F.regexp_count(F.decode("data", "ISO-8859-1"), F.lit(byte_pattern(pattern)))
     return data.select(*KEY, n.cast("long").alias("n")).where("n > 0")
 
