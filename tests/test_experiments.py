@@ -1,13 +1,20 @@
 """How the measures move with the parameters of the experiments."""
 
+import os
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
+from tests.oracle import same
 from twinscan.functions.dictionary import Dictionary
-from twinscan.operators import baselines, tiers
+from twinscan.operators import baselines, chunking, tiers
 from twinscan.plans import experiments as e
+from twinscan.plans import lineage
 from twinscan.plans import queries as q
 from twinscan.sources import corpus
+from twinscan.sources import store as sources
+from twinscan.sources.store import ingest
 
 
 def test_versions(spark, sf_dir):
@@ -106,3 +113,59 @@ def test_merged_versions(spark, sf_dir):
     rows = {r.layout: r for r in q.QUERIES["experiment_file_layouts"](spark, sf_dir).collect()}
     many, few = rows["versions of pages"], rows["merged versions"]
     assert few.files == 4 and many.files > 100 and few.logical == many.logical and few.refs < many.refs
+
+
+def test_merged_files_come_in_parts(spark, sf_dir, monkeypatch):
+    """No row of a merged layout is longer than a part; the rows are the SQL's, and no layout's tables are left."""
+    longest, made = [], e.ingest
+
+    def ingest(files, chunker):
+        longest.append(files.agg(F.max(F.octet_length("data"))).first()[0])
+        return made(files, chunker)
+
+    monkeypatch.setattr(corpus, "PART", 4096, raising=False)
+    monkeypatch.setattr(e, "ingest", ingest)
+    staged = lambda: {n for n in os.listdir(lineage.shared_folder(spark).removeprefix("file:")) if n.startswith("staged-")}
+    before = staged()
+    same(q.QUERIES["experiment_file_layouts"](spark, sf_dir), q.ORACLES["experiment_file_layouts"], sf_dir)
+    assert len(longest) == 5 and longest[4] == 4096 + 512 and longest[2] <= 4096 + 512
+    assert staged() == before
+
+
+@pytest.mark.parametrize("starts", [0, 1000])
+def test_parts_are_cut_as_whole_files(spark, monkeypatch, starts):
+    """Chunks, places and neighbours of merged files in parts and in one row are the same: empty and long files, separators, null groups, ties."""
+    monkeypatch.setattr(corpus, "PART", 13)
+    monkeypatch.setattr(corpus, "STARTS", starts)
+    rng = random.Random(3)
+    rows = [(i // 2 if i < 8 else i, rng.choice(["a", "b", None]), bytearray(rng.randbytes(rng.choice([0, 1, 2, 5, 40, 100])))) for i in range(60)]
+    rows += [(100, "empty", bytearray()), (101, "part", bytearray(b"x" * 12)), (102, "part", bytearray()), (103, "chunk", bytearray(b"0123"))]
+    df = spark.createDataFrame(rows, "id long, o string, d binary")
+    files = corpus.as_files(df, F.col("id"), F.col("d"), owner=F.col("o"))
+    for separator, size in ((b"", 4), (b"\n", 20), (b"\xff--", 5)):
+        whole = corpus.merge_files(files, ["owner"], separator=separator)
+        parts = corpus.merge_files(files, ["owner"], separator=separator, chunk=size)
+        cuts = [sorted(map(tuple, q.fixed(size)(f).collect()), key=lambda r: r[:3]) for f in (whole, parts)]
+        assert cuts[0] == cuts[1] and cuts[0]
+        listed = [sorted(map(tuple, ingest(f, q.fixed(size)).files.select("backup_id", "file_id", "n_bytes").collect())) for f in (whole, parts)]
+        assert listed[0] == listed[1] and len(listed[0]) == 6
+    with pytest.raises(ValueError):
+        chunking.chunk_delimited(parts)
+
+
+@pytest.mark.parametrize("maps", [0, 1000])
+def test_stored_chunks_are_read_in_place(spark, monkeypatch, maps):
+    """One row of each fingerprint; however many are chosen, their bytes are not shuffled while bitmaps are few."""
+    monkeypatch.setattr(sources, "PLACES", 0)
+    monkeypatch.setattr(sources, "BITMAPS", maps, raising=False)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        text = F.concat_ws(" ", *(F.md5(((F.col("id") + i) % 7000).cast("string")) for i in range(4)))
+        store = ingest(corpus.as_files(spark.range(0, 20_000, 1, 3), F.col("id"), text.cast("binary")), q.fixed(33))
+        got = store.chunks.agg(F.count("*"), F.count_distinct("fp"), F.count_if(chunking.fingerprint(F.col("data")) != F.col("fp"))).first()
+        want = store.recipes.agg(F.count_distinct("fp")).first()[0]
+        assert tuple(got) == (want, want, 0) and want < 20_000 < store.recipes.count()
+        plan = store.chunks._jdf.queryExecution().executedPlan().toString()
+        assert ("hashpartitioning" in plan) == (maps == 0)
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")

@@ -8,6 +8,8 @@ Seconds are for ``bench.py``; everything here is the same in each run.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -16,7 +18,7 @@ from ..operators import attribution, chunking, measures, scan, tiers, wordtable
 from ..sources import corpus
 from ..sources.store import DedupStore, ingest
 from . import queries as q
-from .lineage import materialise
+from .lineage import materialise, scratch
 from .search import named, two_pass_search
 
 VERSIONS = (1, 4, 8, 16)
@@ -177,14 +179,22 @@ def by_bytes_read(files: DataFrame, dictionary: Dictionary, sizes: tuple[int, ..
     return out
 
 
-def by_layouts(layouts: dict[str, DataFrame], dictionary: Dictionary, size: int = 256) -> DataFrame:
-    """Few or many files, little duplication: ``(layout, files, refs, logical, physical, ratio, results, split)``."""
+def layout_row(name: str, files: DataFrame, dictionary: Dictionary, size: int) -> DataFrame:
+    store = ingest(files, q.fixed(size))
+    found = two_pass_search(store, dictionary).agg(F.count("*").alias("results"), split())
+    stats = measures.dedup_stats(store).select(F.col("n_files").alias("files"), F.col("n_refs").alias("refs"), "logical", "physical", "ratio")
+    return materialise(stats.crossJoin(found).withColumn("layout", F.lit(name)))  # one row each
+
+
+def by_layouts(spark, layouts: dict[str, Callable[[], DataFrame]], dictionary: Dictionary, size: int = 256) -> DataFrame:
+    """Few or many files, little duplication: ``(layout, files, refs, logical, physical, ratio, results, split)``.
+
+    One layout after the other, so that the tables of one lie on disk at a time.
+    """
     out = None
     for name, files in layouts.items():
-        store = ingest(files, q.fixed(size))  # not kept: its chunks are read once with their bytes, and all layouts' tables lie on disk at once
-        found = two_pass_search(store, dictionary).agg(F.count("*").alias("results"), split())
-        stats = measures.dedup_stats(store).select(F.col("n_files").alias("files"), F.col("n_refs").alias("refs"), "logical", "physical", "ratio")
-        one = stats.crossJoin(found).withColumn("layout", F.lit(name))  # one row each
+        with scratch(spark):
+            one = layout_row(name, files(), dictionary, size)
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -482,10 +492,10 @@ def experiment_file_layouts(spark, sf_dir):
     turns = q.conversation_files(spark, sf_dir)
     series = corpus.series_files(q.read(spark, sf_dir, "pages"), "html", "page_id", 4, 8)
     layouts = {
-        "documents": q.document_files(spark, sf_dir), "turns": turns, "conversations": corpus.merge_files(turns, ["owner"], separator=b"\n"),
-        "versions of pages": series, "merged versions": corpus.merge_files(series, ["backup_id"]),
+        "documents": lambda: q.document_files(spark, sf_dir), "turns": lambda: turns, "conversations": lambda: corpus.merge_files(turns, ["owner"], separator=b"\n", chunk=256),
+        "versions of pages": lambda: series, "merged versions": lambda: corpus.merge_files(series, ["backup_id"], chunk=256),
     }
-    return by_layouts(layouts, Dictionary.of("que", "estion"))
+    return by_layouts(spark, layouts, Dictionary.of("que", "estion"))
 
 
 @q.query(
